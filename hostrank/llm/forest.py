@@ -140,7 +140,7 @@ def candidates(classes: DataFrame, threshold: float) -> DataFrame:
     sizes = bucket.select("prefix", F.ceil(F.col("size") / BLOCK).alias("blocks"))
     member = in_blocks(entry, ["prefix"], sizes).join(classes.select("cid", "sig"), "cid")
 
-    def run(key: tuple, table):  # noqa: ANN001, ANN202
+    def run(key, table):  # noqa: ANN001, ANN202
         import pyarrow as pa
 
         cid = table.column("cid").to_numpy()
@@ -188,7 +188,7 @@ def verified(sets: DataFrame, groups: DataFrame, threshold: float) -> DataFrame:
     sizes = groups.groupBy("root").agg(F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("n") / BLOCK_SHINGLES)).alias("blocks"))
     member = in_blocks(groups.select("cid", "root", "n_docs").join(sets, "cid"), ["root"], sizes)
 
-    def run(key: tuple, table):  # noqa: ANN001, ANN202
+    def run(key, table):  # noqa: ANN001, ANN202
         import pyarrow as pa
 
         cid, first = np.unique(table.column("cid").to_numpy(), return_index=True)

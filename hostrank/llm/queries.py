@@ -16,6 +16,12 @@ def _vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_multiprobe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hostrank.llm import multiprobe
+
+    return multiprobe.search(_table(spark, sf_dir, "embeddings").select("vec_id", "embedding"), F.col("vec_id") % 100 == 0)
+
+
 def op2_linked_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hostrank.llm import secrets
 
@@ -65,6 +71,12 @@ def op8_systematic_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(docs).select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))
 
 
+def op9_range_coded_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hostrank.llm import codec
+
+    return codec.round_trip(_table(spark, sf_dir, "documents").select("doc_id", "text"), _vocabulary("word_bpe_49k.json"))
+
+
 def op10_keyed_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hostrank.llm import surrogates
 
