@@ -18,6 +18,8 @@ WEIGHTS = [3.0, 1.0, 2.0]
 SHARE = 1.5
 MOST = 2.0
 SEED = "mix-1"
+#: Random offsets that are tried for a source.
+OFFSETS = 64
 
 
 def words(text: Column) -> Column:
@@ -65,16 +67,20 @@ def mix(docs: DataFrame, weights: list[float] = WEIGHTS, share: float = SHARE, m
     aim = targets(blocks.groupBy("source").agg(F.sum(F.col("n") * F.col("size")).alias("source_size")), weights, share, most)
     ahead = lambda w: F.coalesce(F.sum("n").over(w.rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     by_size = blocks.groupBy("_source", "size").agg(F.sum("n").alias("n"))
-    by_size = by_size.select("_source", "size", ahead(W.partitionBy("_source").orderBy(F.desc("size"))).alias("longer"))
+    by_size = by_size.select("_source", "size", "n", ahead(W.partitionBy("_source").orderBy(F.desc("size"))).alias("longer"))
+    aim = aim.select(F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n")).alias("_source"), "source_size", "target")
+    aim = aim.withColumn("_expected", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(0.0))
+    tried = F.transform(F.sequence(F.lit(0), F.lit(OFFSETS - 1)), lambda i: fraction(F.md5(F.concat_ws("|", F.lit(seed), "_source", i.cast("string")).cast("binary"))))
+    upto = lambda k: F.floor(k * F.col("_expected") + F.col("_offset"))
+    words_taken = F.sum((upto(F.col("longer") + F.col("n")) - upto(F.col("longer"))) * F.col("size"))
+    each = by_size.join(aim, "_source").select("*", F.posexplode(tried).alias("_i", "_offset")).groupBy("_source", "_i", "_offset", "source_size", "target", "_expected").agg(words_taken.alias("_words"))
+    aim = each.groupBy("_source").agg(F.min_by(F.struct("source_size", "target", "_expected", "_offset"), F.struct(F.abs(F.col("_words") - F.col("target")), "_i")).alias("x")).select("_source", "x.*")
+    by_size = by_size.drop("n")
     within = blocks.withColumn("same", ahead(W.partitionBy("_source", "size").orderBy("_block")))
     base = within.join(by_size, ["_source", "size"]).select("_source", "size", "_block", (F.col("longer") + F.col("same")).alias("_base"))
-    aim = aim.select(F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n")).alias("_source"), "source_size", "target")
     base = base.join(aim, "_source")
     ties = [F.xxhash64("text")] if "text" in docs.columns else []
     place = F.row_number().over(W.partitionBy("_source", "size", "_block").orderBy("_name", "doc_id", *ties))
     placed = rows.withColumn("_place", place).join(base, ["_source", "size", "_block"])
-    expected = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(0.0)
-    offset = fraction(F.md5(F.concat_ws("|", F.lit(seed), "_source").cast("binary")))
-    upto = lambda k: F.floor(k * expected + offset)
     copies = upto(F.col("_base") + F.col("_place")) - upto(F.col("_base") + F.col("_place") - 1)
-    return placed.withColumn("copies", copies.cast("bigint")).drop("_source", "_block", "_name", "_place", "_base")
+    return placed.withColumn("copies", copies.cast("bigint")).drop("_source", "_block", "_name", "_place", "_base", "_expected", "_offset")
