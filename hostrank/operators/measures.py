@@ -151,7 +151,7 @@ def disorder_pairs(dist: Column, n: Column) -> Column:
 
 
 def inter_link_profile(global_scores: DataFrame, links: DataFrame, ks: list[int]) -> DataFrame:
-    """k (null: all), out_avg, in_avg: links to and from other hosts of the first k pages by score."""
+    """k (0: all), out_avg, in_avg: links to and from other hosts of the first k pages by score."""
     out = links.filter("src_host <> dst_host")
     n_out = out.groupBy(F.col("src").alias("page_id")).agg(F.count("*").alias("n_out"))
     n_in = out.groupBy(F.col("dst").alias("page_id")).agg(F.count("*").alias("n_in"))
@@ -160,7 +160,7 @@ def inter_link_profile(global_scores: DataFrame, links: DataFrame, ks: list[int]
     scored = global_scores.join(n_out, "page_id", "left").join(n_in, "page_id", "left").select("page_id", "score", F.coalesce("n_out", F.lit(0)).alias("n_out"), F.coalesce("n_in", F.lit(0)).alias("n_in"))
     first = scored.orderBy(F.desc(F.round("score", 12)), "page_id").limit(most).withColumn("pos", F.row_number().over(W.orderBy(F.desc(F.round("score", 12)), "page_id")))
     tops = first.withColumn("k", F.explode(F.array(*(F.lit(k) for k in ks)))).filter("pos <= k").groupBy("k").agg(F.avg("n_out").alias("out_avg"), F.avg("n_in").alias("in_avg"))
-    return tops.union(scored.agg(F.lit(None).cast("int").alias("k"), F.avg("n_out").alias("out_avg"), F.avg("n_in").alias("in_avg")))
+    return tops.union(scored.agg(F.lit(0).alias("k"), F.avg("n_out").alias("out_avg"), F.avg("n_in").alias("in_avg")))
 
 
 def message_count(links: DataFrame) -> DataFrame:
@@ -211,8 +211,8 @@ def graph_profile(vertices: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def magnitude_histogram(df: DataFrame, value: str) -> DataFrame:
-    """magnitude (null: 0), hosts, fraction by the order of magnitude of a per-host number."""
-    m = df.groupBy(F.when(F.col(value) > 0, F.length(F.col(value).cast("bigint").cast("string")) - 1).alias("magnitude")).agg(F.count("*").alias("hosts"))
+    """magnitude (-1: 0), hosts, fraction by the order of magnitude of a per-host number."""
+    m = df.groupBy(F.when(F.col(value) > 0, F.length(F.col(value).cast("bigint").cast("string")) - 1).otherwise(-1).alias("magnitude")).agg(F.count("*").alias("hosts"))
     total = df.agg(F.count("*").alias("all"))
     return m.crossJoin(F.broadcast(total)).select("magnitude", "hosts", (F.col("hosts") / F.col("all")).alias("fraction"))
 

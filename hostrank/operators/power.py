@@ -37,30 +37,32 @@ def with_start(vertices: DataFrame, teleport: DataFrame | None = None, start: Da
     return out.drop("n")
 
 
+def with_out(state: DataFrame, p: DataFrame) -> DataFrame:
+    """state with ``out``: whether the vertex has links, so that what is lost can be told before a step is made."""
+    return state.join(p.select("scope", F.col("src").alias("id"), F.lit(True).alias("out")).distinct(), ["scope", "id"], "left").withColumn("out", F.coalesce("out", F.lit(False)))
+
+
 def step(state: DataFrame, p: DataFrame, damping: float) -> DataFrame:
-    """state (scope, id, u, x) after one step; ``before`` keeps the old score. Partial sums shrink contributions before they move."""
+    """state (scope, id, u, x, out) after one step; ``before`` keeps the old score. Partial sums shrink contributions before they move."""
     got = state.join(p, (state.scope == p.scope) & (state.id == p.src)).select(state.scope, F.col("dst").alias("id"), (F.col("x") * F.col("p") * damping).alias("y")).groupBy("scope", "id").agg(F.sum("y").alias("y"))
-    new = state.join(got, ["scope", "id"], "left").withColumn("y", F.coalesce("y", F.lit(0.0)))
-    lost = new.groupBy("scope").agg((F.sum("x") - F.sum("y")).alias("lost"))
-    return new.join(lost, "scope").select("scope", "id", "u", (F.col("y") + F.col("lost") * F.col("u")).alias("x"), F.col("x").alias("before"))
+    lost = state.groupBy("scope").agg((F.sum("x") - damping * F.sum(F.when(F.col("out"), F.col("x")).otherwise(0.0))).alias("lost"))
+    new = state.join(got, ["scope", "id"], "left").join(lost, "scope")
+    return new.select("scope", "id", "u", (F.coalesce("y", F.lit(0.0)) + F.col("lost") * F.col("u")).alias("x"), "out", F.col("x").alias("before"))
 
 
 def iterate(vertices: DataFrame, edges: DataFrame, opts: RankOptions = RankOptions(), weight: str | None = None, teleport: DataFrame | None = None, start: DataFrame | None = None, trace: list | None = None) -> DataFrame:
-    """scope, id, score by iterated DataFrames. Scopes whose change is under ``tol`` are frozen; each step or few are checkpointed.
+    """scope, id, score by iterated DataFrames. Scopes whose change is under ``tol`` are frozen; each step is checkpointed.
 
     ``trace`` gets (iteration, largest L1 change of a scope).
     """
     p = cut(transitions(edges, weight))
-    state = cut(with_start(vertices, teleport, start))
+    state = cut(with_out(with_start(vertices, teleport, start), p))
     done: DataFrame | None = None
     for k in range(1, (opts.fixed_iters or opts.max_iter) + 1):
-        state = step(state, p, opts.damping)
+        state = cut(step(state, p, opts.damping))
         if opts.fixed_iters and trace is None:
             state = state.drop("before")
-            if k % opts.cut_every == 0 or k == opts.fixed_iters:
-                state = cut(state)
             continue
-        state = cut(state)
         change = state.groupBy("scope").agg(F.sum(F.abs(F.col("x") - F.col("before"))).alias("change"))
         top = change.agg(F.max("change")).first()[0] or 0.0
         if trace is not None:
@@ -146,7 +148,8 @@ def power_rank(vertices: DataFrame, links: DataFrame, opts: RankOptions = RankOp
 
 def rank_one_step(vertices: DataFrame, edges: DataFrame, start: DataFrame, opts: RankOptions = RankOptions(), teleport: DataFrame | None = None) -> DataFrame:
     """scope, id, score after exactly one step from ``start`` (scope, id, value), for all scopes at once."""
-    out = step(with_start(vertices, teleport, start), transitions(edges), opts.damping)
+    p = transitions(edges)
+    out = step(with_out(with_start(vertices, teleport, start), p), p, opts.damping)
     return out.select("scope", "id", F.col("x").alias("score"))
 
 

@@ -17,8 +17,6 @@ class RankOptions:
     fixed_iters: int | None = None
     #: pages plus links of a scope that one task solves by itself; larger scopes are iterated as DataFrames
     block_limit: int = 4_000_000
-    #: steps between checkpoints of an iterated frame
-    cut_every: int = 5
 
 
 FIXED = RankOptions(fixed_iters=30)
