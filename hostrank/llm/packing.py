@@ -43,10 +43,14 @@ def tokenized(docs: DataFrame, path: str, end: int | None = END) -> DataFrame:
 
 
 def placed(ids: DataFrame) -> DataFrame:
-    """ids with ``first``, the number of all ids before the document's. One narrow row a partition is summed in one place."""
+    """ids with ``first``, the number of all ids before the document's.
+
+    One row of two numbers for each partition of the first pass is summed in one place and broadcast: 16 MB for a million
+    partitions. So the ids aren't dealt out again.
+    """
     totals = ids.groupBy("part").agg(F.sum("n").alias("all"))
     offset = totals.select("part", F.coalesce(F.sum("all").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    return ids.join(offset, "part").withColumn("first", F.col("before") + F.col("at"))
+    return ids.join(F.broadcast(offset), "part").withColumn("first", F.col("before") + F.col("at"))
 
 
 def pieces_of(first: Column, n: Column, length: int) -> Column:
