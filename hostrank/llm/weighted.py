@@ -56,17 +56,17 @@ def likeness(a: Column, b: Column, samples: int = SAMPLES) -> Column:
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """id and salt, which together name a document (its doc_id and text), doc_id and text."""
+    """id and salt, which together name a document (its doc_id and text), none (whether doc_id is null) and text."""
     text = F.coalesce("text", F.lit(""))
-    return docs.select(F.coalesce("doc_id", F.lit(0)).cast("bigint").alias("id"), F.xxhash64(F.col("doc_id").isNull(), text).alias("salt"), "doc_id", text.alias("text"))
+    return docs.select(F.coalesce("doc_id", F.lit(0)).cast("bigint").alias("id"), F.xxhash64(F.col("doc_id").isNull(), text).alias("salt"), F.col("doc_id").isNull().alias("none"), text.alias("text"))
 
 
 def neighbours(docs: DataFrame) -> DataFrame:
-    """id, salt, n_chars, copies (equal rows) and the id and salt of the next document, descending doc_id, nulls last; the last's is the first.
+    """id, salt, none, n_chars, copies (equal rows) and the id and salt of the next document, descending doc_id, nulls last; the last's is the first.
 
     Ids are range-partitioned and numbered by partition; only each partition's ends are looked at together.
     """
-    one = docs.groupBy("id", "salt", F.col("doc_id").isNull().alias("none")).agg(F.count("*").alias("copies"), F.first(F.length("text")).alias("n_chars"))
+    one = docs.groupBy("id", "salt", "none").agg(F.count("*").alias("copies"), F.first(F.length("text")).alias("n_chars"))
     order = ["none", F.desc("id"), "salt"]
     one = cut(one.repartitionByRange(*order).withColumn("part", F.spark_partition_id()))
     me = F.struct("id", "salt", "n_chars")
@@ -78,23 +78,24 @@ def neighbours(docs: DataFrame) -> DataFrame:
     all_of = W.partitionBy()
     ends = ends.select("part", F.coalesce(F.lead("head").over(line), F.min_by("head", "part").over(all_of)).alias("after"), F.coalesce(F.lag("tail").over(line), F.max_by("tail", "part").over(all_of)).alias("before"))
     both = inner.join(ends, "part")
-    return both.select("id", "salt", "n_chars", "copies", F.coalesce("next", "after").alias("next"), F.coalesce("previous", "before").alias("previous"))
+    return both.select("id", "salt", "none", "n_chars", "copies", F.coalesce("next", "after").alias("next"), F.coalesce("previous", "before").alias("previous"))
 
 
 def edited(docs: DataFrame) -> DataFrame:
     """id, salt, doc_id, n_chars, copies, text, edited, next: each document's last half replaced by the start of the next one.
 
-    Each document is dealt out once by its key, and once more the part that the one before it needs. Equal rows (doc_id and
-    text) count as one document and give one row, with their number.
+    Each document is dealt out once by its key, and once more the part that the one before it needs: both sides of the
+    last join read the same exchange. Equal rows (doc_id and text) count as one document and give one row, with their
+    number.
     """
     line = cut(neighbours(keyed(docs)))
-    whole = keyed(docs).join(line, ["id", "salt"]).withColumn("turn", F.row_number().over(W.partitionBy("id", "salt").orderBy("id"))).filter("turn = 1")
-    turned = line.select("id", "salt", "previous").filter("previous.n_chars >= 2")
-    give = keyed(docs).join(turned, ["id", "salt"]).select(F.col("previous.id").alias("id"), F.col("previous.salt").alias("salt"), F.col("text").substr(F.lit(1), F.floor(F.col("previous.n_chars") / 2).cast("int")).alias("start"))
-    give = give.dropDuplicates(["id", "salt"])
+    whole = keyed(docs).select("id", "salt", "text").join(line.hint("merge"), ["id", "salt"])
+    give = whole.filter("previous.n_chars >= 2").select(F.col("previous.id").alias("id"), F.col("previous.salt").alias("salt"), F.col("text").substr(F.lit(1), F.floor(F.col("previous.n_chars") / 2).cast("int")).alias("start"))
     half = F.floor(F.col("n_chars") / 2).cast("int")
     both = F.concat(F.col("text").substr(F.lit(1), F.col("n_chars") - half), F.when(half > 0, F.coalesce("start", F.lit(""))).otherwise(""))
-    return whole.join(give, ["id", "salt"], "left").select("id", "salt", "doc_id", F.col("n_chars").cast("bigint").alias("n_chars"), "copies", "text", both.alias("edited"), "next")
+    # equal rows meet equal rows here; the first of them stands for all
+    pair = whole.join(give.hint("merge"), ["id", "salt"], "left").withColumn("turn", F.row_number().over(W.partitionBy("id", "salt").orderBy("id"))).filter("turn = 1")
+    return pair.select("id", "salt", F.when(~F.col("none"), F.col("id")).alias("doc_id"), F.col("n_chars").cast("bigint").alias("n_chars"), "copies", "text", both.alias("edited"), "next")
 
 
 def compared(docs: DataFrame, samples: int = SAMPLES) -> DataFrame:
