@@ -84,8 +84,12 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str | None = None
 
 
 def new_links(changes: DataFrame, late: str = "1 hour") -> DataFrame:
-    """Each link once within the time that late events have."""
-    return changes.withWatermark("ts", late).dropDuplicatesWithinWatermark(["src", "dst"])
+    """Each link once within the time that late events have.
+
+    The projection after the watermark turns the batches that Python returned into rows, which the exchange needs.
+    """
+    rows = changes.withWatermark("ts", late).withColumns({c: F.coalesce(c, F.lit(-1).cast("bigint")) for c in ("src", "dst")})
+    return rows.dropDuplicatesWithinWatermark(["src", "dst"])
 
 
 def with_host_scores(changes: DataFrame, host_scores: DataFrame) -> DataFrame:
