@@ -2,8 +2,8 @@
 
 Ids are cut into blocks; each block is coded from the same starting state and has a checksum, so it can be read alone. At
 each id, the last id that followed the two ids before (order 2) and the last that followed the one before (order 1) are
-predicted, each with a confidence. Which of them holds, or neither, is coded with mixed counts: those of this pair of
-confidences and those of all. An id that neither names is coded by its share of the file's ids (order 0; the shares stand in
+predicted, each with a confidence. Which of them holds, or neither, is coded with mixed chances: those of this pair of
+confidences and those of all, which follow what held. An id that neither names is coded by its share of the file's ids (order 0; the shares stand in
 the file). Blocks are coded side by side, one id of each at a time, by whole-array operations.
 
 A file's rows: its number, block number, first id's place, number of ids, checksum, words, and the documents that begin in
@@ -23,52 +23,63 @@ from pyspark.sql import functions as F
 from hostrank.llm.common import documents
 
 BLOCK = 4096
-LANES = 1024
-SLOTS = 2048
+LANES = 2048
+#: Places of a block's predictions of an order, by a hash of the ids before.
+SLOTS = 1024
+#: A prediction is id * 16 + confidence.
 MOST = 15
 BITS0 = 20
 BITS = 16
-STEP, LIMIT = 24, 6000
+#: A chance moves by a 32nd of the way.
+RATE = 5
 SCHEMA = "file int, block int, first bigint, n int, crc32 bigint, words binary, doc_ids array<bigint>, doc_starts array<bigint>, doc_lengths array<bigint>"
 U = np.uint64
 
 
+#: Confidence by whether the prediction held (16 or more) and the confidence before.
+NEXT = np.array([s // 2 for s in range(16)] + [min(s + 1, MOST) for s in range(16)], "i4")
+LEVEL = np.array([0, 1, 1, *[2] * 5, *[3] * 8], "i8")
+
+
 class Mixer:
-    """The state of all lanes: predictions of order 1 and 2, confidences, and counts of what held."""
+    """The state of all lanes: predictions of order 1 and 2 with their confidences, and the chances that they hold.
+
+    Tables of all lanes stand in one row, each lane's at its own offset.
+    """
 
     def __init__(self, lanes: int):
-        self.lane = np.arange(lanes)
-        self.ids = np.full((2, lanes, SLOTS), -1, "i4")
-        self.sure = np.zeros((2, lanes, SLOTS), "u1")
-        self.counts = np.tile(np.array([8, 4, 12], "i8"), (lanes, 17, 1))
-        self.before = np.zeros(lanes, "i8")
-        self.last = np.zeros(lanes, "i8")
+        self.base, self.part = np.arange(lanes) * SLOTS, np.arange(lanes) * 16
+        self.tables = np.full((2, lanes * SLOTS), -16, "i4")
+        self.chance = np.empty((2, lanes * 16), "i8")
+        self.chance[0], self.chance[1] = 20_000, 8_000
+        self.all0, self.all1 = np.full(lanes, 20_000), np.full(lanes, 8_000)
+        self.before, self.last = np.zeros(lanes, "i8"), np.zeros(lanes, "i8")
 
     def predict(self) -> None:
-        self.at1 = (self.last * 40503 >> 4) % SLOTS
-        self.at2 = ((self.before * 30011 + self.last * 50021) >> 3) % SLOTS
-        self.one, self.two = self.ids[0, self.lane, self.at1], self.ids[1, self.lane, self.at2]
-        sure1, sure2 = self.sure[0, self.lane, self.at1], self.sure[1, self.lane, self.at2]
-        level = lambda s: (s > 0).astype("i8") + (s > 2) + (s > 7)
-        self.where = level(sure2) * 4 + level(sure1)
-        mixed = 2 * self.counts[self.lane, self.where] + self.counts[self.lane, 16]
-        total = mixed.sum(1)
-        self.f0 = mixed[:, 0] * (65536 - 3) // total + 1
-        self.f1 = mixed[:, 1] * (65536 - 3) // total + 1
+        self.at1 = ((self.last * 40503) >> 4 & SLOTS - 1) + self.base
+        self.at2 = ((self.before * 30011 + self.last * 50021) >> 3 & SLOTS - 1) + self.base
+        self.got1, self.got2 = self.tables[0].take(self.at1), self.tables[1].take(self.at2)
+        self.one, self.two = self.got1 >> 4, self.got2 >> 4
+        self.sure1, self.sure2 = self.got1 & 15, self.got2 & 15
+        self.where = LEVEL.take(self.sure2) * 4 + LEVEL.take(self.sure1) + self.part
+        self.c0, self.c1 = self.chance[0].take(self.where), self.chance[1].take(self.where)
+        # both stay above 0 and leave something for neither
+        self.f0 = ((3 * self.c0 + self.all0) * 15 >> 6) + 1
+        self.f1 = ((3 * self.c1 + self.all1) * 15 >> 6) + 1
+        over = self.f0 + self.f1 - 65_000
+        if (over > 0).any():
+            self.f1 = np.where(over > 0, np.maximum(1, self.f1 - over), self.f1)
 
     def learn(self, what: np.ndarray, ids: np.ndarray) -> None:
-        for at in (self.where, np.full(len(what), 16)):
-            self.counts[self.lane, at, what] += STEP
-            full = self.counts[self.lane, at, what] > LIMIT
-            if full.any():
-                self.counts[self.lane[full], at[full]] = (self.counts[self.lane[full], at[full]] + 1) // 2
-        for k, (at, guess) in enumerate(((self.at1, self.one), (self.at2, self.two))):
-            sure = self.sure[k, self.lane, at]
-            hit = guess == ids
-            self.sure[k, self.lane, at] = np.where(hit, np.minimum(sure + 1, MOST), sure // 2)
-            change = ~hit & (sure < 2)
-            self.ids[k, self.lane[change], at[change]] = ids[change]
-        self.before, self.last = self.last, ids.astype("i8")
+        for k, chance, total in ((0, self.c0, self.all0), (1, self.c1, self.all1)):
+            aim = (what == k) << 16
+            self.chance[k].put(self.where, chance + (aim - chance >> RATE))
+            total += aim - total >> RATE
+        for k, at, got, guess, sure in ((0, self.at1, self.got1, self.one, self.sure1), (1, self.at2, self.got2, self.two, self.sure2)):
+            held = guess == ids
+            keep = held | (sure > 1)
+            self.tables[k].put(at, np.where(keep, guess, ids) * 16 + NEXT.take(sure + (held << 4)))
+        self.before, self.last = self.last, ids
 
 
 def shares(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -79,6 +90,15 @@ def shares(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return found, share
 
 
+def ranges(what: np.ndarray, model: Mixer) -> tuple[np.ndarray, np.ndarray]:
+    """Begin and size of what held (0: order 2, 1: order 1, 2: neither) among 2 ** BITS."""
+    first, second = what == 0, what == 1
+    both = model.f0 + model.f1
+    begin = np.where(first, 0, np.where(second, model.f0, both))
+    size = np.where(first, model.f0, np.where(second, model.f1, (1 << BITS) - both))
+    return begin.view("u8"), size.view("u8")
+
+
 def encoded(blocks: np.ndarray, found: np.ndarray, share: np.ndarray) -> list[bytes]:
     """Each row of ids as the words of a range coder."""
     lanes, n = blocks.shape
@@ -87,31 +107,38 @@ def encoded(blocks: np.ndarray, found: np.ndarray, share: np.ndarray) -> list[by
     start0, share0 = start[place].astype("u8"), share[place].astype("u8")
     model, lane = Mixer(lanes), np.arange(lanes)
     low, width = np.zeros(lanes, "u8"), np.full(lanes, 0xFFFFFFFFFFFFFFFF, "u8")
-    words, at = np.zeros((lanes, n * 5 // 4 + 8), "u8"), np.zeros(lanes, "i8")
+    words, at = np.zeros((lanes, n // 3 + 64), "u8"), np.zeros(lanes, "i8")
 
-    def put(who: np.ndarray, begin: np.ndarray, size: np.ndarray, bits: int) -> None:
+    def put(who: np.ndarray | None, begin: np.ndarray, size: np.ndarray, bits: int) -> None:
         nonlocal low, width
-        unit = width[who] >> U(bits)
+        unit = (width if who is None else width.take(who)) >> U(bits)
         add = begin * unit
-        new = low[who] + add
-        over = who[new < add]
-        words[over, at[over] - 1] += U(1)
+        new = (low if who is None else low.take(who)) + add
+        over = np.flatnonzero(new < add)
+        if len(over):
+            over = over if who is None else who[over]
+            words[over, at[over] - 1] += U(1)
         wide = unit * size
-        out = wide < U(1 << 32)
-        left = who[out]
-        words[left, at[left]] += new[out] >> U(32)
-        at[left] += 1
-        new[out] <<= U(32)
-        wide[out] <<= U(32)
-        low[who], width[who] = new, wide
+        out = np.flatnonzero(wide < U(1 << 32))
+        if len(out):
+            left = out if who is None else who[out]
+            words[left, at[left]] += new[out] >> U(32)
+            at[left] += 1
+            new[out] <<= U(32)
+            wide[out] <<= U(32)
+        if who is None:
+            low, width = new, wide
+        else:
+            low[who], width[who] = new, wide
 
     for t in range(n):
+        if t % 16 == 0 and int(at.max()) + 48 > words.shape[1]:
+            words = np.concatenate([words, np.zeros_like(words)], axis=1)
         ids = blocks[:, t]
         model.predict()
         what = np.where(model.two == ids, 0, np.where(model.one == ids, 1, 2))
-        begin = np.choose(what, [np.zeros(lanes, "i8"), model.f0, model.f0 + model.f1]).astype("u8")
-        size = np.choose(what, [model.f0, model.f1, 65536 - model.f0 - model.f1]).astype("u8")
-        put(lane, begin, size, BITS)
+        begin, size = ranges(what, model)
+        put(None, begin, size, BITS)
         rest = np.flatnonzero(what == 2)
         if len(rest):
             put(rest, start0[rest, t], share0[rest, t], BITS0)
@@ -135,27 +162,31 @@ def decoded(raw: list[bytes], n: int, found: np.ndarray, share: np.ndarray) -> n
     start = np.concatenate([[0], np.cumsum(share)[:-1]]).astype("u8")
     named = np.repeat(np.arange(len(found), dtype="i4"), share)
     size0 = share.astype("u8")
-    model, lane = Mixer(lanes), np.arange(lanes)
+    model = Mixer(lanes)
     code, width = words[:, 0] << U(32) | words[:, 1], np.full(lanes, 0xFFFFFFFFFFFFFFFF, "u8")
     at, out = np.full(lanes, 2), np.zeros((lanes, n), "i8")
 
-    def take(who: np.ndarray, unit: np.ndarray, begin: np.ndarray, size: np.ndarray) -> None:
-        rest, wide = code[who] - begin * unit, unit * size
-        short = wide < U(1 << 32)
-        left = who[short]
-        rest[short] = rest[short] << U(32) | words[left, at[left]]
-        at[left] += 1
-        wide[short] <<= U(32)
-        code[who], width[who] = rest, wide
+    def take(who: np.ndarray | None, unit: np.ndarray, begin: np.ndarray, size: np.ndarray) -> None:
+        nonlocal code, width
+        rest, wide = (code if who is None else code.take(who)) - begin * unit, unit * size
+        short = np.flatnonzero(wide < U(1 << 32))
+        if len(short):
+            left = short if who is None else who[short]
+            rest[short] = rest[short] << U(32) | words[left, at[left]]
+            at[left] += 1
+            wide[short] <<= U(32)
+        if who is None:
+            code, width = rest, wide
+        else:
+            code[who], width[who] = rest, wide
 
     for t in range(n):
         model.predict()
         unit = width >> U(BITS)
         slot = np.minimum(code // unit, U((1 << BITS) - 1)).astype("i8")
         what = (slot >= model.f0).astype("i8") + (slot >= model.f0 + model.f1)
-        begin = np.choose(what, [np.zeros(lanes, "i8"), model.f0, model.f0 + model.f1]).astype("u8")
-        size = np.choose(what, [model.f0, model.f1, 65536 - model.f0 - model.f1]).astype("u8")
-        take(lane, unit, begin, size)
+        begin, size = ranges(what, model)
+        take(None, unit, begin, size)
         ids = np.where(what == 0, model.two, model.one).astype("i8")
         rest = np.flatnonzero(what == 2)
         if len(rest):

@@ -131,7 +131,7 @@ def exact(rows: DataFrame, queries: DataFrame, k: int = K, n: int | None = None)
     """Every query against all rows, in blocks. rows, queries: vec_id, v."""
     slots = max(1, -(-(n if n is not None else rows.count()) // SLOT))
     whole = rows.select(F.lit(0).alias("t"), F.pmod(F.xxhash64("vec_id"), F.lit(slots)).cast("int").alias("slot"), F.lit(0).cast("bigint").alias("code"), "vec_id", "v")
-    asked = queries.select(F.lit(0).alias("t"), F.explode(F.sequence(F.lit(0), F.lit(slots - 1))).alias("slot"), F.array(F.lit(0).cast("bigint")).alias("codes"), F.col("vec_id").alias("query_id"), "v")
+    asked = queries.select(F.lit(0).alias("t"), F.explode(F.sequence(F.lit(0), F.lit(slots - 1))).alias("slot"), F.array(F.lit(0).cast("bigint")).alias("codes"), F.col("vec_id").alias("query_id"), F.col("v").alias("v"))
     return merged(meet(whole, asked, k), k)
 
 

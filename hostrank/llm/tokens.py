@@ -15,7 +15,7 @@ from collections.abc import Iterable
 import numpy as np
 
 SEGMENT = re.compile(r"\s*\S+|\s+")
-GENERATION = 250_000
+GENERATION = 500_000
 LONGEST_KEPT = 40
 
 _coders: dict[tuple[str, bool], "SegmentCoder | ByteCoder"] = {}
@@ -30,39 +30,50 @@ class SegmentCoder:
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
 
+    def pieces(self, text: str) -> list[str]:
+        return SEGMENT.findall(text)
+
     def encode(self, texts: Iterable[str]) -> list[bytes]:
         """Each text's ids as little-endian unsigned 32-bit integers."""
-        cut = [SEGMENT.findall(t) for t in texts]
-        found = {s: self.old[s] for s in set().union(*cut).difference(self.young) if s in self.old} if self.old else {}
-        missing = [s for s in set().union(*cut) if s not in self.young and s not in found]
+        cut = [self.pieces(t) for t in texts]
+        new = set().union(*cut).difference(self.young)
+        found = {s: self.old[s] for s in new if s in self.old} if self.old else {}
+        missing = [s for s in new if s not in found]
         for at in range(0, len(missing), 20_000):
             part = missing[at : at + 20_000]
             for s, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
                 found[s] = np.array(e.ids, "<u4").tobytes()
         long = {s: b for s, b in found.items() if len(s) > LONGEST_KEPT}
-        self.young.update((s, b) for s, b in found.items() if len(s) <= LONGEST_KEPT)
+        self.young.update(found if not long else ((s, b) for s, b in found.items() if len(s) <= LONGEST_KEPT))
         ids = self.young if not long else self.young | long
-        out = [b"".join([ids[s] for s in one]) for one in cut]
+        out = [b"".join(map(ids.__getitem__, one)) for one in cut]
         if len(self.young) > GENERATION:
             self.old, self.young = self.young, {}
         return out
 
 
+#: What keeps a text from being lower-cased and split by Python's own rules: characters beyond Latin-1, those that only one
+#: side takes for white space, and what may begin a special token.
+APART = re.compile("[^\x00-\x1b\x20-\xff]|<\\|")
+
+
+class WordCoder(SegmentCoder):
+    """For a vocabulary that lower-cases and drops white space: words are lower-cased before they are looked up, so fewer differ."""
+
+    def pieces(self, text: str) -> list[str]:
+        return SEGMENT.findall(text) if APART.search(text) else text.lower().split()
+
+
 class ByteCoder:
     """The same ids for a byte-level vocabulary, through a quicker library whose ranks are read from the tokenizer file.
 
     Texts that it can't take (and files of another kind) go through the tokenizer itself.
     """
 
-    def __init__(self, path: str):
-        import json
-
+    def __init__(self, path: str, spec: dict):
         import tiktoken
         from hostrank._tokenizer_assets import PATTERN
 
-        spec = json.load(open(path, encoding="utf-8"))
-        if (spec.get("pre_tokenizer") or {}).get("type") != "ByteLevel" or spec.get("normalizer"):
-            raise ValueError("not a byte-level vocabulary")
         special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         byte = {c: b for b, c in enumerate(byte_alphabet())}
         ranks = {bytes(byte[c] for c in token): i for token, i in spec["model"]["vocab"].items() if token not in special}
@@ -89,10 +100,19 @@ def byte_alphabet() -> list[str]:
 
 
 def coder(path: str, plain: bool = False) -> SegmentCoder | ByteCoder:
-    """The worker's coder for a tokenizer file, made once."""
+    """The worker's coder for a tokenizer file, made once; ``plain``: the one that fits any file."""
     if (path, plain) not in _coders:
-        try:
-            _coders[path, plain] = SegmentCoder(path) if plain else ByteCoder(path)
-        except ValueError:
+        import json
+
+        spec = json.load(open(path, encoding="utf-8"))
+        steps = [n["type"] for n in (spec.get("normalizer") or {}).get("normalizers", [])]
+        first = ((spec.get("pre_tokenizer") or {}).get("pretokenizers") or [{}])[0]
+        if plain:
+            _coders[path, plain] = SegmentCoder(path)
+        elif steps == ["NFC", "Replace", "Lowercase"] and (first.get("behavior"), first.get("invert")) == ("Removed", True):
+            _coders[path, plain] = WordCoder(path)
+        elif (spec.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and not spec.get("normalizer"):
+            _coders[path, plain] = ByteCoder(path, spec)
+        else:
             _coders[path, plain] = SegmentCoder(path)
     return _coders[path, plain]
