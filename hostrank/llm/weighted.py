@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from hostrank.llm.common import cut
 
-SAMPLES = 16
+SAMPLES = 32
 #: Text without a word has this in place of each sample.
 NONE = "00000000"
 
