@@ -14,7 +14,9 @@ from collections.abc import Iterable
 
 import numpy as np
 
-SEGMENT = re.compile(r"\s*\S+|\s+")
+#: White space as Unicode has it; Python's own class also holds U+001C to U+001F.
+SPACE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
+SEGMENT = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
 GENERATION = 500_000
 LONGEST_KEPT = 40
 
