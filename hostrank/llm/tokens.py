@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import os
 import re
+from array import array
 from collections.abc import Iterable
 
 import numpy as np
@@ -35,16 +36,20 @@ class SegmentCoder:
     def pieces(self, text: str) -> list[str]:
         return SEGMENT.findall(text)
 
+    def asked(self, segments: list[str]) -> Iterable[tuple[str, bytes]]:
+        """Segments with their ids, from the tokenizer."""
+        for at in range(0, len(segments), 20_000):
+            part = segments[at : at + 20_000]
+            for s, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
+                yield s, np.array(e.ids, "<u4").tobytes()
+
     def encode(self, texts: Iterable[str]) -> list[bytes]:
         """Each text's ids as little-endian unsigned 32-bit integers."""
         cut = [self.pieces(t) for t in texts]
         new = set().union(*cut).difference(self.young)
         found = {s: self.old[s] for s in new if s in self.old} if self.old else {}
         missing = [s for s in new if s not in found]
-        for at in range(0, len(missing), 20_000):
-            part = missing[at : at + 20_000]
-            for s, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                found[s] = np.array(e.ids, "<u4").tobytes()
+        found.update(self.asked(missing))
         long = {s: b for s, b in found.items() if len(s) > LONGEST_KEPT}
         self.young.update(found if not long else ((s, b) for s, b in found.items() if len(s) <= LONGEST_KEPT))
         ids = self.young if not long else self.young | long
@@ -59,12 +64,45 @@ class SegmentCoder:
 APART = re.compile("[^\x00-\x1b\x20-\xff]|<\\|")
 
 
+#: The word vocabulary's pattern of parts, and the same for printable Latin-1 in lower case.
+PARTS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+LATIN_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff]+|[0-9\xb2\xb3\xb9\xbc-\xbe]|[^\sa-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff0-9\xb2\xb3\xb9\xbc-\xbe]+")
+LATIN = re.compile("[\x20-\x7e\xa1-\xac\xae-\xff]*")
+
+
 class WordCoder(SegmentCoder):
-    """For a vocabulary that lower-cases and drops white space: words are lower-cased before they are looked up, so fewer differ."""
+    """For a vocabulary that lower-cases and drops white space: words are lower-cased before they are looked up, so fewer differ.
+
+    Words of printable Latin-1 are cut into parts here, and each part goes to the tokenizer's model alone, in its byte
+    alphabet: a word's punctuation doesn't make it another word. All others go through the whole tokenizer.
+    """
+
+    def __init__(self, path: str):
+        super().__init__(path)
+        self.parts: dict[str, bytes] = {}
+        shown = byte_alphabet()
+        self.bytes = {c: "".join(shown[b] for b in chr(c).encode()) for c in range(0x80, 0x100)}
 
     def pieces(self, text: str) -> list[str]:
         return SEGMENT.findall(text) if APART.search(text) else text.lower().split()
 
+    def asked(self, segments: list[str]) -> Iterable[tuple[str, bytes]]:
+        plain = [s for s in segments if LATIN.fullmatch(s) and "<|" not in s]
+        if len(plain) < len(segments):
+            yield from super().asked(list(set(segments).difference(plain)))
+        tokenize, known = self.tokenizer.model.tokenize, self.parts
+        if len(known) > GENERATION:
+            known.clear()
+        for s in plain:
+            ids = []
+            for part in LATIN_PARTS.findall(s.lower()):
+                if (got := known.get(part)) is None:
+                    got = array("I", [t.id for t in tokenize(part if part.isascii() else part.translate(self.bytes))]).tobytes()
+                    if len(part) <= LONGEST_KEPT:
+                        known[part] = got
+                ids.append(got)
+            yield s, b"".join(ids)
+
 
 class ByteCoder:
     """The same ids for a byte-level vocabulary, through a quicker library whose ranks are read from the tokenizer file.
@@ -111,7 +149,7 @@ def coder(path: str, plain: bool = False) -> SegmentCoder | ByteCoder:
         first = ((spec.get("pre_tokenizer") or {}).get("pretokenizers") or [{}])[0]
         if plain:
             _coders[path, plain] = SegmentCoder(path)
-        elif steps == ["NFC", "Replace", "Lowercase"] and (first.get("behavior"), first.get("invert")) == ("Removed", True):
+        elif steps == ["NFC", "Replace", "Lowercase"] and (first.get("behavior"), first.get("invert"), first.get("pattern")) == ("Removed", True, {"Regex": PARTS}):
             _coders[path, plain] = WordCoder(path)
         elif (spec.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and not spec.get("normalizer"):
             _coders[path, plain] = ByteCoder(path, spec)
