@@ -34,6 +34,19 @@ def test_ids_are_the_tokenizers(texts):
     assert isinstance(tok, Tokenizer)
 
 
+def test_latin_words_are_the_tokenizers():
+    import random
+
+    r = random.Random(5)
+    letters = "aA zZ09'sS'tT'r'e'LLvemd.,;<|>\u00e9\u0130\u00df \x1c\t\n\x7f_-^\u00c0\u00d7\u00f7\u00ff\u00aa\u00ba\u00b5\u00b2\u00bd\u00bf\u00ab\u00e6\u00c5\xa0\xad\x85"
+    texts = ["".join(r.choice(letters) for _ in range(r.randrange(60))) for _ in range(3000)]
+    texts += ["DON'T you'LL it's 'sam 's's x<|y a<b|c 12ab3 a1's", "a" * 30_000, "'" * 500, "aB'" * 4000]
+    c = tokens.coder(WORD)
+    assert isinstance(c, tokens.WordCoder)
+    want = [np.array(e.ids, "<u4").tobytes() for e in c.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    assert c.encode(texts) == want == c.encode(texts)
+
+
 def test_generations_turn(monkeypatch):
     monkeypatch.setattr(tokens, "GENERATION", 10)
     c = tokens.SegmentCoder(WORD)
