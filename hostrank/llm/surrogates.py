@@ -28,7 +28,9 @@ PATTERNS = {
 }
 KINDS = list(PATTERNS)
 ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
-HOLDS = r"@|[0-9]{3}|[0-9]\.[0-9]|(?:" + TITLE + r") \p{Lu}"
+#: What every match of a kind holds: a quick test of the whole text before the exact one.
+NEEDS = {"email": "@", "card": "[0-9]{4}", "ssn": "[0-9]{3}-", "phone": r"\+[0-9]|[0-9]{3}", "ip": r"[0-9]\.[0-9]", "name": rf"{TITLE} \p{{Lu}}"}
+HOLDS = "|".join(NEEDS[kind] for kind in KINDS)
 #: Exceptions that are carried as a map in the plan at most; more go through a join.
 MAP_LIMIT = 10_000
 

@@ -128,6 +128,25 @@ def test_surrogates(spark):
     assert rows(P.replace(d)) == rows(P.replace(d)) and P.replace(d, "other key").filter("doc_id = 0").first().text != got[0].text
 
 
+def test_quick_test_lets_every_match_through(spark):
+    one = {
+        "email": ["a@b.org"],
+        "card": ["4111 1111 1111 1111", "4111111111111"],
+        "ssn": ["123-45-6789"],
+        "phone": ["+45 22 33 44 55", "+33 12 34 56 78 90", "+45-22-33-44-55", "+45.22.33.44.55", "+4522334455", "+1 (017) 555-7713", "(017) 555-7713", "017-555-7713"],
+        "ip": ["1.2.3.4", "10.20.30.40"],
+        "name": ["Mr Li", "Dr. Anna Smith", "Κυρία Άννα"],
+    }
+    assert list(one) == list(P.NEEDS) == P.KINDS
+    cases = [(kind, x) for kind, some in one.items() for x in some]
+    d = spark.createDataFrame([(i, f"so {x} it is") for i, (_, x) in enumerate(cases)], "doc_id long, text string")
+    for r in P.replace(d).collect():
+        kind, x = cases[r.doc_id]
+        assert r.kinds == kind and x not in r.text, x
+    passes = spark.range(1).select(*(F.lit(x).rlike(P.NEEDS[kind]).alias(str(i)) for i, (kind, x) in enumerate(cases))).first()
+    assert all(passes)
+
+
 @pytest.mark.parametrize("n", [2, 3, 5])
 def test_permutation_is_one_to_one(spark, n):
     d = spark.range(10**min(n, 4)).select(F.lpad(F.col("id").cast("string"), n, "0").alias("x"))
