@@ -16,20 +16,28 @@ from hostrank.llm.common import cut, documents, let
 MALE = ["Mr", "Herr", "Herrn", "Monsieur", "Señor", "Sr", "Господин", "Κύριος"]
 FEMALE = ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Señora", "Sra", "Госпожа", "Κυρία"]
 NEUTRAL = ["Dr", "Prof"]
-WORD = r"\p{Lu}[\p{Ll}\p{M}'’-]+"
-TITLE = "(?:" + "|".join([*MALE, *FEMALE, *NEUTRAL]) + r")\.?"
+GAP = r"[\x20\t\xA0]"
+TITLE = "(?:" + "|".join([*MALE, *FEMALE, *NEUTRAL]) + r")(?![\p{L}\p{M}])\.?"
+#: One title or several, with what parts them from the name.
+TITLES = rf"(?:{TITLE}{GAP}++(?:(?:med|phil|jur|rer|nat|ing|habil|h\.{GAP}?c)\.{GAP}++)*+)++"
+#: What may stand before and between the words of a name in small letters.
+PARTICLE = "(?:von|vom|van|der|den|dem|ter|ten|zu|zur|zum|de|del|della|di|da|dos|das|do|du|des|la|las|los|le|y|bin|ibn|al|af|av)"
+INITIAL = rf"\p{{Lu}}\.-?(?={GAP}*\p{{Lu}})"
+#: Inner capitals, hyphens and apostrophes belong to the word, a possessive 's and a title do not.
+WORD = rf"(?!{TITLE}(?:{GAP}|$))\p{{Lu}}[\p{{L}}\p{{M}}]*+(?:(?:['’](?!s(?![\p{{L}}\p{{M}}]))|[-‐‑])[\p{{L}}\p{{M}}]++)*+"
+PART = rf"(?:{PARTICLE}{GAP}++)*+(?:{INITIAL}{GAP}*+)*+{WORD}"
 PATTERNS = {
     "email": r"[A-Za-z0-9._%+-]{1,64}@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,24}",
     "card": r"(?<![0-9.+-])[0-9]{4}(?:[ -]?[0-9]{4}){2}[ -]?[0-9]{1,7}(?![0-9-])",
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "phone": r"\+[0-9]{1,3}[ .-]?\(?[0-9]{2,4}\)?(?:[ .-]?[0-9]{2,4}){2,4}(?![0-9])|\([0-9]{3}\) ?[0-9]{3}[ .-][0-9]{4}(?![0-9])|(?<![0-9.-])[0-9]{3}[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9.-])",
     "ip": r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?![0-9]|\.[0-9])",
-    "name": rf"(?<!\p{{L}}){TITLE} {WORD}(?: {WORD})?",
+    "name": rf"(?<!\p{{L}}){TITLES}{PART}(?:{GAP}++{PART})*+",
 }
 KINDS = list(PATTERNS)
 ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
 #: What every match of a kind holds: a quick test of the whole text before the exact one.
-NEEDS = {"email": "@", "card": "[0-9]{4}", "ssn": "[0-9]{3}-", "phone": r"\+[0-9]|[0-9]{3}", "ip": r"[0-9]\.[0-9]", "name": rf"{TITLE} \p{{Lu}}"}
+NEEDS = {"email": "@", "card": "[0-9]{4}", "ssn": "[0-9]{3}-", "phone": r"\+[0-9]|[0-9]{3}", "ip": r"[0-9]\.[0-9]", "name": TITLE + GAP}
 HOLDS = "|".join(NEEDS[kind] for kind in KINDS)
 #: Exceptions that are carried as a map in the plan at most; more go through a join.
 MAP_LIMIT = 10_000
@@ -46,7 +54,12 @@ def kind_of(entity: Column) -> Column:
 def plain(entity: Column, kind: Column) -> Column:
     """The form in which mentions of one entity are equal: digits of a number, small letters of an address, a name without title."""
     digits = F.regexp_replace(entity, "[^0-9]", "")
-    return F.when(kind.isin("phone", "card", "ssn"), digits).when(kind == "email", F.lower(entity)).when(kind == "name", F.regexp_replace(entity, f"^{TITLE} ", "")).otherwise(entity)
+    return F.when(kind.isin("phone", "card", "ssn"), digits).when(kind == "email", F.lower(entity)).when(kind == "name", bare_name(entity)).otherwise(entity)
+
+
+def bare_name(entity: Column) -> Column:
+    """The words of a name without its titles, one space between any two; initials are words."""
+    return F.regexp_replace(F.regexp_replace(F.regexp_replace(entity, f"^{TITLES}", ""), rf"({INITIAL}){GAP}*", "$1 "), f"{GAP}+", " ")
 
 
 def number(key: str, *what: Column) -> Column:
@@ -119,11 +132,11 @@ def surrogate(entity: Column, kind: Column, key: str, attempt: Column) -> Column
     domain = F.substring_index(F.lower(entity), "@", -1)
     hexa = lambda n, *what: F.substring(F.sha2(F.concat_ws("\x1f", F.lit(key), *what), 256), 1, n)
     email = F.concat(F.lit("u"), hexa(16, F.lit("local"), local, domain, attempt.cast("string")), F.lit("@h"), hexa(12, F.lit("domain"), domain), F.lit(".example."), F.regexp_extract(domain, r"([a-z]+)$", 1))
-    title = F.regexp_extract(entity, f"^({TITLE}) ", 1)
-    bare = F.regexp_replace(title, r"\.$", "")
-    gender = F.when(bare.isin(MALE), "m").when(bare.isin(FEMALE), "f").otherwise("n")
-    words = F.split(F.substring(entity, F.length(title) + 2, F.length(entity)), " ")
-    name = F.concat_ws(" ", title, F.transform(words, lambda w, i: name_word(w, key, F.when((F.size(words) == 2) & (i == 0), gender).otherwise("family"), attempt)))
+    title = F.regexp_extract(entity, f"^({TITLES})", 1)
+    has = lambda titles: title.rlike(r"(?<!\p{L})(?:" + "|".join(titles) + r")(?!\p{L})")
+    gender = F.when(has(MALE), "m").when(has(FEMALE), "f").otherwise("n")
+    words = F.split(bare_name(entity), " ")
+    name = F.concat(title, let(words, lambda all_of: F.array_join(F.transform(all_of, lambda w, i: F.when(w.rlike(f"^{PARTICLE}$"), w).otherwise(name_word(w, key, F.when(i < F.size(all_of) - 1, gender).otherwise("family"), attempt))), " ")))
     return F.when(kind == "phone", phone).when(kind == "card", card).when(kind == "ssn", ssn).when(kind == "ip", ip).when(kind == "email", email).when(kind == "name", name)
 
 

@@ -147,6 +147,24 @@ def test_quick_test_lets_every_match_through(spark):
     assert all(passes)
 
 
+def test_whole_names_go(spark):
+    names = ["Mrs Anna Maria Smith", "Mr O'Brien", "Mr O’Brien", "Dr McDonald", "Ms Anne-Marie Smith-Jones", "Prof. Dr. Anna Schmidt", "Herr Dr. med. Jürgen Groß", "Frau von der Leyen", "Mr J. R. R. Tolkien", "Dr. J.R.R. Tolkien", "Mr John Paul George Ringo Smith", "Mr  John\u00a0Smith", "Mr SMITH", "Госпожа Анна-Мария Иванова Петрова", "Mr X"]
+    d = spark.createDataFrame([(i, f"then {n}, who left") for i, n in enumerate(names)], "doc_id long, text string")
+    got = {r.doc_id: r for r in P.replace(d).collect()}
+    for i, n in enumerate(names):
+        assert got[i].kinds == "name" and got[i].text.startswith("then ") and got[i].text.endswith(", who left"), n
+        for word in re.findall(r"[^\W\d_]{3,}", n):
+            if word not in ("Mrs", "Prof", "Herr", "med", "Frau", "von", "der", "Госпожа"):
+                assert word not in got[i].text, n
+    assert got[5].text.startswith("then Prof. Dr. ") and got[6].text.startswith("then Herr Dr. med. ") and " von der " in got[7].text
+    assert got[8].text[5:].split(" ", 1)[1] != names[8].split(" ", 1)[1] and got[4].text.count("-") == 0
+    two = ["Mr Smith's house; Mr Smith left. The end", "Mr Smith Mrs Jones", "Mr " + "Aa " * 30_000]
+    got = {r.doc_id: r for r in P.replace(spark.createDataFrame(list(enumerate(two)), "doc_id long, text string")).collect()}
+    first = re.fullmatch(r"Mr (\w+)'s house; Mr (\w+) left\. The end", got[0].text)
+    assert first[1] == first[2] != "Smith"
+    assert got[1].kinds == "name,name" and re.fullmatch(r"Mr \w+ Mrs \w+", got[1].text) and got[2].n_entities == 1 and "Aa" not in got[2].text
+
+
 @pytest.mark.parametrize("n", [2, 3, 5])
 def test_permutation_is_one_to_one(spark, n):
     d = spark.range(10**min(n, 4)).select(F.lpad(F.col("id").cast("string"), n, "0").alias("x"))
