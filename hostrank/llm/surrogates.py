@@ -26,12 +26,23 @@ INITIAL = rf"\p{{Lu}}\.-?(?={GAP}*\p{{Lu}})"
 #: Inner capitals, hyphens and apostrophes belong to the word, a possessive 's and a title do not.
 WORD = rf"(?!{TITLE}(?:{GAP}|$))\p{{Lu}}[\p{{L}}\p{{M}}]*+(?:(?:['’](?!s(?![\p{{L}}\p{{M}}]))|[-‐‑])[\p{{L}}\p{{M}}]++)*+"
 PART = rf"(?:{PARTICLE}{GAP}++)*+(?:{INITIAL}{GAP}*+)*+{WORD}"
+CARD = r"(?<![0-9.+-])[0-9]{4}(?:[ -]?[0-9]{4}){2}[ -]?[0-9]{1,7}(?![0-9-])"
+SSN = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
+IP = r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?![0-9]|\.[0-9])"
+#: A group of digits, after a space, dot or dash not the start of an address or social security number.
+MORE = rf"(?:[ .-](?!{IP}|{SSN})|(?<=[0-9)]))[0-9]{{2,4}}"
+#: +1 with its ten digits; other codes with three groups at least, and two more where no card or number with a point begins; two forms without a code.
+PHONE = (
+    r"\+1[ .-]?(?:\([0-9]{3}\)|[0-9]{3})[ .-]?[0-9]{3}[ .-]?[0-9]{4}(?![0-9])"
+    rf"|\+[0-9]{{1,3}}[ .-]?\(?[0-9]{{2,4}}\)?(?:{MORE}){{2}}(?:(?![ -][0-9]{{1,4}}\.[0-9]|[ .-]{CARD}){MORE}){{0,2}}(?![0-9])"
+    r"|\([0-9]{3}\) ?[0-9]{3}[ .-][0-9]{4}(?![0-9])|(?<![0-9.-])[0-9]{3}[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9.-])"
+)
 PATTERNS = {
     "email": r"[A-Za-z0-9._%+-]{1,64}@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,24}",
-    "card": r"(?<![0-9.+-])[0-9]{4}(?:[ -]?[0-9]{4}){2}[ -]?[0-9]{1,7}(?![0-9-])",
-    "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
-    "phone": r"\+[0-9]{1,3}[ .-]?\(?[0-9]{2,4}\)?(?:[ .-]?[0-9]{2,4}){2,4}(?![0-9])|\([0-9]{3}\) ?[0-9]{3}[ .-][0-9]{4}(?![0-9])|(?<![0-9.-])[0-9]{3}[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9.-])",
-    "ip": r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?![0-9]|\.[0-9])",
+    "card": CARD,
+    "ssn": SSN,
+    "phone": PHONE,
+    "ip": IP,
     "name": rf"(?<!\p{{L}}){TITLES}{PART}(?:{GAP}++{PART})*+",
 }
 KINDS = list(PATTERNS)

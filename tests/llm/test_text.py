@@ -147,6 +147,26 @@ def test_quick_test_lets_every_match_through(spark):
     assert all(passes)
 
 
+def test_a_phone_ends_before_the_next_number(spark):
+    texts = {
+        "+1 (826) 555-4081 190.137.223.204": "phone,ip",
+        "+1 (826) 555-4081": "phone",
+        "+44 20 7946 0958 190.137.223.204": "phone,ip",
+        "+44 20 7946 0958 12.5": "phone",
+        "+44 20 7946 0958 4111 1111 1111 1111": "phone,card",
+        "+44 20 7946 0958 123-45-6789": "phone,ssn",
+        "+44 20 7946 0958": "phone",
+        "+45 22.33.44.55": "phone",
+        "+33.12.34.56.78.90": "phone",
+    }
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r for r in P.replace(d).collect()}
+    for i, (x, kinds) in enumerate(texts.items()):
+        assert got[i].kinds == kinds, x
+    assert got[0].text.startswith(got[1].text + " ") and not got[0].text.endswith("223.204")
+    assert all(got[i].text.startswith(got[6].text + " ") for i in (2, 3, 4, 5)) and got[3].text.endswith(" 12.5")
+
+
 def test_whole_names_go(spark):
     names = ["Mrs Anna Maria Smith", "Mr O'Brien", "Mr O’Brien", "Dr McDonald", "Ms Anne-Marie Smith-Jones", "Prof. Dr. Anna Schmidt", "Herr Dr. med. Jürgen Groß", "Frau von der Leyen", "Mr J. R. R. Tolkien", "Dr. J.R.R. Tolkien", "Mr John Paul George Ringo Smith", "Mr  John\u00a0Smith", "Mr SMITH", "Госпожа Анна-Мария Иванова Петрова", "Mr X"]
     d = spark.createDataFrame([(i, f"then {n}, who left") for i, n in enumerate(names)], "doc_id long, text string")
