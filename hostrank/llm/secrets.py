@@ -23,10 +23,10 @@ PATTERNS = {
     "assign": ASSIGN,
     "access": r"AKIA[A-Z0-9]{16,}",
     "hex": r"[0-9a-f]{24,}",
-    # 16 to 128 letters and digits with a capital, a small letter and a digit among them
-    "key": r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]{0,64}[0-9])(?=[a-z0-9+/_-]{0,64}[A-Z])(?=[A-Z0-9+/_-]{0,64}[a-z])[A-Za-z0-9+/_-]{16,128}(?![A-Za-z0-9+/_-])",
-    "id": r"""(?i:user_?name|user_?id|login|client_?id|account_?id|access_?key_?id)["']?\x20{0,8}[:=]\x20{0,8}["']?[A-Za-z0-9@._-]{3,128}""",
-    "endpoint": r"""https?://[^\s"'<>]{4,512}|(?i:host|endpoint|server)["']?\x20{0,8}[:=]\x20{0,8}["']?[A-Za-z0-9._-]{4,253}|(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?::[0-9]{2,5})?(?![0-9.])""",
+    # whole runs of 16 or more, with a capital, a small letter and a digit anywhere among them
+    "key": r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]*+[0-9])(?=[a-z0-9+/_-]*+[A-Z])(?=[A-Z0-9+/_-]*+[a-z])[A-Za-z0-9+/_-]{16,}+",
+    "id": r"""(?i:user_?name|user_?id|login|client_?id|account_?id|access_?key_?id)["']?\x20*+[:=]\x20*+["']?[A-Za-z0-9@._-]{3,}+""",
+    "endpoint": r"""https?://[^\s"'<>]{4,}+|(?i:host|endpoint|server)["']?\x20*+[:=]\x20*+["']?[A-Za-z0-9._-]{4,}+|(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?::[0-9]{2,5})?(?![0-9.])""",
 }
 #: What every match of a kind holds: a quick test before the exact one.
 HOLDS = {"assign": r"[:=]", "access": "AKIA", "hex": "[0-9a-f]{24}", "key": "[A-Za-z0-9+/_-]{16}", "id": r"[:=]", "endpoint": r"://|[0-9]\.[0-9]|[:=]"}

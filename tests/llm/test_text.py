@@ -78,6 +78,18 @@ def test_weak_parts_need_their_complement(spark):
     assert kinds(3) == {"assign", "endpoint"} and kinds(5) == {"hex", "endpoint"}
 
 
+def test_weak_parts_of_any_length(spark):
+    key = "Zx9Kq2LmN8vRt4Wy"
+    cases = [(f"login = alice_9 {k} ok", k) for k in (key, key * 8, key * 8 + "a", key * 20, "q" * 70 + "A1", key * 10_000)]
+    cases += [(f"{name}{sep}{v} {key} ok", v) for name, v in (("account_id", "k7." * 300), ("https", "//x.org/" + "p" * 3000), ("host", "h" * 400)) for sep in (":", *(["=", " " * 20 + "= "] if name != "https" else []))]
+    got = S.redact(spark.createDataFrame([(i, t) for i, (t, _) in enumerate(cases)], "doc_id long, text string")).collect()
+    assert len(got) == len(cases)
+    for r in got:
+        assert r.text == "[SECRET] [SECRET] ok", cases[r.doc_id][0][:80]
+    none = spark.createDataFrame([(1, "login = alice_9 " + "q" * 500 + " " + "Q1" * 300)], "doc_id long, text string")
+    assert S.scan(none).first().spans == []
+
+
 def test_many_matches_in_a_long_text(spark):
     text = "token=abcdefgh filler " * 3000
     got = S.scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).first().spans
