@@ -1,8 +1,9 @@
 """Near-duplicate join on word n-grams: an LSH forest of MinHash signatures, then exact verification.
 
-Each tree orders signatures as strings of minima. Matching starts at the whole depth of the tries and shortens the prefix
-until the modelled recall of a pair at the threshold reaches the target (``match_depth``); those who share a prefix of that
-depth in some tree are candidates. Where the signatures' agreement can't rule a pair out, it is joined into a candidate
+Prefixes of the trees' minima are hashed, not sorted: rows who share a prefix in some tree are candidates. One depth holds for
+all rows, the longest at which the modelled recall of a pair at the threshold reaches the target (``match_depth``: 24 bands
+of 6). Prefixes are shortened further, to the depth that ``LONE`` asks for (4), in each bucket whose members then still fit one
+block, so that pairs without many relatives are lost with 3e-6 instead of 7e-4. Where the signatures' agreement can't rule a pair out, it is joined into a candidate
 group, and all pairs inside a group are verified on whole shingle sets. Groups and buckets of any size are split into
 blocks, which meet pair by pair: no task holds more than two blocks, and only stars and counts leave it, no pairs.
 """
@@ -23,6 +24,8 @@ THRESHOLD = 0.8
 TREES = 24
 DEPTH = 8
 TARGET = 0.999
+#: Modelled recall of a pair at the threshold where the bucket of the shorter prefix fits one block.
+LONE = 0.99999
 #: Members of a block, and shingles of one, at most on average.
 BLOCK = 1024
 BLOCK_SHINGLES = 2_000_000
@@ -90,8 +93,8 @@ def word_hashes(text: str = "text"):
     return F.transform(F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), r"[\x20\x09-\x0D]+"), lambda w: w != ""), lambda w: F.xxhash64(w))
 
 
-def signed(docs: DataFrame, depth: int) -> DataFrame:
-    """row, doc_id, cid (its shingle set), n (shingles), sig, prefixes, for each row of docs."""
+def signed(docs: DataFrame, depth: int, short: int) -> DataFrame:
+    """row, doc_id, cid (its shingle set), n (shingles), sig, prefixes (of all trees, then the short ones), for each row of docs."""
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -103,7 +106,7 @@ def signed(docs: DataFrame, depth: int) -> DataFrame:
                 flat, offsets = words.values.to_numpy(zero_copy_only=False), words.offsets.to_numpy()
                 sets = [shingles(flat[a:b]) for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
                 sigs = [signature(s) for s in sets]
-                yield pa.RecordBatch.from_arrays([some.column("row"), some.column("doc_id"), pa.array([class_id(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sigs], pa.binary()), pa.array([prefixes(s, depth) for s in sigs], pa.list_(pa.int64()))], names=["row", "doc_id", "cid", "n", "sig", "prefixes"])
+                yield pa.RecordBatch.from_arrays([some.column("row"), some.column("doc_id"), pa.array([class_id(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sigs], pa.binary()), pa.array([np.concatenate([prefixes(s, k) for k in (depth, short)]) for s in sigs], pa.list_(pa.int64()))], names=["row", "doc_id", "cid", "n", "sig", "prefixes"])
 
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("bigint").alias("doc_id"), word_hashes().alias("words"))
     return rows.mapInArrow(run, "row bigint, doc_id bigint, cid bigint, n bigint, sig binary, prefixes array<bigint>")
@@ -133,12 +136,12 @@ def candidates(classes: DataFrame, threshold: float) -> DataFrame:
     """a, b: edges that join those whom a shared prefix and the signatures' agreement make candidates."""
     k = TREES * DEPTH
     floor = int(np.floor(k * threshold - SLACK * np.sqrt(k * threshold * (1 - threshold))))
-    entry = classes.select("cid", F.explode("prefixes").alias("prefix"))
+    entry = classes.select("cid", F.posexplode("prefixes").alias("tree", "prefix")).select("cid", "prefix", (F.col("tree") >= TREES).alias("short"))
     # the same members in several trees are looked at once
-    bucket = entry.groupBy("prefix").agg(F.count("*").alias("size"), F.sum(F.xxhash64("cid").cast("decimal(20,0)")).alias("who"), F.max("cid").alias("last")).filter("size > 1")
+    bucket = entry.groupBy("prefix").agg(F.count("*").alias("size"), F.sum(F.xxhash64("cid").cast("decimal(20,0)")).alias("who"), F.max("cid").alias("last"), F.max("short").alias("short")).filter((F.col("size") > 1) & (~F.col("short") | (F.col("size") <= BLOCK)))
     bucket = bucket.groupBy("size", "who", "last").agg(F.min("prefix").alias("prefix"))
     sizes = bucket.select("prefix", F.ceil(F.col("size") / BLOCK).alias("blocks"))
-    member = in_blocks(entry, ["prefix"], sizes).join(classes.select("cid", "sig"), "cid")
+    member = in_blocks(entry.drop("short"), ["prefix"], sizes).join(classes.select("cid", "sig"), "cid")
 
     def run(key, table):  # noqa: ANN001, ANN202
         import pyarrow as pa
@@ -230,7 +233,7 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, target: float = TARGET)
     shingle sets among them. Texts of fewer words have one shingle; texts without words (null, empty) are copies of each
     other. Rows of one doc_id are separate documents; null ids come last in the choice.
     """
-    seen = written(signed(docs, match_depth(threshold, target=target)), "signed")
+    seen = written(signed(docs, match_depth(threshold, target=target), match_depth(threshold, target=max(target, LONE))), "signed")
     last = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
     classes = written(seen.groupBy("cid").agg(F.count("*").alias("n_docs"), F.min(last).alias("first"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("prefixes").alias("prefixes")), "classes")
     group = components(candidates(classes.filter("n > 0"), threshold))

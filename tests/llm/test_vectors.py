@@ -128,6 +128,15 @@ def test_blocks_give_the_same(spark, tmp_path, monkeypatch):
     check(spark, spark.createDataFrame(list(enumerate(near_copies(50) + near_copies(3, 40, 9))), "doc_id long, text string"), tmp_path)
 
 
+def test_lone_pairs_at_the_threshold_are_found(spark, tmp_path):
+    texts = []
+    for i in range(4000):  # 45 shingles each, 40 of 50 in common
+        both = [f"p{i}w{k}" for k in range(44)]
+        texts += [" ".join(both + [f"p{i}{side}{k}" for k in range(5)]) for side in "xy"]
+    got = N.join(stored(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), tmp_path))
+    assert got.filter("n_links = 1 and class_id = doc_id - doc_id % 2").count() == len(texts)
+
+
 def test_join_takes_odd_rows(spark, tmp_path):
     check(spark, odd(spark).select("doc_id", "text"), tmp_path)
     d = stored(crowded(odd(spark)), tmp_path, "crowded")
