@@ -13,12 +13,13 @@ from hostrank.llm import forest, languages, mixing, packing, secrets
 from hostrank.llm.common import written
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
-#: Share of a text's n-grams that must be known to its language.
-LEAST_SCORE = 0.1
+#: Share of a text's n-grams that must be known to its language: below the least of held-out labelled documents (0.508 of 2,499 at
+#: sf0.1), above short texts of languages that none was trained on (0.375 at most of four tried).
+LEAST_SCORE = 0.45
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without a letter, null ones, and those of which no language knows a tenth of the n-grams go. A null lang is filled in."""
+    """Texts without a letter, null ones, and those of which no language knows ``LEAST_SCORE`` of the n-grams go. A null lang is filled in."""
     learn = docs.filter(F.col("doc_id").isNotNull() & ~languages.held_out()).select("doc_id", "text", "lang")
     told = languages.predict(docs.select(*COLUMNS), languages.train(learn), *COLUMNS)
     kept = told.filter((F.col("lang_pred") != languages.UNKNOWN) & (F.col("score") >= LEAST_SCORE))

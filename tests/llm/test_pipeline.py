@@ -48,6 +48,14 @@ def test_stages_do_what_they_say(spark, sf, tmp_path):
     assert pieces.agg(F.sum("length")).first()[0] == pieces.filter("start = 0").agg(F.sum("doc_tokens")).first()[0]
 
 
+def test_foreign_texts_and_gibberish_go(spark, sf, tmp_path):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select(*P.COLUMNS)
+    foreign = ["Il gatto dorme sulla sedia vicino alla finestra e guarda la pioggia", "Ala ma kota a kot ma psa i wszyscy mieszkają w małym domu nad rzeką", "Kissa istuu ikkunalla ja katsoo ulos kun sade lankeaa puutarhaan", "Кошка спит на стуле", "xqz vbnk wrtp zzxq kjhg"]
+    more = spark.createDataFrame([(10**9 + i, t, None, "x", len(t)) for i, t in enumerate([*foreign, "the cat sat on the mat and the dog lay by the door of the house"])], docs.schema)
+    kept = P.language(spark, stored(docs.unionByName(more), tmp_path, "foreign"), sf)
+    assert [r.doc_id - 10**9 for r in kept.filter(f"doc_id >= {10**9}").collect()] == [len(foreign)]
+
+
 def test_run(spark, sf):
     assert P.run(spark, sf).count() > 0 and P.ORACLE_SQL is None
     assert languages.UNKNOWN == "und"
