@@ -1,19 +1,21 @@
 """Token ids as files: a range coder driven by a mixture of id predictions of order 0 to 2.
 
-Ids are cut into blocks; each block is coded from the same starting state and has a checksum, so it can be read alone. At
-each id, the last id that followed the two ids before (order 2) and the last that followed the one before (order 1) are
-predicted, each with a confidence. Which of them holds, or neither, is coded with mixed chances: those of this pair of
-confidences and those of all, which follow what held. An id that neither names is coded by its share of the file's ids (order 0; the shares stand in
-the file). Blocks are coded side by side, one id of each at a time, by whole-array operations.
-
-A file's rows: its number, block number, first id's place, number of ids, checksum, words, and the documents that begin in
-the block; block -1 holds the shares.
+Ids are cut into blocks at documents' ends. A block stands alone: it has its own alphabet, starts from untaught predictors,
+and has a checksum, so any block is read without another. Inside a block the ids run in lanes, side by side; at each step
+every lane codes one id by whole-array operations, and all lanes teach the same predictors:
+
+* order 0: the shares of all ids of the block so far (taken anew after 1, 2, 4, ... and then every ``REFRESH`` steps);
+* order 1 and order 2: the id that last followed the one id, or the two ids, before, each with a confidence.
+
+The chance of an id is the weighted sum of what the three orders give it. The weights belong to the pair of confidences (and
+whether orders 1 and 2 agree), and follow what each order contributed to the ids that came there. The sum is coded in one step: an id's
+interval is its order-0 interval, widened where order 1 or 2 names it.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from zlib import crc32
+from zlib import compress, crc32, decompress
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -22,191 +24,231 @@ from pyspark.sql import functions as F
 
 from hostrank.llm.common import documents
 
-BLOCK = 4096
+#: A block ends with the first document that ends at so many ids or more.
+BLOCK = 1 << 21
 LANES = 2048
-#: Places of a block's predictions of an order, by a hash of the ids before.
-SLOTS = 1024
-#: A prediction is id * 16 + confidence.
-MOST = 15
-BITS0 = 20
-BITS = 16
-#: A chance moves by a 32nd of the way.
-RATE = 5
-SCHEMA = "file int, block int, first bigint, n int, crc32 bigint, words binary, doc_ids array<bigint>, doc_starts array<bigint>, doc_lengths array<bigint>"
+#: Steps of a lane at least, where a block has so many ids.
+STEPS = 256
+REFRESH = 32
+#: Weights are learned anew after so many steps, and old counts fade by a 16th.
+RELEARN = 4
+#: Places of order 2, by a hash of the two ids before.
+SLOTS_BITS = 18
+#: Confidences of a prediction: 0 to 7.
+LEVELS = 8
+#: Bits of the order-0 shares for usual and for large alphabets, and of the weights.
+SHARE_BITS, WIDE_BITS, WEIGHT_BITS = 18, 22, 9
+#: Blocks with more different ids than this stand as they are.
+MOST_IDS = 1 << 18
+SCHEMA = "file int, block int, first bigint, n int, crc32 bigint, alphabet binary, words binary, doc_ids array<bigint>, doc_lengths array<bigint>"
 U = np.uint64
+#: Confidence by whether the prediction held (LEVELS or more) and the confidence before.
+NEXT = np.array([c // 2 for c in range(LEVELS)] + [min(c + 1, LEVELS - 1) for c in range(LEVELS)], "i8")
 
 
-#: Confidence by whether the prediction held (16 or more) and the confidence before.
-NEXT = np.array([s // 2 for s in range(16)] + [min(s + 1, MOST) for s in range(16)], "i4")
-LEVEL = np.array([0, 1, 1, *[2] * 5, *[3] * 8], "i8")
-
-
-class Mixer:
-    """The state of all lanes: predictions of order 1 and 2 with their confidences, and the chances that they hold.
+class Mixture:
+    """What all lanes of a block know: order-0 shares, the predictions of orders 1 and 2, and the weights of the three."""
 
-    Tables of all lanes stand in one row, each lane's at its own offset.
-    """
-
-    def __init__(self, lanes: int):
-        self.base, self.part = np.arange(lanes) * SLOTS, np.arange(lanes) * 16
-        self.tables = np.full((2, lanes * SLOTS), -16, "i4")
-        self.chance = np.empty((2, lanes * 16), "i8")
-        self.chance[0], self.chance[1] = 20_000, 8_000
-        self.all0, self.all1 = np.full(lanes, 20_000), np.full(lanes, 8_000)
+    def __init__(self, ids: int, lanes: int):
+        self.ids, self.bits = ids, SHARE_BITS if ids <= 1 << 14 else WIDE_BITS
+        self.total_bits = self.bits + WEIGHT_BITS
+        self.counts = np.zeros(ids, "i8")
+        self.one, self.two = np.zeros(ids, "i8"), np.zeros(1 << SLOTS_BITS, "i8")
         self.before, self.last = np.zeros(lanes, "i8"), np.zeros(lanes, "i8")
+        # for each pair of confidences, apart where both name one id: ids coded, and how much of them orders 1 and 2 have named
+        level = np.arange(LEVELS * LEVELS * 2) >> 1
+        sure1, sure2 = (level % LEVELS + 1) / (2 * LEVELS + 4), (level // LEVELS + 1) / (2 * LEVELS + 4)
+        self.credit = 4 * np.stack([np.ones(len(level)), sure1, sure2])
+        self.new = np.zeros_like(self.credit)
+        self.step, self.due = 0, 1
+        self.refresh()
+        self.reweigh()
+
+    def refresh(self) -> None:
+        """Order-0 shares, none 0, which sum to 2 ** bits."""
+        left = (1 << self.bits) - self.ids
+        self.share = 1 + self.counts * left // max(int(self.counts.sum()), 1)
+        top = int(np.argmax(self.counts))
+        self.share[top] += (1 << self.bits) - int(self.share.sum())
+        self.start = np.cumsum(self.share) - self.share
+
+    def reweigh(self) -> None:
+        """Each order's weight is its part in the chances that coded ids had: what it gave them, of all that they were given."""
+        self.credit = self.credit * (15 / 16) + self.new
+        self.new[:] = 0
+        full = 1 << WEIGHT_BITS
+        two = np.minimum((self.credit[2] / self.credit[0] * full).astype("i8"), full - 4)
+        one = np.minimum((self.credit[1] / self.credit[0] * full).astype("i8"), full - 4 - two)
+        self.weight0, self.bump1, self.bump2 = full - one - two, one << self.bits, two << self.bits
 
     def predict(self) -> None:
-        self.at1 = ((self.last * 40503) >> 4 & SLOTS - 1) + self.base
-        self.at2 = ((self.before * 30011 + self.last * 50021) >> 3 & SLOTS - 1) + self.base
-        self.got1, self.got2 = self.tables[0].take(self.at1), self.tables[1].take(self.at2)
-        self.one, self.two = self.got1 >> 4, self.got2 >> 4
-        self.sure1, self.sure2 = self.got1 & 15, self.got2 & 15
-        self.where = LEVEL.take(self.sure2) * 4 + LEVEL.take(self.sure1) + self.part
-        self.c0, self.c1 = self.chance[0].take(self.where), self.chance[1].take(self.where)
-        # both stay above 0 and leave something for neither
-        self.f0 = ((3 * self.c0 + self.all0) * 15 >> 6) + 1
-        self.f1 = ((3 * self.c1 + self.all1) * 15 >> 6) + 1
-        over = self.f0 + self.f1 - 65_000
-        if (over > 0).any():
-            self.f1 = np.where(over > 0, np.maximum(1, self.f1 - over), self.f1)
-
-    def learn(self, what: np.ndarray, ids: np.ndarray) -> None:
-        for k, chance, total in ((0, self.c0, self.all0), (1, self.c1, self.all1)):
-            aim = (what == k) << 16
-            self.chance[k].put(self.where, chance + (aim - chance >> RATE))
-            total += aim - total >> RATE
-        for k, at, got, guess, sure in ((0, self.at1, self.got1, self.one, self.sure1), (1, self.at2, self.got2, self.two, self.sure2)):
-            held = guess == ids
-            keep = held | (sure > 1)
-            self.tables[k].put(at, np.where(keep, guess, ids) * 16 + NEXT.take(sure + (held << 4)))
-        self.before, self.last = self.last, ids
-
-
-def shares(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct ids and their shares, which sum to 2 ** BITS0, none 0."""
-    found, n = np.unique(ids, return_counts=True)
-    share = np.maximum(1, n * ((1 << BITS0) - len(found)) // max(int(n.sum()), 1))
-    share[np.argmax(n)] += (1 << BITS0) - share.sum()
-    return found, share
-
-
-def ranges(what: np.ndarray, model: Mixer) -> tuple[np.ndarray, np.ndarray]:
-    """Begin and size of what held (0: order 2, 1: order 1, 2: neither) among 2 ** BITS."""
-    first, second = what == 0, what == 1
-    both = model.f0 + model.f1
-    begin = np.where(first, 0, np.where(second, model.f0, both))
-    size = np.where(first, model.f0, np.where(second, model.f1, (1 << BITS) - both))
-    return begin.view("u8"), size.view("u8")
-
-
-def encoded(blocks: np.ndarray, found: np.ndarray, share: np.ndarray) -> list[bytes]:
-    """Each row of ids as the words of a range coder."""
-    lanes, n = blocks.shape
-    start = np.concatenate([[0], np.cumsum(share)[:-1]])
-    place = np.searchsorted(found, blocks)
-    start0, share0 = start[place].astype("u8"), share[place].astype("u8")
-    model, lane = Mixer(lanes), np.arange(lanes)
-    low, width = np.zeros(lanes, "u8"), np.full(lanes, 0xFFFFFFFFFFFFFFFF, "u8")
-    words, at = np.zeros((lanes, n // 3 + 64), "u8"), np.zeros(lanes, "i8")
-
-    def put(who: np.ndarray | None, begin: np.ndarray, size: np.ndarray, bits: int) -> None:
-        nonlocal low, width
-        unit = (width if who is None else width.take(who)) >> U(bits)
+        self.at2 = ((self.before * 0x9E3779B1 + self.last * 0x85EBCA6B) >> 9) & ((1 << SLOTS_BITS) - 1)
+        got1, got2 = self.one.take(self.last), self.two.take(self.at2)
+        self.p1, self.p2, self.c1, self.c2 = got1 >> 3, got2 >> 3, got1 & 7, got2 & 7
+        self.where = (self.c2 << 4) + (self.c1 << 1) + (self.p1 == self.p2)
+        self.w0, self.b1, self.b2 = self.weight0.take(self.where), self.bump1.take(self.where), self.bump2.take(self.where)
+
+    def interval(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Begin and size of each lane's id among 2 ** total_bits."""
+        self.hit1, self.hit2 = x == self.p1, x == self.p2
+        self.give1, self.give2 = self.b1 * self.hit1, self.b2 * self.hit2
+        begin = self.start.take(x) * self.w0 + self.b1 * (self.p1 < x) + self.b2 * (self.p2 < x)
+        self.size = self.share.take(x) * self.w0 + self.give1 + self.give2
+        return begin.view("u8"), self.size.view("u8")
+
+    def named(self, v: np.ndarray, table: np.ndarray) -> np.ndarray:
+        """The id in whose interval each number of 2 ** total_bits lies. table: the id of each of the order-0 places."""
+        p1, p2, w0, b1, b2 = self.p1, self.p2, self.w0, self.b1, self.b2
+        same = p1 == p2
+        past1 = v - self.start.take(p1) * w0 - b2 * (p2 < p1)
+        past2 = v - self.start.take(p2) * w0 - b1 * (p1 < p2)
+        is1 = past1.view("u8") < (self.share.take(p1) * w0 + b1).view("u8")
+        is2 = past2.view("u8") < (self.share.take(p2) * w0 + b2 + b1 * same).view("u8")
+        rest = (v - b1 * (past1 >= 0) - b2 * (past2 >= 0)) // w0
+        return np.where(is2, p2, np.where(is1, p1, table.take(rest, mode="clip")))
+
+    def learn(self, x: np.ndarray) -> None:
+        """``interval`` of the same ids must have been asked before."""
+        hit1, hit2 = self.hit1, self.hit2
+        each, cells = 1.0 / self.size, self.new.shape[1]
+        for k, part in enumerate((None, self.give1 * each, self.give2 * each)):
+            self.new[k] += np.bincount(self.where, part, minlength=cells)
+        for table, at, guess, sure, hit in ((self.one, self.last, self.p1, self.c1, hit1), (self.two, self.at2, self.p2, self.c2, hit2)):
+            table[at] = (np.where(hit | (sure > 1), guess, x) << 3) + NEXT.take(sure + LEVELS * hit)
+        self.before, self.last = self.last, x
+        self.step += 1
+        if self.step % RELEARN == 0:
+            self.reweigh()
+
+    def refreshed(self, lanes: np.ndarray, since: int) -> int:
+        """Take up order 0 of the rows from ``since`` on if it is time; the row from which on it is to be next."""
+        if self.step < self.due:
+            return since
+        self.counts += np.bincount(lanes[since : self.step].ravel(), minlength=self.ids)
+        self.due = min(2 * self.due, self.due + REFRESH)
+        self.refresh()
+        return self.step
+
+
+def shape_of(n: int) -> tuple[int, int]:
+    """Lanes and steps of a block of n ids."""
+    lanes = max(1, min(LANES, n // STEPS))
+    steps = -(-n // lanes)
+    return -(-n // steps), steps
+
+
+def encoded(ids: np.ndarray) -> tuple[bytes, bytes]:
+    """A block's alphabet and words. The alphabet is empty where the words are the ids themselves."""
+    if len(ids) and int(ids.max()) < 1 << 22:
+        found = np.flatnonzero(np.bincount(ids))
+        place = np.zeros(int(found[-1]) + 1, "i4")
+        place[found] = np.arange(len(found))
+        place = place.take(ids)
+    else:
+        found, place = np.unique(ids, return_inverse=True)
+    if not len(ids) or len(found) > MOST_IDS:
+        return b"", ids.astype("<u4").tobytes()
+    count, steps = shape_of(len(ids))
+    lanes = np.zeros(count * steps, "i8")
+    lanes[: len(ids)] = place
+    lanes = np.ascontiguousarray(lanes.reshape(count, steps).T)
+    model, lane = Mixture(len(found), count), np.arange(count)
+    bits = U(model.total_bits)
+    low, width = np.zeros(count, "u8"), np.full(count, 0xFFFFFFFFFFFFFFFF, "u8")
+    # row 0 is for a carry out of the first words, which never comes
+    words, at, since = np.zeros((steps // 3 + 64, count), "u8"), np.ones(count, "i8"), 0
+    for t in range(steps):
+        if t % 16 == 0 and int(at.max()) + 24 > len(words):
+            words = np.concatenate([words, np.zeros_like(words)])
+        x = lanes[t]
+        model.predict()
+        begin, size = model.interval(x)
+        unit = width >> bits
         add = begin * unit
-        new = (low if who is None else low.take(who)) + add
-        over = np.flatnonzero(new < add)
+        low = low + add
+        over = np.flatnonzero(low < add)
         if len(over):
-            over = over if who is None else who[over]
-            words[over, at[over] - 1] += U(1)
-        wide = unit * size
-        out = np.flatnonzero(wide < U(1 << 32))
+            words[at[over] - 1, over] += U(1)
+        width = unit * size
+        out = np.flatnonzero(width < U(1 << 32))
         if len(out):
-            left = out if who is None else who[out]
-            words[left, at[left]] += new[out] >> U(32)
-            at[left] += 1
-            new[out] <<= U(32)
-            wide[out] <<= U(32)
-        if who is None:
-            low, width = new, wide
-        else:
-            low[who], width[who] = new, wide
-
-    for t in range(n):
-        if t % 16 == 0 and int(at.max()) + 48 > words.shape[1]:
-            words = np.concatenate([words, np.zeros_like(words)], axis=1)
-        ids = blocks[:, t]
+            words[at[out], out] = low[out] >> U(32)
+            at[out] += 1
+            low[out] <<= U(32)
+            width[out] <<= U(32)
+        model.learn(x)
+        since = model.refreshed(lanes, since)
+    # one more word names a number inside the last interval: the next multiple of 2 ** 32
+    last = low + U(0xFFFFFFFF)
+    over = np.flatnonzero(last < low)
+    words[at[over] - 1, over] += U(1)
+    words[at, lane] = last >> U(32)
+    at += 1
+    for k in range(int(at.max()), 0, -1):  # carries, from the last word to the first
+        words[k - 1] += words[k] >> U(32)
+    flat = (words & U(0xFFFFFFFF)).astype("<u4").T
+    used = np.arange(len(words)) < at[:, None]
+    used[:, 0] = False
+    lengths = compress((at - 1).astype("<u4").tobytes(), 1)
+    gaps = np.diff(found.astype("i8"), prepend=-1)
+    return compress(gaps.astype("<u4").tobytes(), 6), len(lengths).to_bytes(4, "little") + lengths + flat[used].tobytes()
+
+
+def decoded(alphabet: bytes, raw: bytes, n: int) -> np.ndarray:
+    """The n ids of a block."""
+    if not alphabet:
+        return np.frombuffer(raw, "<u4")[:n]
+    found = np.cumsum(np.frombuffer(decompress(alphabet), "<u4").astype("i8")) - 1
+    count, steps = shape_of(n)
+    head = 4 + int.from_bytes(raw[:4], "little")
+    lengths = np.frombuffer(decompress(raw[4:head]), "<u4").astype("i8")
+    words = np.zeros((count, int(lengths.max()) + 3), "u8")
+    words[np.arange(words.shape[1]) < lengths[:, None]] = np.frombuffer(raw[head:], "<u4")
+    words = np.ascontiguousarray(words.T)
+    model = Mixture(len(found), count)
+    bits, most = U(model.total_bits), U((1 << model.total_bits) - 1)
+    code, width = words[0] << U(32) | words[1], np.full(count, 0xFFFFFFFFFFFFFFFF, "u8")
+    at, out, since = np.full(count, 2), np.zeros((steps, count), "i8"), 0
+    kind = "u2" if len(found) <= 1 << 16 else "u4"
+    table = np.repeat(np.arange(len(found), dtype=kind), model.share)
+    for t in range(steps):
         model.predict()
-        what = np.where(model.two == ids, 0, np.where(model.one == ids, 1, 2))
-        begin, size = ranges(what, model)
-        put(None, begin, size, BITS)
-        rest = np.flatnonzero(what == 2)
-        if len(rest):
-            put(rest, start0[rest, t], share0[rest, t], BITS0)
-        model.learn(what, ids)
-    for _ in range(2):
-        words[lane, at] += low >> U(32)
-        at += 1
-        low <<= U(32)
-    for k in range(words.shape[1] - 1, 0, -1):  # carries, from the last word to the first
-        words[:, k - 1] += words[:, k] >> U(32)
-    flat = (words & U(0xFFFFFFFF)).astype("<u4")
-    return [flat[i, : at[i]].tobytes() for i in range(lanes)]
-
-
-def decoded(raw: list[bytes], n: int, found: np.ndarray, share: np.ndarray) -> np.ndarray:
-    """The ids of blocks of n ids."""
-    lanes = len(raw)
-    words = np.zeros((lanes, max(len(r) // 4 for r in raw) + 4), "u8")
-    for i, r in enumerate(raw):
-        words[i, : len(r) // 4] = np.frombuffer(r, "<u4")
-    start = np.concatenate([[0], np.cumsum(share)[:-1]]).astype("u8")
-    named = np.repeat(np.arange(len(found), dtype="i4"), share)
-    size0 = share.astype("u8")
-    model = Mixer(lanes)
-    code, width = words[:, 0] << U(32) | words[:, 1], np.full(lanes, 0xFFFFFFFFFFFFFFFF, "u8")
-    at, out = np.full(lanes, 2), np.zeros((lanes, n), "i8")
-
-    def take(who: np.ndarray | None, unit: np.ndarray, begin: np.ndarray, size: np.ndarray) -> None:
-        nonlocal code, width
-        rest, wide = (code if who is None else code.take(who)) - begin * unit, unit * size
-        short = np.flatnonzero(wide < U(1 << 32))
+        unit = width >> bits
+        x = model.named(np.minimum(code // unit, most).view("i8"), table)
+        begin, size = model.interval(x)
+        code = code - begin * unit
+        width = unit * size
+        short = np.flatnonzero(width < U(1 << 32))
         if len(short):
-            left = short if who is None else who[short]
-            rest[short] = rest[short] << U(32) | words[left, at[left]]
-            at[left] += 1
-            wide[short] <<= U(32)
-        if who is None:
-            code, width = rest, wide
-        else:
-            code[who], width[who] = rest, wide
-
-    for t in range(n):
-        model.predict()
-        unit = width >> U(BITS)
-        slot = np.minimum(code // unit, U((1 << BITS) - 1)).astype("i8")
-        what = (slot >= model.f0).astype("i8") + (slot >= model.f0 + model.f1)
-        begin, size = ranges(what, model)
-        take(None, unit, begin, size)
-        ids = np.where(what == 0, model.two, model.one).astype("i8")
-        rest = np.flatnonzero(what == 2)
-        if len(rest):
-            unit = width[rest] >> U(BITS0)
-            which = named[np.minimum(code[rest] // unit, U((1 << BITS0) - 1)).astype("i8")]
-            take(rest, unit, start[which], size0[which])
-            ids[rest] = found[which]
-        out[:, t] = ids
-        model.learn(what, ids)
-    return out
+            code[short] = code[short] << U(32) | words[np.minimum(at[short], len(words) - 1), short]
+            at[short] += 1
+            width[short] <<= U(32)
+        out[t] = x
+        model.learn(x)
+        was, since = since, model.refreshed(out, since)
+        if since != was:
+            table = np.repeat(np.arange(len(found), dtype=kind), model.share)
+    return found.take(out.T.ravel()[:n]).astype("<u4")
+
+
+def block_row(file: int, number: int, first: int, ids: np.ndarray, names: list, lengths: list):  # noqa: ANN201
+    import pyarrow as pa
+
+    alphabet, words = encoded(ids)
+    one = lambda kind, x: pa.array([x], kind)
+    cols = [one(pa.int32(), file), one(pa.int32(), number), one(pa.int64(), first), one(pa.int32(), len(ids)), one(pa.int64(), crc32(ids.astype("<u4").tobytes())), one(pa.binary(), alphabet), one(pa.binary(), words), one(pa.list_(pa.int64()), names), one(pa.list_(pa.int64()), lengths)]
+    return pa.RecordBatch.from_arrays(cols, names=["file", "block", "first", "n", "crc32", "alphabet", "words", "doc_ids", "doc_lengths"])
 
 
 def write(docs: DataFrame, path: str, out: str, end: int | None = 2) -> None:
     """Encode texts (null: empty), each with the end id, and write the files in ascending doc_id order (nulls last).
 
-    Documents are range-partitioned by doc_id, equal ids by text; a partition is a file. Equal rows are separate documents.
+    Documents are range-partitioned by doc_id, equal ids by text; a partition is a file, a row a block of whole documents. A task
+    holds the ids of one block: ``BLOCK`` and one document. Equal rows are separate documents. A file's rows: its number, block
+    number, place of the first id in the file, number of ids, checksum, alphabet, words, and the documents with their lengths.
     """
 
     def run(batches: Iterator) -> Iterator:
-        import pyarrow as pa
         from pyspark import TaskContext
 
         from hostrank.llm.tokens import coder
@@ -214,106 +256,52 @@ def write(docs: DataFrame, path: str, out: str, end: int | None = 2) -> None:
         code, file = coder(path), TaskContext.get().partitionId()
         last = b"" if end is None else np.array([end], "<u4").tobytes()
         parts, names, lengths = [], [], []
+        number = first = waiting = 0
         for batch in batches:
-            for k in range(0, batch.num_rows, 256):
-                some = batch.slice(k, 256)
-                ids = [x + last for x in code.encode(some.column("text").to_pylist())]
-                parts.append(np.frombuffer(b"".join(ids), "<u4"))
-                names += some.column("doc_id").to_pylist()
-                lengths += [len(x) // 4 for x in ids]
-        if not names:
-            return
-        all_ids = np.concatenate(parts)
-        del parts
-        lengths = np.array(lengths, "i8")
-        begins = np.cumsum(lengths) - lengths
-        found, share = shares(all_ids)
-        table = np.stack([found, share]).astype("<u4").tobytes() if len(found) else b""
-        rows = lambda *c: pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(c, (pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), *[pa.list_(pa.int64())] * 3), strict=True)], names=["file", "block", "first", "n", "crc32", "words", "doc_ids", "doc_starts", "doc_lengths"])
-        yield rows([file], [-1], [0], [0], [crc32(table)], [table], [[]], [[]], [[]])
-        whole = len(all_ids) // BLOCK
-        for k in range(0, max(1, -(-len(all_ids) // BLOCK)), LANES):
-            group = [(k, min(k + LANES, whole), BLOCK)] if k < whole else []
-            if k + LANES >= whole and len(all_ids) % BLOCK and k <= whole < k + LANES:
-                group.append((whole, whole + 1, len(all_ids) % BLOCK))
-            for a, b, n in group:
-                ids = all_ids[a * BLOCK : a * BLOCK + (b - a) * n].reshape(b - a, n)
-                raw = encoded(ids.astype("i8"), found, share)
-                edge = np.searchsorted(begins, np.arange(a, b + 1) * BLOCK)
-                edge[-1] = len(begins) if b * BLOCK >= len(all_ids) else edge[-1]
-                own = lambda v: [v[x:y] for x, y in zip(edge[:-1], edge[1:], strict=True)]  # noqa: B023, E731
-                yield rows([file] * (b - a), list(range(a, b)), [x * BLOCK for x in range(a, b)], [n] * (b - a), [crc32(x.astype("<u4").tobytes()) for x in ids], raw, own(names), own(begins), own(lengths))
-        if not len(all_ids):
-            yield rows([file], [0], [0], [0], [0], [b""], [names], [begins], [lengths])
+            for k in range(0, batch.num_rows, 64):
+                some = batch.slice(k, 64)
+                for name, ids in zip(some.column("doc_id").to_pylist(), code.encode(some.column("text").to_pylist()), strict=True):
+                    parts += [ids, last]
+                    names.append(name)
+                    lengths.append((len(ids) + len(last)) // 4)
+                    waiting += lengths[-1]
+                    if waiting >= BLOCK:
+                        yield block_row(file, number, first, np.frombuffer(b"".join(parts), "<u4"), names, lengths)
+                        number, first, waiting = number + 1, first + waiting, 0
+                        parts, names, lengths = [], [], []
+        if names:
+            yield block_row(file, number, first, np.frombuffer(b"".join(parts), "<u4"), names, lengths)
 
     tie = [F.col("doc_id").asc_nulls_last(), F.xxhash64("text")]
     documents(docs).repartitionByRange(*tie).sortWithinPartitions(*tie).mapInArrow(run, SCHEMA).write.parquet(out)
 
 
 def read(files: DataFrame) -> DataFrame:
-    """doc_id, start (ids of all documents before), n_tokens, ids_crc32 of every document in the files; each block's checksum is checked."""
+    """doc_id, start (ids of all documents before), n_tokens, ids_crc32 of every document in the files; each block's checksum is checked.
+
+    Blocks are read where they lie, each by itself; only the files' totals (a number a file) are summed in one place and broadcast.
+    """
     size = files.groupBy("file").agg(F.sum("n").alias("all"))
     base = size.select("file", F.coalesce(F.sum("all").over(W.orderBy("file").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("base"))
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        made: list[tuple] = []
-        waiting: list[dict] = []
-        table: list[np.ndarray] = [np.zeros(0, "i8"), np.zeros(0, "i8")]
-        doc: list | None = None  # of the document that isn't ended: file, doc_id, start, length, ids so far, crc32
-
-        def finish() -> None:
-            nonlocal doc
-            if doc is not None and doc[4] == doc[3]:
-                made.append((doc[0], doc[1], doc[2], doc[3], doc[5]))
-                doc = None
-
-        def flush() -> None:
-            nonlocal doc
-            for a in range(0, len(waiting), LANES):
-                some = waiting[a : a + LANES]
-                ids: list = [None] * len(some)
-                for n in {r["n"] for r in some}:
-                    who = [i for i, r in enumerate(some) if r["n"] == n]
-                    got = decoded([some[i]["words"] for i in who], n, *table).astype("<u4") if n else np.zeros((len(who), 0), "<u4")
-                    for i, x in zip(who, got, strict=True):
-                        if crc32(x.tobytes()) != some[i]["crc32"]:
-                            raise ValueError(f"block {some[i]['block']} of file {some[i]['file']} is damaged")
-                        ids[i] = x
-                for r, x in zip(some, ids, strict=True):
-                    if doc is not None:
-                        part = x[: doc[3] - doc[4]]
-                        doc[5], doc[4] = crc32(part.tobytes(), doc[5]), doc[4] + len(part)
-                        finish()
-                    for name, begin, length in zip(r["doc_ids"], r["doc_starts"], r["doc_lengths"], strict=True):
-                        part = x[begin - r["first"] : begin - r["first"] + length]
-                        doc = [r["file"], name, begin, length, len(part), crc32(part.tobytes())]
-                        finish()
-            waiting.clear()
-
-        def told() -> pa.RecordBatch:
-            c = list(zip(*made, strict=True)) or [[]] * 5
-            made.clear()
-            return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(c, (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["file", "doc_id", "at", "n_tokens", "ids_crc32"])
-
         for batch in batches:
-            for r in batch.to_pylist():
-                if r["block"] < 0:
-                    flush()
-                    if crc32(r["words"]) != r["crc32"]:
-                        raise ValueError(f"the shares of file {r['file']} are damaged")
-                    table = list(np.frombuffer(r["words"], "<u4").astype("i8").reshape(2, -1))
-                else:
-                    waiting.append(r)
-                    if len(waiting) >= LANES:
-                        flush()
-            yield told()
-        flush()
-        yield told()
-
-    rows = files.repartition("file").sortWithinPartitions("file", "block")
-    return rows.mapInArrow(run, "file int, doc_id bigint, at bigint, n_tokens bigint, ids_crc32 bigint").join(base, "file").select("doc_id", (F.col("base") + F.col("at")).alias("start"), "n_tokens", "ids_crc32")
+            for i in range(batch.num_rows):
+                r = batch.slice(i, 1).to_pylist()[0]
+                ids = decoded(r["alphabet"], r["words"], r["n"])
+                raw = ids.astype("<u4").tobytes()
+                if crc32(raw) != r["crc32"]:
+                    raise ValueError(f"block {r['block']} of file {r['file']} is damaged")
+                length = np.array(r["doc_lengths"], "i8")
+                start = np.cumsum(length) - length
+                sums = [crc32(raw[4 * a : 4 * (a + n)]) for a, n in zip(start.tolist(), length.tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(sums), r["file"], "i4")), pa.array(r["doc_ids"], pa.int64()), pa.array(start + r["first"]), pa.array(length), pa.array(sums, pa.int64())], names=["file", "doc_id", "at", "n_tokens", "ids_crc32"])
+
+    rows = files.select("file", "block", "first", "n", "crc32", "alphabet", "words", "doc_ids", "doc_lengths")
+    told = rows.mapInArrow(run, "file int, doc_id bigint, at bigint, n_tokens bigint, ids_crc32 bigint")
+    return told.join(F.broadcast(base), "file").select("doc_id", (F.col("base") + F.col("at")).alias("start"), "n_tokens", "ids_crc32")
 
 
 def round_trip(docs: DataFrame, path: str, end: int | None = 2) -> DataFrame:

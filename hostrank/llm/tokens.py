@@ -59,49 +59,96 @@ class SegmentCoder:
         return out
 
 
-#: What keeps a text from being lower-cased and split by Python's own rules: characters beyond Latin-1, those that only one
-#: side takes for white space, and what may begin a special token.
-APART = re.compile("[^\x00-\x1b\x20-\xff]|<\\|")
-
-
-#: The word vocabulary's pattern of parts, and the same for printable Latin-1 in lower case.
+#: The word vocabulary's pattern of parts.
 PARTS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-LATIN_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff]+|[0-9\xb2\xb3\xb9\xbc-\xbe]|[^\sa-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff0-9\xb2\xb3\xb9\xbc-\xbe]+")
-LATIN = re.compile("[\x20-\x7e\xa1-\xac\xae-\xff]*")
+#: The same for printable Latin-1: white space 0, letters 1, digits 2, others 3; any other character (4) is left to the tokenizer.
+KINDS = np.full(256, 4, "u1")
+for _kind, _chars in (
+    (3, [*range(0x21, 0x7F), *range(0xA1, 0xAD), 0xAE, 0xAF, *range(0xB0, 0xC0), 0xD7, 0xF7]), (0, [0x09, 0x0A, 0x0D, 0x20]), (2, [*range(0x30, 0x3A), 0xB2, 0xB3, 0xB9, 0xBC, 0xBD, 0xBE]),
+    (1, [*range(0x41, 0x5B), *range(0x61, 0x7B), 0xAA, 0xB5, 0xBA, *range(0xC0, 0xD7), *range(0xD8, 0xF7), *range(0xF8, 0x100)]),
+):
+    KINDS[_chars] = _kind
+TAKEN = bytes(np.flatnonzero(KINDS < 4).astype("u1"))
+LOWER = np.array([ord(chr(c).lower()) if len(chr(c).lower()) == 1 and ord(chr(c).lower()) < 256 else c for c in range(256)], "u1")
+#: What ends a part, and what ends a text: neither stands in a text of the characters above.
+END_PART, END_TEXT = 1, 2
 
 
 class WordCoder(SegmentCoder):
-    """For a vocabulary that lower-cases and drops white space: words are lower-cased before they are looked up, so fewer differ.
+    """For a vocabulary that lower-cases, drops white space and marks the ends of parts.
 
-    Words of printable Latin-1 are cut into parts here, and each part goes to the tokenizer's model alone, in its byte
-    alphabet: a word's punctuation doesn't make it another word. All others go through the whole tokenizer.
+    Texts of printable Latin-1 are lower-cased and cut into parts here, all texts of a batch as one array, and merged by a quicker
+    library whose ranks are read from the tokenizer file: a byte that no such text holds ends each part, and its union
+    with a byte before it comes before all other merges, as it stands in the file. All other texts go through the tokenizer.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, spec: dict):
         super().__init__(path)
-        self.parts: dict[str, bytes] = {}
-        shown = byte_alphabet()
-        self.bytes = {c: "".join(shown[b] for b in chr(c).encode()) for c in range(0x80, 0x100)}
+        import tiktoken
 
-    def pieces(self, text: str) -> list[str]:
-        return SEGMENT.findall(text) if APART.search(text) else text.lower().split()
+        byte = {c: b for b, c in enumerate(byte_alphabet())}
+        special = {t["content"]: t["id"] for t in spec["added_tokens"]}
+        suffix, ranks = spec["model"]["end_of_word_suffix"], {}
+        for token, i in spec["model"]["vocab"].items():
+            if token not in special:
+                body = token.removesuffix(suffix)
+                ranks[bytes(byte[c] for c in body) + (bytes([END_PART]) if body != token else b"")] = i
+        self.end = ranks[bytes([END_TEXT])]
+        self.encoding = tiktoken.Encoding("word-level", pat_str="[^\x01\x02]+\x01|\x02", mergeable_ranks=ranks, special_tokens=special)
 
-    def asked(self, segments: list[str]) -> Iterable[tuple[str, bytes]]:
-        plain = [s for s in segments if LATIN.fullmatch(s) and "<|" not in s]
-        if len(plain) < len(segments):
-            yield from super().asked(list(set(segments).difference(plain)))
-        tokenize, known = self.tokenizer.model.tokenize, self.parts
-        if len(known) > GENERATION:
-            known.clear()
-        for s in plain:
-            ids = []
-            for part in LATIN_PARTS.findall(s.lower()):
-                if (got := known.get(part)) is None:
-                    got = array("I", [t.id for t in tokenize(part if part.isascii() else part.translate(self.bytes))]).tobytes()
-                    if len(part) <= LONGEST_KEPT:
-                        known[part] = got
-                ids.append(got)
-            yield s, b"".join(ids)
+    def encode(self, texts: Iterable[str]) -> list[bytes]:
+        texts, plain = list(texts), []
+        out: list[bytes] = [b""] * len(texts)
+        slow = []
+        for i, t in enumerate(texts):
+            try:
+                raw = t.encode("latin-1")
+            except UnicodeEncodeError:
+                slow.append(i)
+                continue
+            if raw.translate(None, TAKEN) or b"<|" in raw:
+                slow.append(i)
+            else:
+                plain.append((i, raw))
+        if plain:
+            try:
+                ids = self.merged(b"\x02".join(raw for _, raw in plain) + b"\x02")
+            except BaseException as e:  # the library may panic where memory or a part's length is beyond it
+                if isinstance(e, (KeyboardInterrupt, SystemExit, MemoryError)):
+                    raise
+                slow += [i for i, _ in plain]
+            else:
+                stop = np.flatnonzero(ids == self.end)
+                for (i, _), a, b in zip(plain, np.concatenate([[0], stop[:-1] + 1]).tolist(), stop.tolist(), strict=True):
+                    out[i] = ids[a:b].tobytes()
+        for i, ids in zip(slow, super().encode([texts[i] for i in slow]), strict=True):
+            out[i] = ids
+        return out
+
+    def merged(self, raw: bytes) -> np.ndarray:
+        """Ids of texts that END_TEXT ends, each followed by the id of END_TEXT."""
+        low = LOWER[np.frombuffer(raw, "u1")]
+        kind = KINDS[low]
+        last = np.empty(len(low), bool)
+        last[:-1] = kind[1:] != kind[:-1]
+        last[-1] = True
+        last |= kind == 2
+        quote = np.flatnonzero(low[:-1] == 39)
+        if len(quote):  # 's and its like are parts of their own where nothing of their kind stands before
+            quote = quote[(quote == 0) | (kind[quote - 1] != 3)]
+            one, two = low[quote + 1], low[np.minimum(quote + 2, len(low) - 1)]
+            short = np.isin(one, np.frombuffer(b"stmd", "u1"))
+            long = ((one == 114) | (one == 118)) & (two == 101) | (one == 108) & (two == 108)
+            last[quote[short | long]] = False
+            last[quote[short] + 1] = True
+            last[quote[long] + 1], last[quote[long] + 2] = False, True
+        solid = kind != 0
+        last &= solid & (kind != 4)
+        n = solid.view("u1") + last.view("u1")
+        stop = np.cumsum(n, dtype="i8")
+        out = np.full(int(stop[-1]), END_PART, "u1")
+        out[(stop - n)[solid]] = low[solid]
+        return self.encoding.encode_to_numpy(out.tobytes().decode("latin-1"), allowed_special=set(), disallowed_special=())
 
 
 class ByteCoder:
@@ -150,7 +197,7 @@ def coder(path: str, plain: bool = False) -> SegmentCoder | ByteCoder:
         if plain:
             _coders[path, plain] = SegmentCoder(path)
         elif steps == ["NFC", "Replace", "Lowercase"] and (first.get("behavior"), first.get("invert"), first.get("pattern")) == ("Removed", True, {"Regex": PARTS}):
-            _coders[path, plain] = WordCoder(path)
+            _coders[path, plain] = WordCoder(path, spec)
         elif (spec.get("pre_tokenizer") or {}).get("type") == "ByteLevel" and not spec.get("normalizer"):
             _coders[path, plain] = ByteCoder(path, spec)
         else:

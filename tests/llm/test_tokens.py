@@ -1,6 +1,7 @@
 """Packing, coding, languages, fingerprints and mixing."""
 
 import hashlib
+import json
 import random
 import zlib
 from collections import Counter
@@ -35,8 +36,6 @@ def test_ids_are_the_tokenizers(texts):
 
 
 def test_latin_words_are_the_tokenizers():
-    import random
-
     r = random.Random(5)
     letters = "aA zZ09'sS'tT'r'e'LLvemd.,;<|>\u00e9\u0130\u00df \x1c\t\n\x7f_-^\u00c0\u00d7\u00f7\u00ff\u00aa\u00ba\u00b5\u00b2\u00bd\u00bf\u00ab\u00e6\u00c5\xa0\xad\x85"
     texts = ["".join(r.choice(letters) for _ in range(r.randrange(60))) for _ in range(3000)]
@@ -45,6 +44,10 @@ def test_latin_words_are_the_tokenizers():
     assert isinstance(c, tokens.WordCoder)
     want = [np.array(e.ids, "<u4").tobytes() for e in c.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
     assert c.encode(texts) == want == c.encode(texts)
+    vocab = [t.removesuffix("</w>") for t in json.load(open(WORD))["model"]["vocab"] if t.isascii()]
+    words = [a + b for a, b in zip(vocab, r.choices(vocab, k=len(vocab)))] + ["".join(r.choices("etaoinshrdlucmfwypvbgkjqxz", k=r.randrange(1, 25))) for _ in range(20_000)]
+    want = [np.array(e.ids, "<u4").tobytes() for e in c.tokenizer.encode_batch_fast(vocab + words, add_special_tokens=False)]
+    assert c.encode(vocab + words) == want
 
 
 def test_generations_turn(monkeypatch):
@@ -56,8 +59,6 @@ def test_generations_turn(monkeypatch):
 
 
 def test_byte_alphabet_is_the_files():
-    import json
-
     vocab = json.load(open(BYTE))["model"]["vocab"]
     assert set(tokens.byte_alphabet()) <= set(vocab) and len(set(tokens.byte_alphabet())) == 256
 
@@ -96,15 +97,46 @@ def test_pieces(spark):
     assert packing.pack(odd(spark).limit(0), BYTE).count() == 0
 
 
-@pytest.mark.parametrize("n", [1, 5, 300])
+@pytest.mark.parametrize("n", [0, 1, 5, 300, 3000, 70_000])
 def test_blocks_round_trip(n):
     rng = np.random.default_rng(n)
-    for kind in (rng.integers(0, 50_000, (3, n)), np.minimum(rng.zipf(1.3, (4, n)), 49_000), np.zeros((2, n), "i8"), np.tile(np.arange(n) % 7, (2, 1))):
-        found, share = codec.shares(kind.ravel())
-        assert share.sum() == 1 << codec.BITS0 and share.min() > 0
-        raw = codec.encoded(kind.astype("i8"), found, share)
-        assert (codec.decoded(raw, n, found, share) == kind).all()
-    assert sum(map(len, codec.encoded(np.tile(np.arange(n) % 7, (2, 1)), *codec.shares(np.arange(n) % 7)))) <= 2 * (8 + n)
+    for ids in (rng.integers(0, 50_000, n), np.minimum(rng.zipf(1.3, n), 49_000), np.zeros(n), np.arange(n) % 7, rng.integers(0, 2**32 - 1, n), np.arange(n) * 50):
+        alphabet, words = codec.encoded(ids.astype("<u4"))
+        assert (codec.decoded(alphabet, words, n) == ids).all()
+
+
+def test_large_alphabets_round_trip(monkeypatch):
+    ids = np.random.default_rng(3).integers(0, 1 << 22, 600_000).astype("<u4")
+    assert codec.encoded(ids)[0] == b""
+    for most in (codec.MOST_IDS, 1 << 20):
+        monkeypatch.setattr(codec, "MOST_IDS", most)
+        part = ids if most == codec.MOST_IDS else ids[:100_000]
+        assert (codec.decoded(*codec.encoded(part), len(part)) == part).all()
+
+
+def test_mixture_is_better_than_its_parts():
+    """Below the order-0 entropy where ids follow each other, near it where they don't."""
+    rng = np.random.default_rng(4)
+    free = np.minimum(rng.zipf(1.5, 200_000), 3000)
+    p = np.bincount(free) / len(free)
+    entropy = -(p[p > 0] * np.log2(p[p > 0])).sum()
+    bits = lambda ids: 8 * sum(map(len, codec.encoded(ids.astype("<u4")))) / len(ids)
+    assert bits(free) < entropy + 0.35
+    assert bits(np.tile(rng.permutation(3000), 60)) < 1 < np.log2(3000)
+
+
+def test_weights_and_shares_cover_the_range():
+    m = codec.Mixture(900, 64)
+    rng = np.random.default_rng(5)
+    for _ in range(40):
+        m.predict()
+        v = rng.integers(0, 1 << m.total_bits, 64)
+        x = m.named(v, np.repeat(np.arange(900), m.share))
+        begin, size = m.interval(x)
+        assert ((begin <= v) & (v < begin + size)).all()
+        assert (m.weight0 + (m.bump1 + m.bump2 >> m.bits) == 1 << codec.WEIGHT_BITS).all() and m.weight0.min() > 0 and m.share.min() > 0
+        m.learn(np.minimum(x, 5))
+        m.refreshed(np.zeros((64, 64), "i8"), 0)
 
 
 def test_files(spark, monkeypatch):
@@ -134,6 +166,17 @@ def test_damage_is_seen(spark, tmp_path):
         codec.read(broken).collect()
 
 
+def test_a_block_is_read_alone(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(codec, "BLOCK", 8)
+    codec.write(odd(spark), WORD, str(tmp_path / "g"))
+    files = spark.read.schema(codec.SCHEMA).parquet(str(tmp_path / "g")).orderBy("file", "block")
+    rows = files.collect()
+    assert len(rows) > 3
+    for r in rows:
+        ids = codec.decoded(r.alphabet, r.words, r.n)
+        assert zlib.crc32(ids.astype("<u4").tobytes()) == r.crc32 and sum(r.doc_lengths) == r.n
+
+
 def test_languages(spark, sf):
     d = spark.read.parquet(f"{sf}/documents.parquet")
     got = languages.identify(d).join(d.select("doc_id", "lang", "text"), "doc_id").collect()
