@@ -1,5 +1,8 @@
 """URL filter: host-suffix and path-prefix expressions, joined on short hash prefixes, confirmed by full digests.
 
+The join's key is the first digits of a digest alone; rules of other expressions that share them come along and are left out
+when the whole digests are compared.
+
 A rule names a host and the start of a path; it fits that host and its subdomains. Each URL is expanded into the
 expressions that some rule could equal (host suffixes of as many labels, path starts of as many characters, as rules
 have), so one equi-join finds all rules that fit. The longest rule wins; of equally long ones, one that blocks.
@@ -15,6 +18,8 @@ RULES = [("org", "/", "allow"), ("example.org", "/es/", "block"), ("example.org"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Hex digits of a digest that are joined on first.
 SHORT = 8
+#: Parts into which the URLs of one expression are dealt where rules are too many to broadcast: ``org/`` fits a third of them.
+SALTS = 8
 
 
 def rules_frame(spark: SparkSession, rules: list[tuple[str, str, str]] = RULES) -> DataFrame:
@@ -54,13 +59,14 @@ def judge(pages: DataFrame, rules: DataFrame, default: str = "allow") -> DataFra
     rules = rules.select(F.translate("host", UPPER, LOWER).alias("host"), "path", "verdict").dropna()
     shape = rules.select(F.size(F.split("host", r"\.")).alias("labels"), F.length("path").alias("lengths")).distinct().collect()
     labels, lengths = sorted({r.labels for r in shape}), sorted({r.lengths for r in shape})
+    salts = F.explode(F.array(*(F.lit(i) for i in range(SALTS))))
     known = rules.select(
-        F.substring(digest(F.concat("host", "path")), 1, SHORT).alias("short"), digest(F.concat("host", "path")).alias("full"),
+        F.substring(digest(F.concat("host", "path")), 1, SHORT).alias("short"), digest(F.concat("host", "path")).alias("full"), salts.alias("salt"),
         F.struct(F.length(F.concat("host", "path")).alias("long"), (F.col("verdict") == "block").alias("blocks"), F.concat("host", "path").alias("rule"), "verdict").alias("found"),
     )
     urls = pages.select(F.monotonically_increasing_id().alias("row"), "page_id", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
     asked = urls.withColumn("expression", F.explode_outer(expressions(F.col("host"), F.col("path"), labels, lengths)))
-    asked = asked.withColumn("asked", digest(F.col("expression"))).withColumn("asked_short", F.substring("asked", 1, SHORT))
-    hit = asked.join(known, (F.col("asked_short") == F.col("short")) & (F.col("asked") == F.col("full")), "left")
+    asked = asked.withColumn("asked", digest(F.col("expression"))).withColumn("short", F.substring("asked", 1, SHORT)).withColumn("salt", F.pmod("row", F.lit(SALTS)).cast("int"))
+    hit = asked.join(known, ["short", "salt"], "left").withColumn("found", F.when(F.col("asked") == F.col("full"), F.col("found")))
     best = hit.groupBy("row").agg(*(F.first(c).alias(c) for c in ("page_id", "host", "path")), F.max("found").alias("found"))
     return best.select("page_id", "host", "path", F.col("found.rule").alias("rule"), F.coalesce("found.verdict", F.lit(default)).alias("verdict"))
