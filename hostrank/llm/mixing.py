@@ -1,7 +1,8 @@
 """Mixing sources to target weights by systematic sampling.
 
 A document's expected copies are its source's target over its source's size; along a fixed order (longest first, then a
-hash) their prefix sums plus one random offset a source cross whole numbers, and every crossing emits the document once.
+hash) their prefix sums plus one random offset a source cross whole numbers, and every crossing emits the document once. So each
+document's chance is exactly what it expects, and a source's words miss its target by the longest document's at most.
 Since documents of one source expect equally many copies, the prefix sum is the document's place in its source times that
 number; places come from counts of blocks (source, size, hash range), so no source is ever in one task.
 """
@@ -18,8 +19,8 @@ WEIGHTS = [3.0, 1.0, 2.0]
 SHARE = 1.5
 MOST = 2.0
 SEED = "mix-1"
-#: Random offsets that are tried for a source.
-OFFSETS = 64
+#: Sources whose targets are broadcast at most; more are joined by exchange.
+SMALL = 100_000
 
 
 def words(text: Column) -> Column:
@@ -70,11 +71,10 @@ def mix(docs: DataFrame, weights: list[float] = WEIGHTS, share: float = SHARE, m
     by_size = by_size.select("_source", "size", "n", ahead(W.partitionBy("_source").orderBy(F.desc("size"))).alias("longer"))
     aim = aim.select(F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n")).alias("_source"), "source_size", "target")
     aim = aim.withColumn("_expected", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(0.0))
-    tried = F.transform(F.sequence(F.lit(0), F.lit(OFFSETS - 1)), lambda i: fraction(F.md5(F.concat_ws("|", F.lit(seed), "_source", i.cast("string")).cast("binary"))))
+    aim = aim.withColumn("_offset", fraction(F.md5(F.concat_ws("|", F.lit(seed), "_source").cast("binary"))))
+    if blocks.select("_source").distinct().limit(SMALL + 1).count() <= SMALL:
+        aim = F.broadcast(aim)
     upto = lambda k: F.floor(k * F.col("_expected") + F.col("_offset"))
-    words_taken = F.sum((upto(F.col("longer") + F.col("n")) - upto(F.col("longer"))) * F.col("size"))
-    each = by_size.join(aim, "_source").select("*", F.posexplode(tried).alias("_i", "_offset")).groupBy("_source", "_i", "_offset", "source_size", "target", "_expected").agg(words_taken.alias("_words"))
-    aim = each.groupBy("_source").agg(F.min_by(F.struct("source_size", "target", "_expected", "_offset"), F.struct(F.abs(F.col("_words") - F.col("target")), "_i")).alias("x")).select("_source", "x.*")
     by_size = by_size.drop("n")
     within = blocks.withColumn("same", ahead(W.partitionBy("_source", "size").orderBy("_block")))
     base = within.join(by_size, ["_source", "size"]).select("_source", "size", "_block", (F.col("longer") + F.col("same")).alias("_base"))

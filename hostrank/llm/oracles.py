@@ -72,13 +72,9 @@ WITH RECURSIVE d AS (
          row_number() OVER (PARTITION BY d.src ORDER BY d.size DESC, substr(d.name, 1, 3), d.name, d.doc_id) AS place
   FROM d JOIN p USING (src) JOIN t USING (src)
 ), u AS (
-  SELECT src, i, CAST('0x' || substr(md5('mix-1|' || src || '|' || CAST(i AS VARCHAR)), 1, 8) AS BIGINT) / 4294967296.0 AS offs FROM p, range(64) r(i)
-), tried AS (
-  SELECT o.src, u.i, u.offs, abs(sum((floor(place * f + offs) - floor((place - 1) * f + offs)) * size) - any_value(target)) AS off FROM o JOIN u USING (src) GROUP BY 1, 2, 3
-), best AS (
-  SELECT src, offs FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY off, i) AS n FROM tried) WHERE n = 1
+  SELECT src, CAST('0x' || substr(md5('mix-1|' || src), 1, 8) AS BIGINT) / 4294967296.0 AS offs FROM p
 )
-SELECT doc_id, size, source_size, target, CAST((floor(place * f + offs) - floor((place - 1) * f + offs)) * size AS BIGINT) AS taken FROM o JOIN best USING (src)
+SELECT doc_id, size, source_size, target, CAST((floor(place * f + offs) - floor((place - 1) * f + offs)) * size AS BIGINT) AS taken FROM o JOIN u USING (src)
 """
 
 
