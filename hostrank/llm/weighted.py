@@ -20,21 +20,21 @@ SAMPLES = 32
 NONE = "00000000"
 
 
-def unit(h: Column, shift: int) -> Column:
-    """(0, 1) from 30 bits of a hash."""
-    return (F.shiftrightunsigned(h, shift).bitwiseAND(F.lit((1 << 30) - 1)) + F.lit(0.5)) / F.lit(float(1 << 30))
+def gamma(h: Column) -> Column:
+    """Gamma(2, 1) from the low 42 bits of a hash: the sum of two Exp(1)."""
+    unit = lambda shift: F.shiftrightunsigned(h, shift).bitwiseAND(F.lit((1 << 21) - 1)) + F.lit(0.5)
+    return -F.log(unit(0) * unit(21) * F.lit(2.0**-42))
 
 
 def sample(term: Column, log_weight: Column, i: int) -> Column:
     """Order of the term for sample i in the high bits (smaller comes first), the name of (term, t) in the low 32."""
-    h1, h2, h3 = (F.xxhash64(term, F.lit(3 * i + k)) for k in range(3))
-    r = -F.log(unit(h1, 0) * unit(h1, 32))
-    c = -F.log(unit(h2, 0) * unit(h2, 32))
-    b = unit(h3, 0)
+    h1, h2 = F.xxhash64(term, F.lit(2 * i)), F.xxhash64(term, F.lit(2 * i + 1))
+    r = gamma(h1)
+    b = F.shiftrightunsigned(h1, 42) * F.lit(2.0**-22)
     t = F.floor(log_weight / r + b)
-    value = F.log(c) - r * (t - b + 1)
-    order = (F.greatest(F.least(value, F.lit(1000.0)), F.lit(-1000.0)) * F.lit(float(1 << 20))).cast("bigint")
-    return F.shiftleft(order, 32) + F.xxhash64(term, t, F.lit(i)).bitwiseAND(F.lit(0xFFFFFFFF))
+    order = ((F.log(gamma(h2)) - r * (t - b + F.lit(1.0))) * F.lit(float(1 << 20))).cast("bigint")
+    name = (F.shiftrightunsigned(h2, 32) + t * F.lit(0x9E3779B1)).bitwiseAND(F.lit(0xFFFFFFFF))
+    return F.shiftleft(order, 32) + name
 
 
 def fingerprints(texts: DataFrame, keys: list[str], samples: int = SAMPLES) -> DataFrame:
@@ -89,12 +89,14 @@ def edited(docs: DataFrame) -> DataFrame:
     number.
     """
     line = cut(neighbours(keyed(docs)))
-    whole = keyed(docs).select("id", "salt", "text").join(line.hint("merge"), ["id", "salt"])
+    # one of equal rows stands for all: each partition leaves out its own before it deals the others
+    first = F.row_number().over(W.partitionBy("id", "salt").orderBy("id"))
+    one = keyed(docs).select("id", "salt", "text").withColumn("turn", first).filter("turn = 1").drop("turn")
+    whole = one.join(line.hint("merge"), ["id", "salt"])
     give = whole.filter("previous.n_chars >= 2").select(F.col("previous.id").alias("id"), F.col("previous.salt").alias("salt"), F.col("text").substr(F.lit(1), F.floor(F.col("previous.n_chars") / 2).cast("int")).alias("start"))
     half = F.floor(F.col("n_chars") / 2).cast("int")
     both = F.concat(F.col("text").substr(F.lit(1), F.col("n_chars") - half), F.when(half > 0, F.coalesce("start", F.lit(""))).otherwise(""))
-    # equal rows meet equal rows here; the first of them stands for all
-    pair = whole.join(give.hint("merge"), ["id", "salt"], "left").withColumn("turn", F.row_number().over(W.partitionBy("id", "salt").orderBy("id"))).filter("turn = 1")
+    pair = whole.join(give.hint("merge"), ["id", "salt"], "left")
     return pair.select("id", "salt", F.when(~F.col("none"), F.col("id")).alias("doc_id"), F.col("n_chars").cast("bigint").alias("n_chars"), "copies", "text", both.alias("edited"), "next")
 
 

@@ -247,6 +247,14 @@ def test_fingerprints_take_odd_rows(spark):
     assert weighted.compared(big).count() == 2
 
 
+def test_equal_rows_meet_once(spark):
+    """Copies of a row and of its successor: no join makes more rows than there are different ones."""
+    d = spark.createDataFrame([(2, "b c d e")] * 60 + [(1, "c d e f")] * 60, "doc_id long, text string")
+    assert weighted.edited(d).count() == 2 and weighted.edited(d).agg(F.sum("copies")).first()[0] == 120
+    got = weighted.compared(d).collect()
+    assert Counter((r.doc_id, r.near_next) for r in got) == {(1, got[0].near_next): 60, (2, got[0].near_next): 60}
+
+
 def water(sizes, weights=(3, 1, 2), share=1.5, most=2.0):
     names = sorted((s for s in sizes if s is not None)) + [s for s in sizes if s is None]
     w = {s: float(weights[i % 3]) for i, s in enumerate(names)}
