@@ -1,10 +1,12 @@
 """Near-duplicate join on word n-grams: an LSH forest of MinHash signatures, then exact verification.
 
-Prefixes of the trees' minima are hashed, not sorted: rows who share a prefix in some tree are candidates. One depth holds for
-all rows, the longest at which the modelled recall of a pair at the threshold reaches the target (``match_depth``: 24 bands
-of 6). Prefixes are shortened further, to the depth that ``LONE`` asks for (4), in each bucket whose members then still fit one
-block, so that pairs without many relatives are lost with 3e-6 instead of 7e-4. Where the signatures' agreement can't rule a pair out, it is joined into a candidate
-group, and all pairs inside a group are verified on whole shingle sets. Groups and buckets of any size are split into
+Each tree is a trie of the classes' keys, ``DEPTH`` minima each, kept as sorted runs: the members of a node are the run that
+shares its prefix, and the sizes of all nodes come from one sorted pass over the leaves. A match starts at whole keys
+and is shortened node by node towards the root: all of it to the depth at which the modelled recall of a pair at the threshold
+reaches the target (``match_depth``: 0.999 with 24 trees at depth 6), since no row can know that it has no partner there; from
+then on each node gives way to the one above while that one's run fits a block, as far as ``ROOT`` (4 minima: a pair is lost
+with 3e-6). Where the signatures' agreement can't rule a pair out, it is joined into a candidate
+group, and all pairs inside a group are verified on whole shingle sets. Groups and nodes of any size are split into
 blocks, which meet pair by pair: no task holds more than two blocks, and only stars and counts leave it, no pairs.
 """
 
@@ -14,9 +16,10 @@ from collections.abc import Iterator
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from hostrank.llm.common import written
+from hostrank.llm.common import numbered, written
 from hostrank.llm.components import components
 
 WORDS = 5
@@ -24,8 +27,9 @@ THRESHOLD = 0.8
 TREES = 24
 DEPTH = 8
 TARGET = 0.999
-#: Modelled recall of a pair at the threshold where the bucket of the shorter prefix fits one block.
-LONE = 0.99999
+#: Minima that no prefix is shortened beyond: the modelled recall of a pair at the threshold is 0.999997 there.
+ROOT = 4
+ROW = "struct<file:bigint,at:bigint>"
 #: Members of a block, and shingles of one, at most on average.
 BLOCK = 1024
 BLOCK_SHINGLES = 2_000_000
@@ -79,22 +83,13 @@ def signature(own: np.ndarray) -> np.ndarray:
     return (least >> np.uint32(16)).astype("u2").reshape(TREES, DEPTH)
 
 
-def prefixes(sig: np.ndarray, depth: int) -> np.ndarray:
-    """A number for each tree's prefix."""
-    h = np.arange(TREES, dtype="u8") + np.uint64(1)
-    for k in range(depth):
-        h = (h ^ (h >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15) + sig[:, k].astype("u8") + np.uint64(1)
-    h = (h ^ (h >> np.uint64(32))) * np.uint64(0xBF58476D1CE4E5B9)
-    return (h ^ (h >> np.uint64(31))).view("i8")
-
-
 def word_hashes(text: str = "text"):
     """Hashes of the lower-cased words, which ASCII white space parts."""
     return F.transform(F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), r"[\x20\x09-\x0D]+"), lambda w: w != ""), lambda w: F.xxhash64(w))
 
 
-def signed(docs: DataFrame, depth: int, short: int) -> DataFrame:
-    """row, doc_id, cid (its shingle set), n (shingles), sig, prefixes (of all trees, then the short ones), for each row of docs."""
+def signed(rows: DataFrame) -> DataFrame:
+    """row, doc_id, cid (its shingle set), n (shingles) and sig, for each of the numbered rows."""
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -106,10 +101,10 @@ def signed(docs: DataFrame, depth: int, short: int) -> DataFrame:
                 flat, offsets = words.values.to_numpy(zero_copy_only=False), words.offsets.to_numpy()
                 sets = [shingles(flat[a:b]) for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
                 sigs = [signature(s) for s in sets]
-                yield pa.RecordBatch.from_arrays([some.column("row"), some.column("doc_id"), pa.array([class_id(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sigs], pa.binary()), pa.array([np.concatenate([prefixes(s, k) for k in (depth, short)]) for s in sigs], pa.list_(pa.int64()))], names=["row", "doc_id", "cid", "n", "sig", "prefixes"])
+                yield pa.RecordBatch.from_arrays([some.column("row"), some.column("doc_id"), pa.array([class_id(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sigs], pa.binary())], names=["row", "doc_id", "cid", "n", "sig"])
 
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("bigint").alias("doc_id"), word_hashes().alias("words"))
-    return rows.mapInArrow(run, "row bigint, doc_id bigint, cid bigint, n bigint, sig binary, prefixes array<bigint>")
+    rows = rows.select("row", F.col("doc_id").cast("bigint").alias("doc_id"), word_hashes().alias("words"))
+    return rows.mapInArrow(run, f"row {ROW}, doc_id bigint, cid bigint, n bigint, sig binary")
 
 
 def stars(pairs_a: np.ndarray, pairs_b: np.ndarray, n: int) -> np.ndarray:
@@ -132,16 +127,65 @@ def in_blocks(members: DataFrame, group: list[str], sizes: DataFrame) -> DataFra
     return own.withColumn("_o", other).withColumn("i", F.least("block", "_o")).withColumn("j", F.greatest("block", "_o")).drop("_o", "blocks")
 
 
-def candidates(classes: DataFrame, threshold: float) -> DataFrame:
-    """a, b: edges that join those whom a shared prefix and the signatures' agreement make candidates."""
+def root_of(depth: int) -> int:
+    return min(ROOT, depth)
+
+
+def keys(classes: DataFrame, depth: int) -> DataFrame:
+    """cid, tree, and the key down to ``depth``: its first ``ROOT`` minima as one number, the others one by one (m0, m1, ...)."""
+    top = root_of(depth)
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for batch in batches:
+            for k in range(0, batch.num_rows, 1024):
+                some = batch.slice(k, 1024)
+                sig = np.frombuffer(b"".join(some.column("sig").to_pylist()), "u2").reshape(-1, DEPTH)
+                root = np.zeros(len(sig), "u8")
+                for j in range(top):
+                    root = root << np.uint64(16) | sig[:, j].astype("u8")
+                cid, tree = np.repeat(some.column("cid").to_numpy(), TREES), np.tile(np.arange(TREES, dtype="i4"), some.num_rows)
+                yield pa.RecordBatch.from_arrays([pa.array(cid), pa.array(tree), pa.array(root.view("i8")), *(pa.array(sig[:, j].astype("i4")) for j in range(top, depth))], names=["cid", "tree", "root", *below(depth)])
+
+    return classes.select("cid", "sig").mapInArrow(run, "cid bigint, tree int, root bigint" + "".join(f", {c} int" for c in below(depth)))
+
+
+def below(depth: int) -> list[str]:
+    """Names of the minima below the root."""
+    return [f"m{j}" for j in range(depth - root_of(depth))]
+
+
+def shortened(leaves: DataFrame, depth: int, fits: int) -> DataFrame:
+    """leaves with ``up``, the depth of the node that each gives way to: the highest whose run has ``fits`` members at most, else ``depth``.
+
+    leaves: tree, root, minima and n, the members of each whole key. One exchange by (tree, root); the runs of all depths are then
+    sorted side by side.
+    """
+    up, names = F.lit(depth), below(depth)
+    for d in range(root_of(depth), depth):
+        leaves = leaves.withColumn(f"run{d}", F.sum("n").over(W.partitionBy("tree", "root", *names[: d - root_of(depth)])))
+    for d in range(depth - 1, root_of(depth) - 1, -1):
+        up = F.when(F.col(f"run{d}") <= fits, d).otherwise(up)
+    return leaves.withColumn("up", up).drop(*(f"run{d}" for d in range(root_of(depth), depth)))
+
+
+def candidates(classes: DataFrame, threshold: float, depth: int) -> DataFrame:
+    """a, b: edges that join those whom a shared node and the signatures' agreement make candidates."""
     k = TREES * DEPTH
     floor = int(np.floor(k * threshold - SLACK * np.sqrt(k * threshold * (1 - threshold))))
-    entry = classes.select("cid", F.posexplode("prefixes").alias("tree", "prefix")).select("cid", "prefix", (F.col("tree") >= TREES).alias("short"))
+    leaf = ["tree", "root", *below(depth)]
+    entry = keys(classes, depth)
+    runs = entry.groupBy(*leaf).agg(F.count("*").alias("n"), F.sum(F.xxhash64("cid").cast("decimal(20,0)")).alias("who"), F.max("cid").alias("last"))
+    runs = shortened(runs, depth, BLOCK)
+    cut_off = [F.when(F.col("up") > root_of(depth) + j, F.col(c)).otherwise(-1).alias(f"k{j}") for j, c in enumerate(below(depth))]
+    runs = runs.select(*leaf, "n", "who", "last", F.struct("tree", "root", *cut_off).alias("node"))
     # the same members in several trees are looked at once
-    bucket = entry.groupBy("prefix").agg(F.count("*").alias("size"), F.sum(F.xxhash64("cid").cast("decimal(20,0)")).alias("who"), F.max("cid").alias("last"), F.max("short").alias("short")).filter((F.col("size") > 1) & (~F.col("short") | (F.col("size") <= BLOCK)))
-    bucket = bucket.groupBy("size", "who", "last").agg(F.min("prefix").alias("prefix"))
-    sizes = bucket.select("prefix", F.ceil(F.col("size") / BLOCK).alias("blocks"))
-    member = in_blocks(entry.drop("short"), ["prefix"], sizes).join(classes.select("cid", "sig"), "cid")
+    node = runs.groupBy("node").agg(F.sum("n").alias("size"), F.sum("who").alias("who"), F.max("last").alias("last")).filter("size > 1")
+    node = node.groupBy("size", "who", "last").agg(F.min("node").alias("node"))
+    sizes = written(node.select("node", F.ceil(F.col("size") / BLOCK).alias("blocks")), "nodes")
+    own = entry.join(runs.select(*leaf, "node").join(sizes.select("node"), "node"), leaf).select("cid", "node")
+    member = in_blocks(own, ["node"], sizes).join(classes.select("cid", "sig"), "cid")
 
     def run(key, table):  # noqa: ANN001, ANN202
         import pyarrow as pa
@@ -163,11 +207,11 @@ def candidates(classes: DataFrame, threshold: float) -> DataFrame:
         own = np.flatnonzero(root != np.arange(len(cid)))
         return pa.table({"a": pa.array(cid[root[own]], pa.int64()), "b": pa.array(cid[own], pa.int64())})
 
-    return member.groupBy("prefix", "i", "j").applyInArrow(run, "a bigint, b bigint")
+    return member.groupBy("node", "i", "j").applyInArrow(run, "a bigint, b bigint")
 
 
-def shingled(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """cid, shingles of the rows that ``wanted`` (row, cid) names."""
+def shingled(rows: DataFrame, wanted: DataFrame) -> DataFrame:
+    """cid, shingles of the numbered rows that ``wanted`` (row, cid) names."""
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -179,7 +223,7 @@ def shingled(docs: DataFrame, wanted: DataFrame) -> DataFrame:
                 flat, offsets = words.values.to_numpy(zero_copy_only=False), words.offsets.to_numpy()
                 yield pa.RecordBatch.from_arrays([some.column("cid"), pa.array([shingles(flat[a:b]).tobytes() for a, b in zip(offsets[:-1], offsets[1:], strict=True)], pa.binary())], names=["cid", "shingles"])
 
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), "text").join(wanted, "row").select("cid", word_hashes().alias("words"))
+    rows = rows.select("row", "text").join(wanted, "row").select("cid", word_hashes().alias("words"))
     return rows.mapInArrow(run, "cid bigint, shingles binary")
 
 
@@ -231,17 +275,19 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, target: float = TARGET)
     the one of its class to keep (least doc_id, then first read). n_links: other documents whose
     shingle sets (five words, lower-cased) have a Jaccard similarity of ``threshold`` or more, copies included; n_texts: different
     shingle sets among them. Texts of fewer words have one shingle; texts without words (null, empty) are copies of each
-    other. Rows of one doc_id are separate documents; null ids come last in the choice.
+    other. Rows of one doc_id are separate documents; null ids come last in the choice. ``row`` is the row's place as
+    ``numbered`` has it.
     """
-    seen = written(signed(docs, match_depth(threshold, target=target), match_depth(threshold, target=max(target, LONE))), "signed")
+    rows = numbered(docs.select("doc_id", "text"))
+    seen = written(signed(rows), "signed")
     last = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
-    classes = written(seen.groupBy("cid").agg(F.count("*").alias("n_docs"), F.min(last).alias("first"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("prefixes").alias("prefixes")), "classes")
-    group = components(candidates(classes.filter("n > 0"), threshold))
+    classes = written(seen.groupBy("cid").agg(F.count("*").alias("n_docs"), F.min(last).alias("first"), F.first("n").alias("n"), F.first("sig").alias("sig")), "classes")
+    group = components(candidates(classes.filter("n > 0"), threshold, match_depth(threshold, target=target)))
     groups = written(group.select(F.col("id").alias("cid"), "root").join(classes.select("cid", "n", "n_docs", F.col("first.row").alias("row")), "cid"), "groups")
     wanted = groups.select("row", "cid")
     if wanted.limit(SMALL + 1).count() <= SMALL:
         wanted = F.broadcast(wanted)
-    found = written(verified(shingled(docs, wanted), groups.drop("row"), threshold), "verified")
+    found = written(verified(shingled(rows, wanted), groups.drop("row"), threshold), "verified")
     final = components(found.select(F.col("root").alias("a"), F.col("cid").alias("b")))
     counts = found.groupBy("cid").agg(F.sum("texts").alias("texts"), F.sum("links").alias("links"))
     told = classes.select("cid", "n_docs", "first").join(counts, "cid", "left").join(final.select(F.col("id").alias("cid"), "root"), "cid", "left").withColumn("root", F.coalesce("root", "cid"))

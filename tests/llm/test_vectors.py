@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from hostrank.llm import components as C
 from hostrank.llm import forest as N
 from hostrank.llm import multiprobe as V
+from hostrank.llm.common import numbered
 
 from .helpers import crowded, odd, rows, stored
 
@@ -96,7 +97,7 @@ def brute(texts):
 
 def check(spark, docs, tmp_path):
     d = stored(docs.coalesce(1), tmp_path)
-    texts = [(r.row, r.doc_id, r.text) for r in d.select(F.monotonically_increasing_id().alias("row"), "doc_id", "text").collect()]
+    texts = [(r.row, r.doc_id, r.text) for r in numbered(d).select("row", "doc_id", "text").collect()]
     want, group = brute(texts)
     got = N.join(d).collect()
     assert len(got) == len(texts)
@@ -169,3 +170,28 @@ def test_components(spark):
     got = {r.id: r.root for r in C.components(spark.createDataFrame(edges, "a long, b long")).collect()}
     assert got == want
     assert rows(C.components(spark.createDataFrame([], "a long, b long"))) == []
+
+
+def test_matches_are_shortened_node_by_node(spark):
+    rng = random.Random(7)
+    leaves = Counter((t, rng.randrange(3), rng.randrange(3), rng.randrange(2)) for t in (0, 1) for _ in range(60))
+    d = spark.createDataFrame([(*k, n) for k, n in leaves.items()], "tree int, root long, m0 int, m1 int, n long")
+    size = lambda k, d: sum(n for x, n in leaves.items() if x[:d] == k[:d])
+    for fits in (1, 8, 25, 1000):
+        for r in N.shortened(d, N.ROOT + 2, fits).collect():
+            k = (r.tree, r.root, r.m0, r.m1)
+            assert r.up == next((N.ROOT + up for up in (0, 1) if size(k, 2 + up) <= fits), N.ROOT + 2)
+
+
+def test_places_hold_however_files_are_split(spark, tmp_path):
+    d = stored(spark.range(5000).withColumn("text", F.lit("x" * 50)).repartition(3), tmp_path, "places")
+    one = numbered(d).select("id", "row.*")
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "4k")
+    try:
+        two = numbered(d).filter("id % 2 = 0").select("id", "row.*")
+        assert two.exceptAll(one).isEmpty()
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+    assert one.select("file", "at").distinct().count() == 5000
+    twice = numbered(d.union(d).select("id"))
+    assert twice.select("row").distinct().count() == 10_000
