@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from hostrank.llm.common import let
+from hostrank.llm.common import let, numbered
 
 ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 #: Kinds in the order that breaks ties of start; the first three are the base.
@@ -68,14 +68,22 @@ def found(text: Column, kind: str) -> Column:
     return F.when(text.rlike(HOLDS[kind]) & text.rlike(pattern), whole).otherwise(F.array().cast(PART)).cast(PART)
 
 
-def parts(docs: DataFrame) -> DataFrame:
-    """row, doc_id and all parts of each document's text. A null text is empty."""
+def parts(docs: DataFrame, row: Column | None = None) -> DataFrame:
+    """row, doc_id and all parts of each document's text; one row for each row. A null text is empty, and has no parts.
+
+    ``row`` tells equal rows apart; without it, a number that holds in this plan alone.
+    """
     text = F.coalesce("text", F.lit(""))
-    return docs.select(F.monotonically_increasing_id().alias("row"), "doc_id", text.alias("text")).select("row", "doc_id", F.concat(*(found(F.col("text"), k) for k in KINDS)).alias("parts"))
+    row = F.monotonically_increasing_id() if row is None else row
+    return docs.select(row.alias("row"), "doc_id", text.alias("text")).select("row", "doc_id", F.concat(*(found(F.col("text"), k) for k in KINDS)).alias("parts"))
 
 
 def linked(found_parts: DataFrame, scope: int = SCOPE) -> DataFrame:
-    """row, doc_id, spans: base parts and the weak parts that are linked, sorted by start and kind. One row for each row."""
+    """row, doc_id, spans: base parts and the weak parts that are linked, sorted by start and kind. One row for each row.
+
+    Rows without parts (null and empty texts among them) have no spans. Parts at one place are told apart by their kinds; a weak part that overlaps a base one is
+    covered and left out. A text of any length is dealt out by stretches.
+    """
     part = found_parts.select("row", "doc_id", F.explode_outer("parts").alias("p")).select("row", "doc_id", "p.*")
     reach = F.sequence(F.floor(F.col("start") / scope) - 1, F.floor((F.col("stop") - 1) / scope) + 1)
     dealt = part.withColumn("stretch", F.explode_outer(reach))
@@ -98,18 +106,22 @@ def named(spans: Column) -> Column:
 
 
 def scan(docs: DataFrame, scope: int = SCOPE) -> DataFrame:
-    """One row for each row of docs: doc_id, spans (start, kind, stop)."""
+    """One row for each row of docs: doc_id, spans (start, kind, stop); equal rows and null ids are rows of their own, other columns are not read."""
     return linked(parts(docs), scope).select("doc_id", "spans")
 
 
 def redact(docs: DataFrame, mark: str = "[SECRET]", scope: int = SCOPE) -> DataFrame:
-    """docs with each run of overlapping spans replaced by ``mark``; rows without spans stay as they are.
+    """docs with each run of overlapping spans replaced by ``mark``; rows without spans (null and empty texts too) stay as they are.
 
-    Only texts with spans are dealt out again: all others keep their rows without a second look.
+    Rows are named by their places in the files, so both scans agree however they are split; docs that are no table of files
+    are written first. Columns of docs called ``_row`` or ``spans`` are kept.
     """
     cols = docs.columns
-    rows = docs.withColumn("_row", F.monotonically_increasing_id())
-    spans = linked(parts(docs), scope).filter(F.size("spans") > 0).select(F.col("row").alias("_row"), "spans")
+    if {"_row", "spans"} & set(cols):
+        renamed = docs.withColumnsRenamed({c: f"own{c}" for c in ("_row", "spans")})
+        return redact(renamed, mark, scope).withColumnsRenamed({f"own{c}": c for c in ("_row", "spans")})
+    rows = numbered(docs, "_row")
+    spans = linked(parts(rows, F.col("_row")), scope).filter(F.size("spans") > 0).select(F.col("row").alias("_row"), "spans")
     text = F.coalesce("text", F.lit(""))
     # the text between the furthest stop so far and the next start, for each span; then what follows the last stop
     reach = lambda s: F.aggregate(s, F.lit(0).cast("bigint"), lambda a, x: F.greatest(a, x["stop"]))
