@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hostrank.llm import forest, languages, mixing, packing, secrets
-from hostrank.llm.common import written
+from hostrank.llm.common import numbered, written
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 #: Share of a text's n-grams that must be known to its language: below the least of held-out labelled documents (0.508 of 2,499 at
@@ -28,10 +28,11 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of documents that links connect (five words, similarity 0.8), the one of least doc_id stays."""
+    rows = numbered(docs.select(*COLUMNS), "_row")
     gone = forest.join(docs.select("doc_id", "text")).filter(~F.col("keeper")).select(F.col("row").alias("_row"))
     if gone.limit(forest.SMALL + 1).count() <= forest.SMALL:
         gone = F.broadcast(gone)
-    return docs.select(*COLUMNS).withColumn("_row", F.monotonically_increasing_id()).join(gone, "_row", "left_anti").select(*COLUMNS)
+    return rows.join(gone, "_row", "left_anti").select(*COLUMNS)
 
 
 def linked_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
