@@ -1,5 +1,11 @@
 """A few queries against their SQL at the smallest scale; the driver compares all of them."""
 
+import os
+import shutil
+import subprocess
+import sys
+from pathlib import Path
+
 import duckdb
 import pytest
 
@@ -28,3 +34,13 @@ def test_same_as_sql(spark, sf, name):
 def test_entry(spark):
     assert entry.entry(spark).count() == 20
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_entry_works_without_the_operators_folder(tmp_path):
+    """All other queries are there, and run, where the training-data folders are gone, with the pipeline's file or without."""
+    root = Path(entry.__file__).resolve().parent
+    for keep in (True, False):
+        copy = tmp_path / str(keep)
+        shutil.copytree(root, copy, ignore=shutil.ignore_patterns("llm", ".git", "__pycache__", *([] if keep else ["corpus_pipeline.py"])))
+        told = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), len(set(e.oracle_sql()) - set(e.queries())), sum(q.startswith('op') or q == 'pipeline' for q in e.queries()))"], cwd=copy, env=os.environ | {"PYTHONPATH": str(copy)}, capture_output=True, text=True, check=True).stdout.split()
+        assert int(told[0]) > 150 and told[1:] == ["0", "0"]
