@@ -1,25 +1,32 @@
 """Surrogates for personal data: keyed, of the same type and format, distinct for distinct entities, the same everywhere.
 
-Numbers (phone, payment card, social security number, network address) go through a keyed permutation of the numbers of
-as many digits, so two entities can't meet. E-mail addresses and names take keyed pseudo-random forms; ``collisions``
-finds the entities of the whole corpus whose forms meet, and these move on to another attempt until none is left.
+Mentions are first reduced to what they name (``plain``): country code and national digits of a phone number however it is set,
+octets as numbers, addresses and names in small letters, names without titles. Numbers go through a keyed permutation
+of the numbers of as many digits, addresses and the words of names take keyed pseudo-random forms. ``exceptions`` finds the
+entities of the whole corpus whose forms meet, or are what another entity really has, and these move on to another attempt
+until none is left. A name's words are entities of their own, so that a family name alone goes with the whole name; a
+given name's form has the ending of the gender that the titles of all its mentions tell.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from hostrank.llm.common import cut, documents, let
+from hostrank.llm.common import cut, documents, let, numbered
 
 MALE = ["Mr", "Herr", "Herrn", "Monsieur", "Señor", "Sr", "Господин", "Κύριος"]
 FEMALE = ["Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Señora", "Sra", "Госпожа", "Κυρία"]
 NEUTRAL = ["Dr", "Prof"]
 GAP = r"[\x20\t\xA0]"
 TITLE = "(?:" + "|".join([*MALE, *FEMALE, *NEUTRAL]) + r")(?![\p{L}\p{M}])\.?"
+#: A field that holds a name: what stands after it needs no title.
+FIELD = r"(?:[Nn]ame|NAME|[Nn]ombre|[Nn]om|Имя|Όνομα)\x20?:"
 #: One title or several, with what parts them from the name.
-TITLES = rf"(?:{TITLE}{GAP}++(?:(?:med|phil|jur|rer|nat|ing|habil|h\.{GAP}?c)\.{GAP}++)*+)++"
+TITLES = rf"(?:(?:{TITLE}|{FIELD}){GAP}++(?:(?:med|phil|jur|rer|nat|ing|habil|h\.{GAP}?c)\.{GAP}++)*+)++"
 #: What may stand before and between the words of a name in small letters.
 PARTICLE = "(?:von|vom|van|der|den|dem|ter|ten|zu|zur|zum|de|del|della|di|da|dos|das|do|du|des|la|las|los|le|y|bin|ibn|al|af|av)"
 INITIAL = rf"\p{{Lu}}\.-?(?={GAP}*\p{{Lu}})"
@@ -38,7 +45,7 @@ PHONE = (
     r"|\([0-9]{3}\) ?[0-9]{3}[ .-][0-9]{4}(?![0-9])|(?<![0-9.-])[0-9]{3}[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9.-])"
 )
 PATTERNS = {
-    "email": r"[A-Za-z0-9._%+-]{1,64}@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,24}",
+    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@(?:[A-Za-z0-9-]+\.){1,126}[A-Za-z]{2,}",
     "card": CARD,
     "ssn": SSN,
     "phone": PHONE,
@@ -48,7 +55,7 @@ PATTERNS = {
 KINDS = list(PATTERNS)
 ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
 #: What every match of a kind holds: a quick test of the whole text before the exact one.
-NEEDS = {"email": "@", "card": "[0-9]{4}", "ssn": "[0-9]{3}-", "phone": r"\+[0-9]|[0-9]{3}", "ip": r"[0-9]\.[0-9]", "name": TITLE + GAP}
+NEEDS = {"email": "@", "card": "[0-9]{4}", "ssn": "[0-9]{3}-", "phone": r"\+[0-9]|[0-9]{3}", "ip": r"[0-9]\.[0-9]", "name": f"(?:{TITLE}|{FIELD}){GAP}"}
 HOLDS = "|".join(NEEDS[kind] for kind in KINDS)
 #: Exceptions that are carried as a map in the plan at most; more go through a join.
 MAP_LIMIT = 10_000
@@ -62,10 +69,22 @@ def kind_of(entity: Column) -> Column:
     return out
 
 
-def plain(entity: Column, kind: Column) -> Column:
-    """The form in which mentions of one entity are equal: digits of a number, small letters of an address, a name without title."""
+#: Calling codes of one and of two digits (fixed values); all others have three.
+CODES = "1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]"
+
+
+def national(entity: Column) -> Column:
+    """Country code, a bar and the digits after it; numbers without a code are those of code 1."""
     digits = F.regexp_replace(entity, "[^0-9]", "")
-    return F.when(kind.isin("phone", "card", "ssn"), digits).when(kind == "email", F.lower(entity)).when(kind == "name", bare_name(entity)).otherwise(entity)
+    split = F.regexp_replace(digits, f"^({CODES}|[0-9]{{3}})", "$1|")
+    return F.when(entity.startswith("+"), split).otherwise(F.concat(F.lit("1|"), digits))
+
+
+def plain(entity: Column, kind: Column) -> Column:
+    """The form in which mentions of one entity are equal."""
+    octets = F.array_join(F.transform(F.split(entity, r"\."), lambda o: o.cast("int").cast("string")), ".")
+    out = F.when(kind == "phone", national(entity)).when(kind.isin("card", "ssn"), F.regexp_replace(entity, "[^0-9]", ""))
+    return out.when(kind == "ip", octets).when(kind == "name", F.lower(bare_name(entity))).otherwise(F.lower(entity))
 
 
 def bare_name(entity: Column) -> Column:
@@ -73,6 +92,19 @@ def bare_name(entity: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(F.regexp_replace(entity, f"^{TITLES}", ""), rf"({INITIAL}){GAP}*", "$1 "), f"{GAP}+", " ")
 
 
+def title_gender(entity: Column) -> Column:
+    """m, f, or n where a name's titles tell none."""
+    title = F.regexp_extract(entity, f"^({TITLES})", 1)
+    has = lambda titles: title.rlike(r"(?<!\p{L})(?:" + "|".join(titles) + r")(?!\p{L})")
+    return F.when(has(MALE), "m").when(has(FEMALE), "f").otherwise("n")
+
+
+def roles(words: Column, gender: Column) -> Column:
+    """kind and plain of each word of a name in small letters: given names by gender, the last one the family's; particles: null."""
+    last = F.size(words) - 1
+    return F.transform(words, lambda w, i: F.when(~w.rlike(f"^{PARTICLE}$"), F.struct(F.when(i == last, F.lit("family")).otherwise(F.concat(F.lit("given "), gender)).alias("kind"), w.alias("plain"))))
+
+
 def number(key: str, *what: Column) -> Column:
     """A keyed pseudo-random number of 60 bits."""
     return F.conv(F.substring(F.sha2(F.concat_ws("\x1f", F.lit(key), *(w.cast("string") for w in what)), 256), 1, 15), 16, 10).cast("bigint")
@@ -114,65 +146,94 @@ SYLLABLES = {
 }
 
 
-def name_word(word: Column, key: str, gender: Column, attempt: Column) -> Column:
-    """A made-up name in the word's script, with an ending for the gender (for a family name: neither)."""
-    seed = number(key, F.lit("name"), gender, word, attempt)
+def name_word(word: Column, kind: Column, key: str, attempt: Column) -> Column:
+    """A made-up name in the word's script, with an ending for the gender (for a family name, or one of unknown gender: neither)."""
+    seed = number(key, kind, word, attempt)
 
     def made(n: Column, script: str) -> Column:
         body, male, female, both = SYLLABLES[script]
         pick = lambda names, shift: F.element_at(F.array(*(F.lit(x) for x in names)), (F.pmod(F.shiftright(n, shift), F.lit(len(names))) + 1).cast("int"))
-        return F.initcap(F.concat(*(pick(body, 4 * i) for i in range(6)), F.when(gender == "m", pick(male, 40)).when(gender == "f", pick(female, 40)).otherwise(pick(both, 40))))
+        return F.concat(*(pick(body, 4 * i) for i in range(6)), F.when(kind == "given m", pick(male, 40)).when(kind == "given f", pick(female, 40)).otherwise(pick(both, 40)))
 
     return let(seed, lambda n: F.when(word.rlike(r"\p{IsCyrillic}"), made(n, "cyrillic")).when(word.rlike(r"\p{IsGreek}"), made(n, "greek")).otherwise(made(n, "latin")))
 
 
-def surrogate(entity: Column, kind: Column, key: str, attempt: Column) -> Column:
-    """What stands for an entity. Title, country code, separators, script and length of numbers are kept."""
-    digits = F.regexp_replace(entity, "[^0-9]", "")
-    code = F.when(entity.startswith("+"), F.regexp_extract(entity, r"^\+([0-9]{1,3})", 1)).otherwise("")
-    phone = laid(F.concat(code, permuted(F.substring(digits, F.length(code) + 1, F.length(digits)), key, F.concat(F.lit("phone"), code))), entity)
-    head = F.substring(digits, F.lit(1), F.length(digits) - 1)
-    check = F.substring(digits, -1, 1).cast("int") - luhn(head)
-    card = let(permuted(head, key, F.lit("card")), lambda h: laid(F.concat(h, F.pmod(luhn(h) + check, F.lit(10)).cast("string")), entity))
-    ssn = laid(permuted(digits, key, F.lit("ssn")), entity)
-    octets = F.split(entity, r"\.")
+def form(kind: Column, what: Column, key: str, attempt: Column) -> Column:
+    """What stands for an entity, as ``plain`` has it; for words of names, kind is one of ``roles``."""
+    tried = attempt.cast("string")
+    code, rest = F.substring_index(what, "|", 1), F.substring_index(what, "|", -1)
+    phone = F.concat(code, F.lit("|"), permuted(rest, key, F.concat_ws(":", F.lit("phone"), code, tried)))
+    head = F.substring(what, F.lit(1), F.length(what) - 1)
+    check = F.substring(what, -1, 1).cast("int") - luhn(head)
+    card = let(permuted(head, key, F.concat_ws(":", F.lit("card"), tried)), lambda h: F.concat(h, F.pmod(luhn(h) + check, F.lit(10)).cast("string")))
+    ssn = permuted(what, key, F.concat_ws(":", F.lit("ssn"), tried))
+    octets = F.split(what, r"\.")
     half = lambda i: octets[i].cast("bigint") * 256 + octets[i + 1].cast("bigint")
-    turn = lambda x, k: let(F.pmod(x["a"] + number(key, F.lit("ip"), F.lit(f"a{k}"), x["b"]), F.lit(65536)), lambda a: F.struct(a.alias("a"), F.pmod(x["b"] + number(key, F.lit("ip"), F.lit(f"b{k}"), a), F.lit(65536)).alias("b")))
+    turn = lambda x, k: let(F.pmod(x["a"] + number(key, F.lit("ip"), tried, F.lit(f"a{k}"), x["b"]), F.lit(65536)), lambda a: F.struct(a.alias("a"), F.pmod(x["b"] + number(key, F.lit("ip"), tried, F.lit(f"b{k}"), a), F.lit(65536)).alias("b")))
     ip = let(let(turn(F.struct(half(0).alias("a"), half(2).alias("b")), 1), lambda x: turn(x, 2)), lambda x: F.concat_ws(".", *((F.floor(x[h] / 256) if i == 0 else x[h] % 256).cast("string") for h in "ab" for i in (0, 1))))
-    local = F.substring_index(F.lower(entity), "@", 1)
-    domain = F.substring_index(F.lower(entity), "@", -1)
-    hexa = lambda n, *what: F.substring(F.sha2(F.concat_ws("\x1f", F.lit(key), *what), 256), 1, n)
-    email = F.concat(F.lit("u"), hexa(16, F.lit("local"), local, domain, attempt.cast("string")), F.lit("@h"), hexa(12, F.lit("domain"), domain), F.lit(".example."), F.regexp_extract(domain, r"([a-z]+)$", 1))
-    title = F.regexp_extract(entity, f"^({TITLES})", 1)
-    has = lambda titles: title.rlike(r"(?<!\p{L})(?:" + "|".join(titles) + r")(?!\p{L})")
-    gender = F.when(has(MALE), "m").when(has(FEMALE), "f").otherwise("n")
-    words = F.split(bare_name(entity), " ")
-    name = F.concat(title, let(words, lambda all_of: F.array_join(F.transform(all_of, lambda w, i: F.when(w.rlike(f"^{PARTICLE}$"), w).otherwise(name_word(w, key, F.when(i < F.size(all_of) - 1, gender).otherwise("family"), attempt))), " ")))
-    return F.when(kind == "phone", phone).when(kind == "card", card).when(kind == "ssn", ssn).when(kind == "ip", ip).when(kind == "email", email).when(kind == "name", name)
+    local, domain = F.substring_index(what, "@", 1), F.substring_index(what, "@", -1)
+    hexa = lambda n, *parts: F.substring(F.sha2(F.concat_ws("\x1f", F.lit(key), *parts), 256), 1, n)
+    email = F.concat(F.lit("u"), hexa(16, F.lit("local"), local, domain, tried), F.lit("@h"), hexa(12, F.lit("domain"), domain), F.lit(".example."), F.regexp_extract(domain, r"([a-z]+)$", 1))
+    return F.when(kind == "phone", phone).when(kind == "card", card).when(kind == "ssn", ssn).when(kind == "ip", ip).when(kind == "email", email).otherwise(name_word(what, kind, key, attempt))
+
+
+def surrogate(entity: Column, kind: Column, key: str, told: Callable[[Column], Column]) -> Column:
+    """The form of an entity in the shape of its mention. Title, country code, separators, script and length of numbers are kept.
+
+    ``told``: the number that ``exceptions`` has for a key, 0 for none.
+    """
+    own = plain(entity, kind)
+    attempt = told(F.concat_ws(":", kind, own))
+
+    def name() -> Column:
+        gender = let(title_gender(entity), lambda g: F.when(g == "n", F.element_at(F.array(F.lit("n"), F.lit("m"), F.lit("f")), told(F.concat(F.lit("gender:"), own)) + 1)).otherwise(g))
+        word = lambda r: let(F.concat_ws(":", r["kind"], r["plain"]), lambda k: F.initcap(name_word(r["plain"], r["kind"], key, told(k))))
+        words = let(F.split(own, " "), lambda w: F.zip_with(roles(w, gender), F.split(bare_name(entity), " "), lambda r, shown: F.when(r.isNull(), shown).otherwise(word(r))))
+        return F.concat(F.regexp_extract(entity, f"^({TITLES})", 1), F.array_join(words, " "))
+
+    other = let(form(kind, own, key, attempt), lambda f: F.when(kind == "phone", laid(F.concat(F.when(entity.startswith("+"), F.substring_index(f, "|", 1)).otherwise(""), F.substring_index(f, "|", -1)), entity)).when(kind.isin("card", "ssn"), laid(f, entity)).otherwise(f))
+    return F.when(kind == "name", name()).otherwise(other)
 
 
 def mentions(text: Column) -> Column:
     return F.when(text.rlike(HOLDS), F.regexp_extract_all(text, F.lit(ANY), F.lit(0))).otherwise(F.array().cast("array<string>"))
 
 
+def keys_of(entity: Column, kind: Column) -> Column:
+    """All keys of exceptions that a mention may ask for."""
+    words = F.split(plain(entity, kind), " ")
+    of_name = F.concat(F.array(F.concat(F.lit("gender:"), plain(entity, kind))), *(F.transform(words, lambda w, r=r: F.concat(F.lit(f"{r}:"), w)) for r in ("given m", "given f", "given n", "family")))
+    return F.when(kind == "name", of_name).otherwise(F.array(F.concat_ws(":", kind, plain(entity, kind))))
+
+
 def exceptions(docs: DataFrame, key: str) -> DataFrame:
-    """kind, plain, attempt of the entities of the corpus that can't take their first form, for the kinds that can collide.
+    """k, v: by ``kind:plain``, the attempt of the entities of the corpus that can't take their first form; by ``gender:name``, 1 (m) or 2 (f)
+    for names that stand after a neutral title somewhere and after titles of one gender elsewhere.
 
     Of the entities that would share a form, or take the form that another really has, all but the first move on. Mentions are
     reduced to distinct entities before they are dealt out, so an entity that a third of all documents name costs no more
     than another.
     """
-    entity = documents(docs).select(F.explode(mentions(F.col("text"))).alias("e")).withColumn("kind", kind_of(F.col("e"))).filter(F.col("kind").isin("email", "name"))
-    known = cut(entity.select("kind", plain(F.col("e"), F.col("kind")).alias("plain"), F.when(F.col("kind") == "name", F.col("e")).otherwise(F.lower("e")).alias("e")).groupBy("kind", "plain").agg(F.min("e").alias("e")))
-    tried = known.withColumn("attempt", F.lit(0))
-    real = known.select("kind", F.col("plain").alias("form"), F.lit(True).alias("real"))
+    mention = documents(docs).select(F.explode(mentions(F.col("text"))).alias("e")).groupBy("e").count().select("e", kind_of(F.col("e")).alias("kind"))
+    known = cut(mention.select("kind", plain(F.col("e"), F.col("kind")).alias("plain"), F.when(F.col("kind") == "name", title_gender(F.col("e"))).alias("gender")).distinct())
+    named = known.filter("kind = 'name'")
+    tells = named.groupBy("plain").agg(F.array_sort(F.collect_set(F.when(F.col("gender") != "n", F.col("gender")))).alias("g"), F.max(F.col("gender") == "n").alias("open"))
+    gender = cut(tells.filter(F.col("open") & (F.size("g") == 1) & F.col("plain").contains(" ")).select("plain", F.col("g")[0].alias("g")))
+    whole = named.join(gender, "plain", "left").withColumn("gender", F.when(F.col("gender") == "n", F.coalesce("g", "gender")).otherwise(F.col("gender")))
+    word = whole.select(F.explode(F.array_compact(roles(F.split("plain", " "), F.col("gender")))).alias("r")).select("r.kind", "r.plain")
+    entity = cut(known.filter("kind <> 'name'").select("kind", "plain").union(word).distinct())
+    # words of names are real whatever their part
+    kind_in_text = F.when(F.col("kind").isin(*(k for k in KINDS if k != "name")), F.col("kind")).otherwise("name")
+    real = entity.select(kind_in_text.alias("in_text"), F.col("plain").alias("form")).distinct().withColumn("real", F.lit(True))
+    tried = entity.withColumn("attempt", F.lit(0))
     while True:
-        formed = tried.withColumn("form", plain(surrogate(F.col("e"), F.col("kind"), key, F.col("attempt")), F.col("kind")))
-        place = F.row_number().over(W.partitionBy("kind", "form").orderBy("attempt", "plain"))
-        judged = formed.join(real, ["kind", "form"], "left").withColumn("again", (place > 1) | F.coalesce("real", F.lit(False)))
+        formed = tried.withColumn("form", form(F.col("kind"), F.col("plain"), key, F.col("attempt"))).withColumn("in_text", kind_in_text)
+        place = F.row_number().over(W.partitionBy("in_text", "form").orderBy("attempt", "plain", "kind"))
+        judged = cut(formed.withColumn("place", place).join(real, ["in_text", "form"], "left").select("kind", "plain", "attempt", ((F.col("place") > 1) | F.coalesce("real", F.lit(False))).alias("again")))
         if judged.filter("again").isEmpty():
-            return tried.filter("attempt > 0").select("kind", "plain", "attempt")
-        tried = cut(judged.select("kind", "plain", "e", (F.col("attempt") + F.col("again").cast("int")).alias("attempt")))
+            moved = judged.filter("attempt > 0").select(F.concat_ws(":", "kind", "plain").alias("k"), F.col("attempt").alias("v"))
+            return moved.union(gender.select(F.concat(F.lit("gender:"), "plain"), F.when(F.col("g") == "m", 1).otherwise(2)))
+        tried = judged.select("kind", "plain", (F.col("attempt") + F.col("again").cast("int")).alias("attempt"))
 
 
 def replace(docs: DataFrame, key: str = "surrogates-1") -> DataFrame:
@@ -185,17 +246,17 @@ def replace(docs: DataFrame, key: str = "surrogates-1") -> DataFrame:
     n_odd = odd.limit(MAP_LIMIT + 1).count()
     rows = documents(docs)
     if n_odd > MAP_LIMIT:  # each text's own exceptions, as a map
-        rows = rows.withColumn("row", F.monotonically_increasing_id())
-        named = rows.select("row", F.explode(F.array_distinct(mentions(F.col("text")))).alias("e")).withColumn("kind", kind_of(F.col("e"))).withColumn("plain", plain(F.col("e"), F.col("kind")))
-        own = named.join(odd, ["kind", "plain"]).groupBy("row").agg(F.collect_set(F.struct(F.concat_ws(":", "kind", "plain").alias("k"), F.col("attempt").alias("v"))).alias("pairs"))
+        rows = documents(numbered(docs.select("doc_id", "text")), "row")
+        asked = rows.select("row", F.explode(F.array_distinct(mentions(F.col("text")))).alias("e")).withColumn("k", F.explode(keys_of(F.col("e"), kind_of(F.col("e"))))).select("row", "k").distinct()
+        own = asked.join(odd, "k").groupBy("row").agg(F.collect_set(F.struct("k", "v")).alias("pairs"))
         rows = rows.join(own, "row", "left").withColumn("tries", F.coalesce(F.map_from_entries("pairs"), F.create_map().cast("map<string,int>")))
-        attempt = lambda kind, p: F.coalesce(F.try_element_at("tries", F.concat_ws(":", kind, p)), F.lit(0))
+        told = lambda k: F.coalesce(F.try_element_at("tries", k), F.lit(0))
     elif n_odd:
-        pairs = [x for r in odd.collect() for x in (F.lit(f"{r.kind}:{r.plain}"), F.lit(r.attempt))]
-        attempt = lambda kind, p: F.coalesce(F.try_element_at(F.create_map(*pairs), F.concat_ws(":", kind, p)), F.lit(0))
+        pairs = [x for r in odd.collect() for x in (F.lit(r.k), F.lit(r.v))]
+        told = lambda k: F.coalesce(F.try_element_at(F.create_map(*pairs), k), F.lit(0))
     else:
-        attempt = lambda kind, p: F.lit(0)
-    new = lambda e: let(kind_of(e), lambda k: F.struct(k.alias("kind"), surrogate(e, k, key, attempt(k, plain(e, k))).alias("as")))
+        told = lambda k: F.lit(0)
+    new = lambda e: let(kind_of(e), lambda k: F.struct(k.alias("kind"), surrogate(e, k, key, told).alias("as")))
     text = F.col("text")
     changed = let(F.transform(mentions(text), new), lambda m: F.struct(m["kind"].alias("kinds"), F.array_join(F.flatten(F.zip_with(F.split(text, ANY, -1), m["as"], lambda a, b: F.array(a, b))), "").alias("text")))
     done = F.when(text.rlike(HOLDS) & text.rlike(ANY), changed).otherwise(F.struct(F.array().cast("array<string>").alias("kinds"), text.alias("text")))

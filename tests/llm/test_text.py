@@ -197,6 +197,80 @@ def test_whole_names_go(spark):
     assert got[1].kinds == "name,name" and re.fullmatch(r"Mr \w+ Mrs \w+", got[1].text) and got[2].n_entities == 1 and "Aa" not in got[2].text
 
 
+def replaced(spark, texts, **more):
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    return {r.doc_id: r.text for r in P.replace(d, **more).collect()}
+
+
+def test_one_entity_one_surrogate(spark):
+    got = replaced(spark, ["+1 (017) 555-7713", "+10175557713", "(017) 555-7713", "017-555-7713", "+44 20 7946 0958", "+442079460958", "+44-20-7946-0958"])
+    digits = lambda i: re.sub(r"\D", "", got[i])
+    assert digits(0) == digits(1) == "1" + digits(2) == "1" + digits(3) and digits(0) != "10175557713"
+    assert digits(4) == digits(5) == digits(6) != "442079460958" and digits(4).startswith("44")
+    got = replaced(spark, ["Dr Anna Smith", "Mrs Anna Smith", "Mr Smith", "Mr Bob SMITH", "Prof. Dr. Anna Smith", "Dr Kim Lee", "Mr Kim Lee", "Ms Kim Lee"])
+    bare = lambda i: re.sub(r"^(?:(?:Dr|Prof|Mrs|Mr|Ms)\.? )+", "", got[i])
+    assert bare(0) == bare(1) == bare(4) and bare(0).split()[1] == bare(2) == bare(3).split()[1]
+    assert bare(3).split()[0] != bare(0).split()[0]
+    assert len({bare(5), bare(6), bare(7)}) == 3
+    got = replaced(spark, ["01.2.3.4", "1.2.3.4", "1.2.3.5"])
+    assert got[0] == got[1] != got[2]
+    box = "x" * 70 + "@" + "y" * 80 + ".org"
+    got = replaced(spark, [f"to {box}.", "Name: José García Pérez", "Mr J. Smith", "mail " + "a." * 50_000])
+    assert re.fullmatch(r"to u[0-9a-f]{16}@h[0-9a-f]{12}\.example\.org\.", got[0])
+    assert re.fullmatch(r"Name: \w+ \w+ \w+", got[1]) and "Smith" not in got[2] and got[3].endswith("a.")
+    assert not {"José", "García", "Pérez"} & set(got[1].split())
+
+
+def test_forms_are_no_real_numbers(spark, monkeypatch):
+    """Where every form is taken by a real number, the entity moves on until it is free."""
+    texts = [f"+1 (017) 555-{i:04d}" for i in range(40)]
+    first = replaced(spark, texts)
+    more = [first[i] for i in range(20)]
+    got = replaced(spark, texts + more)
+    plain = lambda t: re.sub(r"\D", "", t)
+    real = {plain(t) for t in texts + more}
+    assert len({plain(t) for t in got.values()}) == len(real) == 60 and not real & {plain(t) for t in got.values()}
+    monkeypatch.setattr(P, "MAP_LIMIT", 0)
+    assert replaced(spark, texts + more) == got
+
+
+def test_replacement_equals_a_plain_one(spark, sf):
+    """Python's expressions find the same mentions; equal entities get equal surrogates, different ones different, none real, all else stays."""
+    import regex
+
+    patterns = {k: regex.compile(p) for k, p in P.PATTERNS.items()}
+    whole = regex.compile(P.ANY)
+
+    def name_of(e, kind):
+        if kind == "phone":
+            d = regex.sub("[^0-9]", "", e)
+            m = regex.match(f"({P.CODES}|[0-9]{{3}})", d)
+            return (m[0], d[m.end():]) if e.startswith("+") else ("1", d)
+        if kind in ("card", "ssn"):
+            return regex.sub("[^0-9]", "", e)
+        return tuple(map(int, e.split("."))) if kind == "ip" else e.lower()
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    names = [(10**6 + i, f"so {t} came, and +44 20 7946 {i:04d} rang") for i, t in enumerate(["Mr John Smith", "Dr Jane Roe"])]
+    docs = docs.select("doc_id", "text").union(spark.createDataFrame(names, "doc_id long, text string"))
+    text = {r.doc_id: r.text or "" for r in docs.collect()}
+    maps, n = {}, 0
+    for r in P.replace(docs).collect():
+        found = list(whole.finditer(text[r.doc_id]))
+        kinds = [next(k for k, p in patterns.items() if p.fullmatch(m[0])) for m in found]
+        assert r.n_entities == len(found) and r.kinds == ",".join(kinds)
+        pieces = whole.split(text[r.doc_id])
+        shape = "".join(regex.escape(a) + (f"(?P<g{i}>.+?)" if i < len(found) else "") for i, a in enumerate(pieces))
+        m = regex.fullmatch(shape, r.text, regex.S)
+        assert m, r.doc_id
+        for i, (e, kind) in enumerate(zip(found, kinds, strict=True)):
+            new, n = m[f"g{i}"], n + 1
+            assert patterns[kind].fullmatch(new) and len(new.split()) == len(e[0].split()) and (kind in ("email", "name", "ip") or regex.sub("[0-9]", "0", new) == regex.sub("[0-9]", "0", e[0]))
+            if kind != "name":
+                assert maps.setdefault((kind, name_of(e[0], kind)), name_of(new, kind)) == name_of(new, kind)
+    assert n > 20 and len(set(maps.values())) == len(maps) and not {v for v in maps.values()} & {k[1] for k in maps}
+
+
 @pytest.mark.parametrize("n", [2, 3, 5])
 def test_permutation_is_one_to_one(spark, n):
     d = spark.range(10**min(n, 4)).select(F.lpad(F.col("id").cast("string"), n, "0").alias("x"))
