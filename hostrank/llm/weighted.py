@@ -15,7 +15,9 @@ from pyspark.sql import functions as F
 
 from hostrank.llm.common import cut
 
-SAMPLES = 32
+SAMPLES = 48
+#: Samples of one pass over the terms: generated code for many more is too long for the compiler, and is interpreted.
+TOGETHER = 24
 #: Text without a word has this in place of each sample.
 NONE = "00000000"
 
@@ -26,9 +28,9 @@ def gamma(h: Column) -> Column:
     return -F.log(unit(0) * unit(21) * F.lit(2.0**-42))
 
 
-def sample(term: Column, log_weight: Column, i: int) -> Column:
+def sample(term: Column, log_weight: Column, i: Column) -> Column:
     """Order of the term for sample i in the high bits (smaller comes first), the name of (term, t) in the low 32."""
-    h1, h2 = F.xxhash64(term, F.lit(2 * i)), F.xxhash64(term, F.lit(2 * i + 1))
+    h1, h2 = F.xxhash64(term, i), F.xxhash64(term, -i)
     r = gamma(h1)
     b = F.shiftrightunsigned(h1, 42) * F.lit(2.0**-22)
     t = F.floor(log_weight / r + b)
@@ -44,9 +46,13 @@ def fingerprints(texts: DataFrame, keys: list[str], samples: int = SAMPLES) -> D
     """
     word = texts.select(*keys, F.explode(F.split("text", r"[\x20\x09-\x0D]+")).alias("w")).filter(F.col("w") != "")
     term = word.select(*keys, F.xxhash64("w").alias("term")).groupBy(*keys, "term").agg(F.log(F.count("*").cast("double")).alias("log_weight"))
-    least = term.groupBy(*keys).agg(*(F.min(sample(F.col("term"), F.col("log_weight"), i)).alias(f"s{i}") for i in range(samples)))
-    shown = F.concat(*(F.lpad(F.lower(F.hex(F.col(f"s{i}").bitwiseAND(F.lit(0xFFFFFFFF)))), 8, "0") for i in range(samples)))
-    return least.select(*keys, shown.alias("fingerprint"))
+    n = min(samples, TOGETHER)
+    parts = -(-samples // n)
+    term = term.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    least = term.groupBy(*keys, "part").agg(*(F.min(sample(F.col("term"), F.col("log_weight"), F.col("part") * F.lit(n) + F.lit(j + 1))).alias(f"s{j}") for j in range(n)))
+    shown = F.concat(*(F.lpad(F.lower(F.hex(F.col(f"s{j}").bitwiseAND(F.lit(0xFFFFFFFF)))), 8, "0") for j in range(n)))
+    whole = least.select(*keys, "part", shown.alias("x")).groupBy(*keys).agg(*(F.max(F.when(F.col("part") == k, F.col("x"))).alias(f"x{k}") for k in range(parts)))
+    return whole.select(*keys, F.substring(F.concat(*(f"x{k}" for k in range(parts))), 1, 8 * samples).alias("fingerprint"))
 
 
 def likeness(a: Column, b: Column, samples: int = SAMPLES) -> Column:
