@@ -202,7 +202,8 @@ def mentions(text: Column) -> Column:
 def keys_of(entity: Column, kind: Column) -> Column:
     """All keys of exceptions that a mention may ask for."""
     words = F.split(plain(entity, kind), " ")
-    of_name = F.concat(F.array(F.concat(F.lit("gender:"), plain(entity, kind))), *(F.transform(words, lambda w, r=r: F.concat(F.lit(f"{r}:"), w)) for r in ("given m", "given f", "given n", "family")))
+    in_role = lambda role: F.transform(words, lambda w: F.concat(F.lit(f"{role}:"), w))
+    of_name = F.concat(F.array(F.concat(F.lit("gender:"), plain(entity, kind))), *(in_role(role) for role in ("given m", "given f", "given n", "family")))
     return F.when(kind == "name", of_name).otherwise(F.array(F.concat_ws(":", kind, plain(entity, kind))))
 
 
