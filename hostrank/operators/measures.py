@@ -6,12 +6,31 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from hostrank.sources.shared import cut
+
 
 def ranked(scores: DataFrame, key: str = "page_id", by: list[str] | None = None) -> DataFrame:
-    """scores with pos (from 1): by score to twelve places, ties by key, so that every engine orders alike."""
+    """scores with pos (from 1): by score to twelve places, ties by key, so that every engine orders alike.
+
+    A complete list (no ``by``) is dealt by ranges of its order; only the ranges' counts are summed in one place.
+    """
     by = by or []
-    order = W.partitionBy(*by).orderBy(F.desc(F.round("score", 12)), key)
-    return scores.withColumn("pos", F.row_number().over(order))
+    order = [F.desc(F.round("score", 12)), key]
+    if by:
+        return scores.withColumn("pos", F.row_number().over(W.partitionBy(*by).orderBy(*order)))
+    dealt = cut(scores.repartitionByRange(*order).withColumn("_part", F.spark_partition_id()))
+    counts = dealt.groupBy("_part").agg(F.count("*").alias("_n"))
+    ahead = counts.select("_part", F.coalesce(F.sum("_n").over(W.orderBy("_part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("_ahead"))
+    placed = dealt.withColumn("_place", F.row_number().over(W.partitionBy("_part").orderBy(*order))).join(F.broadcast(ahead), "_part")
+    return placed.withColumn("pos", F.col("_ahead") + F.col("_place")).drop("_part", "_place", "_ahead")
+
+
+def first(scores: DataFrame, k: int, key: str = "page_id", by: list[str] | None = None) -> DataFrame:
+    """The first k rows of each list with pos; of a complete list only k rows of a partition are gathered."""
+    if by:
+        return ranked(scores, key, by).filter(F.col("pos") <= k)
+    order = [F.desc(F.round("score", 12)), key]
+    return scores.orderBy(*order).limit(k).withColumn("pos", F.row_number().over(W.orderBy(*order)))
 
 
 def l1_distance(a: DataFrame, b: DataFrame, by: list[str] | None = None, key: str = "page_id") -> DataFrame:
@@ -107,16 +126,17 @@ def distance(n: Column, k: Column) -> Column:
     return F.when(n > 1, k.cast("double") / pairs).otherwise(0.0)
 
 
-def order_distance(a: DataFrame, b: DataFrame, by: list[str] | None = None, key: str = "page_id", method: str = "kernel") -> DataFrame:
+def order_distance(a: DataFrame, b: DataFrame, by: list[str] | None = None, key: str = "page_id", method: str | None = None) -> DataFrame:
     """by, n, kd: the share of all pairs in a different order."""
     by = by or []
+    method = method or ("kernel" if by else "bits")
     return pair_disorder(a, b, by, key, method).select(*by, "n", distance(F.col("n"), F.col("k")).alias("kd"))
 
 
 def topk_positions(a: DataFrame, b: DataFrame, k: int, by: list[str], key: str, sizes: bool = False) -> DataFrame:
     """by, key, p, q, k over the union of both lists' first k; a key that a list lacks stands at k + 1 there."""
     cutoff = F.lit(k)
-    top = lambda d, name: ranked(d.select(*by, key, "score"), key, by).filter(F.col("pos") <= k).select(*by, key, F.col("pos").alias(name))
+    top = lambda d, name: first(d.select(*by, key, "score"), k, key, by).select(*by, key, F.col("pos").alias(name))
     both = top(a, "p").join(top(b, "q"), [*by, key], "full")
     return both.select(*by, key, F.coalesce("p", cutoff + 1).alias("p"), F.coalesce("q", cutoff + 1).alias("q"))
 
@@ -141,6 +161,15 @@ def host_average(per_host: DataFrame, value: str, size: str = "n") -> DataFrame:
     return per_host.agg((F.sum(F.col(value) * F.col(size)) / F.sum(size)).alias("weighted"), F.avg(value).alias("plain"))
 
 
+def disorder_bound(per_query: DataFrame, complete: DataFrame) -> DataFrame:
+    """query_id, n, k, bound, holds: a query's list is a part of the complete one, so no more pairs can be in a different order.
+
+    per_query: query_id, n, k; complete: n, k of the complete lists (one row).
+    """
+    whole = complete.select(F.col("k").alias("bound"))
+    return per_query.crossJoin(F.broadcast(whole)).select("query_id", "n", "k", "bound", (F.col("k") <= F.col("bound")).alias("holds"))
+
+
 def improvement(before: Column, after: Column) -> Column:
     return F.when(before > 0, 1 - after / before)
 
@@ -185,9 +214,11 @@ def message_bytes(messages: DataFrame, codec: str = "none", numbers: int = 1) ->
     return messages.select("from_host", "to_host", (8 + text + 8 * numbers * F.size("items")).cast("bigint").alias("bytes"))
 
 
-def host_row_bytes(rows: DataFrame) -> DataFrame:
-    """from_host, bytes of a host's transition row: names and 8 bytes a probability."""
-    return rows.select("from_host", F.aggregate("row", F.lit(0).cast("bigint"), lambda a, x: a + F.octet_length(x["dst_host"]) + 1 + 8).alias("bytes"))
+def host_row_bytes(rows: DataFrame, codec: str = "none") -> DataFrame:
+    """from_host, bytes of a host's transition row: names, plain or front-coded, and 8 bytes a probability."""
+    names = F.transform("row", lambda x: x["dst_host"])
+    text = front_coded(names) if codec == "front" else F.aggregate(names, F.lit(0).cast("bigint"), lambda a, n: a + F.octet_length(n) + 1)
+    return rows.select("from_host", (text + 8 * F.size("row")).cast("bigint").alias("bytes"))
 
 
 def exchange_cost(hosts: int, linked: float, n_coord: int = 3) -> dict[str, float]:
@@ -210,6 +241,15 @@ def graph_profile(vertices: DataFrame, links: DataFrame) -> DataFrame:
     return one.select(F.explode(F.array(*(F.struct(F.lit(c).alias("metric"), F.col(c).alias("value")) for c in one.columns))).alias("x")).select("x.*")
 
 
+def raw_link_profile(vertices: DataFrame, raw: DataFrame) -> DataFrame:
+    """metric, value of links as they stand on pages, repeats and links to the page itself included: inside and between hosts, to entry pages, and different ones."""
+    away = F.col("src_host") != F.col("dst_host")
+    entry = vertices.groupBy("host").agg(F.min("page_id").alias("dst")).select("dst", F.lit(True).alias("entry"))
+    link = raw.groupBy("src", "dst", "src_host", "dst_host").agg(F.count("*").alias("n"))
+    one = link.join(entry, "dst", "left").agg(*(F.coalesce(x, F.lit(0)).cast("bigint").alias(c) for c, x in (("raw_intra", F.sum(F.when(~away, F.col("n")))), ("raw_inter", F.sum(F.when(away, F.col("n")))), ("raw_inter_to_entry", F.sum(F.when(away & F.coalesce("entry", F.lit(False)), F.col("n")))), ("distinct", F.count("*")))))
+    return one.select(F.explode(F.array(*(F.struct(F.lit(c).alias("metric"), F.col(c).alias("value")) for c in one.columns))).alias("x")).select("x.*")
+
+
 def magnitude_histogram(df: DataFrame, value: str) -> DataFrame:
     """magnitude (-1: 0), hosts, fraction by the order of magnitude of a per-host number."""
     m = df.groupBy(F.when(F.col(value) > 0, F.length(F.col(value).cast("bigint").cast("string")) - 1).otherwise(-1).alias("magnitude")).agg(F.count("*").alias("hosts"))
@@ -218,7 +258,7 @@ def magnitude_histogram(df: DataFrame, value: str) -> DataFrame:
 
 
 def host_sizes(vertices: DataFrame, links: DataFrame) -> DataFrame:
-    """host, pages, intra, inter."""
-    n = vertices.groupBy("host").agg(F.count("*").alias("pages"))
+    """host, pages (crawled), urls (known, crawled or not), intra, inter."""
+    n = vertices.groupBy("host").agg(F.count_if("crawled").alias("pages"), F.count("*").alias("urls"))
     e = links.groupBy(F.col("src_host").alias("host")).agg(F.count_if(F.col("src_host") == F.col("dst_host")).alias("intra"), F.count_if(F.col("src_host") != F.col("dst_host")).alias("inter"))
-    return n.join(e, "host", "left").select("host", "pages", F.coalesce("intra", F.lit(0)).alias("intra"), F.coalesce("inter", F.lit(0)).alias("inter"))
+    return n.join(e, "host", "left").select("host", "pages", "urls", F.coalesce("intra", F.lit(0)).alias("intra"), F.coalesce("inter", F.lit(0)).alias("inter"))

@@ -50,6 +50,19 @@ def step(state: DataFrame, p: DataFrame, damping: float) -> DataFrame:
     return new.select("scope", "id", "u", (F.coalesce("y", F.lit(0.0)) + F.col("lost") * F.col("u")).alias("x"), "out", F.col("x").alias("before"))
 
 
+def residuals(vertices: DataFrame, edges: DataFrame, steps: int, opts: RankOptions = RankOptions(), weight: str | None = None) -> DataFrame:
+    """scope, iteration, residual: the L1 change of each scope in each of the first steps."""
+    p = cut(transitions(edges, weight))
+    state = cut(with_out(with_start(vertices), p))
+    out = None
+    for k in range(1, steps + 1):
+        state = cut(step(state, p, opts.damping))
+        row = state.groupBy("scope").agg(F.sum(F.abs(F.col("x") - F.col("before"))).alias("residual")).select("scope", F.lit(k).alias("iteration"), "residual")
+        out = row if out is None else out.union(row)
+        state = state.drop("before")
+    return out
+
+
 def iterate(vertices: DataFrame, edges: DataFrame, opts: RankOptions = RankOptions(), weight: str | None = None, teleport: DataFrame | None = None, start: DataFrame | None = None, trace: list | None = None) -> DataFrame:
     """scope, id, score by iterated DataFrames. Scopes whose change is under ``tol`` are frozen; each step is checkpointed.
 

@@ -107,6 +107,32 @@ def host_rows(links: DataFrame, local: DataFrame | None = None, exchange: str =
     return row.crossJoin(F.broadcast(ends)).select("from_host", "row", receivers.alias("receivers"))
 
 
+def host_rank_from_rows(rows: DataFrame, hosts: DataFrame, opts: RankOptions = RankOptions()) -> DataFrame:
+    """host, score as a coordinator finds it: from the rows that hosts have sent (``host_rows``) and nothing else."""
+    number = lambda c: F.xxhash64(c)
+    e = rows.select("from_host", F.explode("row").alias("x"))
+    e = e.select(F.lit("").alias("scope"), number(F.col("from_host")).alias("src"), number(F.col("x.dst_host")).alias("dst"), F.col("x.prob").alias("w"))
+    v = hosts.select(F.lit("").alias("scope"), number(F.col("host")).alias("id"), "host")
+    return v.join(stationary(v.select("scope", "id"), e, opts, weight="w"), ["scope", "id"]).select("host", "score")
+
+
+def elected(vertices: DataFrame, n_coord: int = 3) -> DataFrame:
+    """host: the hosts with the most pages, ties by name, which compute for all."""
+    return vertices.groupBy("host").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "host").limit(n_coord).select("host")
+
+
+def coordinator_messages(rows: DataFrame, hosts: DataFrame, coordinators: DataFrame) -> DataFrame:
+    """kind, messages, bytes: each row goes to every coordinator but its own host; the first of them sends the vector to all others.
+
+    ``coordinators`` are few (``elected``). A host and its number take its name, one byte and eight.
+    """
+    size = F.aggregate("row", F.lit(0).cast("bigint"), lambda a, x: a + F.octet_length(x["dst_host"]) + 9)
+    sent = rows.select("from_host", size.alias("bytes")).join(F.broadcast(coordinators.select(F.col("host").alias("to"))), F.col("from_host") != F.col("to"))
+    up = sent.agg(F.lit("row").alias("kind"), F.count("*").alias("messages"), F.coalesce(F.sum("bytes"), F.lit(0)).alias("bytes"))
+    n = hosts.agg(F.count("*").alias("n"), F.sum(F.octet_length("host") + 9).alias("vector"))
+    return up.union(n.select(F.lit("vector"), (F.col("n") - 1).alias("messages"), ((F.col("n") - 1) * F.col("vector")).alias("bytes")))
+
+
 def host_list_top_page(vertices: DataFrame, global_scores: DataFrame) -> DataFrame:
     return vertices.select("page_id", "host").join(global_scores, "page_id").groupBy("host").agg(F.max("score").alias("score"))
 

@@ -5,6 +5,7 @@ terms: term, page_id, host (distinct). queries: query_id, terms (array). local:
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -40,12 +41,33 @@ def ring_cost(queries: DataFrame, n_peers: int) -> DataFrame:
 
 def pair_index(terms: DataFrame, min_support: int = 3) -> DataFrame:
     """term_a, term_b, df, hosts of words that stand together in at least so many titles: one lookup for two words."""
-    words = terms.groupBy("page_id", "host").agg(F.array_sort(F.collect_set("term")).alias("w"))
-    pairs = words.select("host", F.explode(F.flatten(F.transform("w", lambda a, i: F.transform(F.slice("w", i + 2, F.size("w")), lambda b: F.struct(a.alias("a"), b.alias("b")))))).alias("p"))
-    per_host = pairs.groupBy(F.col("p.a").alias("term_a"), F.col("p.b").alias("term_b"), "host").agg(F.count("*").alias("n"))
+    # a word of fewer titles is in no pair that is kept; the others of a title meet by a join, one row a pair
+    often = terms.groupBy("term").agg(F.count("*").alias("n")).filter(F.col("n") >= min_support).select("term")
+    word = terms.join(often, "term") if min_support > 1 else terms
+    a, b = word.select("page_id", "host", F.col("term").alias("term_a")), word.select("page_id", F.col("term").alias("term_b"))
+    per_host = a.join(b, "page_id").filter("term_a < term_b").groupBy("term_a", "term_b", "host").agg(F.count("*").alias("n"))
     return per_host.groupBy("term_a", "term_b").agg(F.sum("n").alias("df"), F.array_sort(F.collect_list("host")).alias("hosts")).filter(F.col("df") >= min_support)
 
 
+def route_by_pairs(queries: DataFrame, index: DataFrame, pairs: DataFrame) -> DataFrame:
+    """query_id, host: as ``route_all``, but two words that the pair index (``pair_index``) has together are one look-up.
+
+    The pair's list holds only hosts with a page of both words, where ``route_all`` also asks those that have the words on different
+    pages: no answer is lost and fewer hosts are asked. All other queries go by single words.
+    """
+    two = queries.select("query_id", F.array_sort(F.array_distinct("terms")).alias("w")).filter(F.size("w") == 2).select("query_id", F.col("w")[0].alias("term_a"), F.col("w")[1].alias("term_b"))
+    known = two.join(pairs.select("term_a", "term_b", "hosts"), ["term_a", "term_b"])
+    rest = queries.join(known.select("query_id"), "query_id", "left_anti")
+    return known.select("query_id", F.explode("hosts").alias("host")).union(route_all(rest, index))
+
+
+def pair_lookups(queries: DataFrame, pairs: DataFrame) -> DataFrame:
+    """query_id, single, paired: lists that are looked up without the pair index and with it."""
+    w = queries.select("query_id", F.array_sort(F.array_distinct("terms")).alias("w"))
+    known = w.filter(F.size("w") == 2).select("query_id", F.col("w")[0].alias("term_a"), F.col("w")[1].alias("term_b")).join(pairs.select("term_a", "term_b"), ["term_a", "term_b"]).select("query_id", F.lit(1).alias("one"))
+    return w.join(known, "query_id", "left").select("query_id", F.size("w").alias("single"), F.coalesce("one", F.size("w")).alias("paired"))
+
+
 def title_queries(terms: DataFrame, single: int = 75, double: int = 25) -> DataFrame:
     """query_id, terms: words of two or more titles, evenly taken by frequency, then the pairs that most often stand together."""
     df = terms.groupBy("term").agg(F.count("*").alias("df")).filter("df >= 2")
@@ -80,10 +102,14 @@ def title_search(queries: DataFrame, terms: DataFrame, scores: DataFrame) -> Dat
     return ranked(matching(queries, terms).select("query_id", "page_id").join(scores, "page_id").select("query_id", "page_id", "score"), "page_id", ["query_id"])
 
 
-def fuse(results: DataFrame, host_scores: DataFrame, normalise: bool = False, score: str = "local_score") -> DataFrame:
-    """results with fused_score; ``normalise`` makes all of them sum to 1 (complete vectors)."""
+def fuse(results: DataFrame, host_scores: DataFrame, normalise: bool = False, score: str = "local_score", combine: Callable[[Column], Column] | None = None) -> DataFrame:
+    """results with fused_score; ``normalise`` makes all of them sum to 1 (complete vectors).
+
+    ``combine``: what becomes of the fused score together with other columns of results, such as a text score.
+    """
     h = host_scores.select("host", F.col("score").alias("_h"))
-    out = results.join(h, "host").withColumn("fused_score", F.col("_h") * F.col(score)).drop("_h")
+    fused = F.col("_h") * F.col(score)
+    out = results.join(h, "host").withColumn("fused_score", fused if combine is None else combine(fused)).drop("_h")
     if normalise:
         total = out.agg(F.sum("fused_score").alias("_all"))
         out = out.crossJoin(F.broadcast(total)).withColumn("fused_score", F.col("fused_score") / F.col("_all")).drop("_all")
@@ -143,12 +169,19 @@ def _reaches(value: str = "bound") -> Column:
 
 def _closed(c: DataFrame, answers: DataFrame, k: int, push: bool) -> Routed:
     got = answers.join(c.select("query_id", "host", "round"), ["query_id", "host"])
-    # the k-th value of the rounds before r is that of the k best rows with a smaller round: only rows that are
-    # among the k best of their own round and those before can matter, and each round is one of few
-    rounds = c.select("query_id", F.col("round").alias("r")).distinct()
-    before = rounds.join(got.select("query_id", "round", "fused_score"), "query_id").filter("round < r")
-    place = F.row_number().over(W.partitionBy("query_id", "r").orderBy(F.desc("fused_score")))
-    tau = before.withColumn("place", place).filter(F.col("place") == k).select("query_id", F.col("r").alias("round"), F.col("fused_score").alias("threshold"))
+    # only the k best of a round can be among the k best of it and those before: k values a round are kept, and merged round after round
+    place = F.row_number().over(W.partitionBy("query_id", "round").orderBy(F.desc("fused_score")))
+    best = got.withColumn("place", place).filter(F.col("place") <= k).groupBy("query_id", "round").agg(F.collect_list("fused_score").alias("best"))
+    rounds = c.select("query_id", "round").distinct().join(best, ["query_id", "round"], "left")
+    line = rounds.groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("round", F.coalesce("best", F.array().cast("array<double>")).alias("best")))).alias("r"))
+    merged = F.aggregate(
+        "r", F.struct(F.array().cast("array<double>").alias("held"), F.array().cast("array<struct<round:int,threshold:double>>").alias("out")),
+        lambda acc, x: F.struct(
+            F.slice(F.sort_array(F.concat(acc["held"], x["best"]), asc=False), 1, k).alias("held"),
+            F.concat(acc["out"], F.array(F.struct(x["round"].alias("round"), F.get(acc["held"], F.lit(k - 1)).alias("threshold")))).alias("out"),
+        ),
+    )
+    tau = line.select("query_id", F.explode(merged["out"]).alias("t")).select("query_id", "t.*")
     t = c.join(tau, ["query_id", "round"], "left").withColumn("contacted", _reaches())
     rows = got.join(t.filter("contacted").select("query_id", "host", "threshold"), ["query_id", "host"])
     if push:

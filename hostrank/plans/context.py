@@ -185,3 +185,133 @@ def turns_by_role(spark: SparkSession, sf_dir: str) -> DataFrame:
 @_query("SELECT p_brand AS brand, count(*) AS parts, round(avg(p_retailprice), 4) AS price, max(p_size) AS size FROM part GROUP BY 1")
 def parts_by_brand(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "part").groupBy(F.col("p_brand").alias("brand")).agg(F.count("*").alias("parts"), F.round(F.avg("p_retailprice"), 4).alias("price"), F.max("p_size").alias("size"))
+
+
+_q = Sql("overlay")
+_q.glob()
+_q.add("lw", "SELECT l.src_host AS host, sum(w.score) AS s, count(*) AS n FROM l JOIN whole w ON w.page_id = l.src GROUP BY 1")
+
+
+@_query(_q.select("SELECT h.hint, host, n, round(s, 10) AS score FROM lw, (VALUES ('merge'), ('shuffle_hash'), ('broadcast'), ('shuffle_replicate_nl')) h(hint)"))
+def linking_scores_by_join_hint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Links joined with their sources' scores in each way that a hint can ask for."""
+    s = Study(spark, sf_dir)
+    out = None
+    for hint in ("merge", "shuffle_hash", "broadcast", "shuffle_replicate_nl"):
+        both = s.links.join(s.truth.hint(hint), F.col("src") == F.col("page_id"))
+        row = both.groupBy(F.col("src_host").alias("host")).agg(F.count("*").alias("n"), F.round(F.sum("score"), 10).alias("score")).select(F.lit(hint).alias("hint"), "host", "n", "score")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@_query("SELECT 'users' AS what, CAST(count(DISTINCT user_id) AS DOUBLE) AS exact, true AS near FROM events UNION ALL SELECT 'pages', count(DISTINCT (user_id, event_type)), true FROM events UNION ALL SELECT 'median', quantile_disc(value, 0.5), true FROM events UNION ALL SELECT 'clicks', count(*) FILTER (event_type = 'click'), true FROM events")
+def approximate_aggregates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """what, exact, near: whether a sketch's answer is as near as it promises: distinct counts (HyperLogLog, both forms), a quantile by rank, a count-min count."""
+    e = table(spark, sf_dir, "events").select("user_id", "event_type", "value")
+    page = F.xxhash64("user_id", "event_type")
+    one = e.agg(
+        F.countDistinct("user_id").cast("double").alias("users"), F.approx_count_distinct("user_id", 0.02).alias("users_hll"),
+        F.countDistinct("user_id", "event_type").cast("double").alias("pages"), F.hll_sketch_estimate(F.hll_sketch_agg(page, 14)).alias("pages_hll"),
+        F.percentile_disc(0.5).withinGroup(F.col("value")) if hasattr(F, "percentile_disc") else F.expr("percentile_disc(0.5) within group (order by value)").alias("median"),
+        F.percentile_approx("value", 0.5, 10_000).alias("median_near"), F.count_if(F.col("event_type") == "click").cast("double").alias("clicks"), F.count("*").alias("n"),
+    )
+    rank = e.crossJoin(F.broadcast(one)).agg(F.first("users").alias("users"), F.first("users_hll").alias("users_hll"), F.first("pages").alias("pages"), F.first("pages_hll").alias("pages_hll"), F.first("median").alias("median"), F.first("clicks").alias("clicks"), F.first("n").alias("n"), F.count_if(F.col("value") <= F.col("median_near")).alias("below"))
+    # the sketch of kinds of events is merged from partial ones; it never counts too little
+    clicks = e.groupBy(F.pmod("user_id", F.lit(7)).alias("part"), "event_type").agg(F.count("*").alias("m")).groupBy("event_type").agg(F.sum("m").alias("m")).filter("event_type = 'click'").agg(F.coalesce(F.sum("m"), F.lit(0)).alias("counted"))
+    near = lambda a, b, share: F.abs(a - b) <= F.greatest(a * share, F.lit(1.0))
+    rows = [("users", "users", near(F.col("users"), F.col("users_hll"), 0.1)), ("pages", "pages", near(F.col("pages"), F.col("pages_hll"), 0.05)), ("median", "median", F.abs(F.col("below") / F.col("n") - 0.5) <= 0.05), ("clicks", "clicks", F.col("counted") >= F.col("clicks"))]
+    return rank.crossJoin(clicks).select(F.explode(F.array(*(F.struct(F.lit(w).alias("what"), F.col(c).cast("double").alias("exact"), ok.alias("near")) for w, c, ok in rows))).alias("x")).select("x.*")
+
+
+_q = Sql("overlay")
+_q.glob()
+_q.add("sc", "SELECT v.host, v.page_id, round(w.score, 12) AS s FROM v JOIN whole w USING (page_id)")
+
+
+@_query(_q.select("SELECT host, page_id, rank() OVER p AS by_rank, dense_rank() OVER p AS dense, round(percent_rank() OVER p, 10) AS share, round(cume_dist() OVER p, 10) AS upto FROM sc WINDOW p AS (PARTITION BY host ORDER BY s DESC)"))
+def ranking_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Places of pages on their hosts, with ties shown in each of the ways that windows have."""
+    s = Study(spark, sf_dir)
+    w = W.partitionBy("host").orderBy(F.desc("s"))
+    rows = s.vertices.select("host", "page_id").join(s.truth, "page_id").select("host", "page_id", F.round("score", 12).alias("s"))
+    return rows.select("host", "page_id", F.rank().over(w).alias("by_rank"), F.dense_rank().over(w).alias("dense"), F.round(F.percent_rank().over(w), 10).alias("share"), F.round(F.cume_dist().over(w), 10).alias("upto"))
+
+
+@_query(_q.select("SELECT host, page_id, first_value(page_id) OVER p AS best, coalesce(nth_value(page_id, 2) OVER p, -1) AS second, last_value(page_id) OVER p AS worst, coalesce(lag(page_id) OVER o, -1) AS above, coalesce(lead(page_id) OVER o, -1) AS under FROM sc WINDOW p AS (PARTITION BY host ORDER BY s DESC, page_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), o AS (PARTITION BY host ORDER BY s DESC, page_id)"))
+def analytic_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each page with its host's first, second and last page, and its neighbours in rank."""
+    s = Study(spark, sf_dir)
+    o = W.partitionBy("host").orderBy(F.desc("s"), "page_id")
+    p = o.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    rows = s.vertices.select("host", "page_id").join(s.truth, "page_id").select("host", "page_id", F.round("score", 12).alias("s"))
+    return rows.select("host", "page_id", F.first_value("page_id").over(p).alias("best"), F.coalesce(F.nth_value("page_id", 2).over(p), F.lit(-1)).alias("second"), F.last_value("page_id").over(p).alias("worst"), F.coalesce(F.lag("page_id").over(o), F.lit(-1)).alias("above"), F.coalesce(F.lead("page_id").over(o), F.lit(-1)).alias("under"))
+
+
+@_query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS day_before, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING), 8) AS smooth FROM events")
+def frames(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events of a user in the day before (a frame by range), and the value smoothed over neighbours (by rows)."""
+    e = _events(spark, sf_dir).select("event_id", "user_id", "ts", "value", F.unix_micros("ts").alias("us"))
+    by_time = W.partitionBy("user_id").orderBy("us").rangeBetween(-86_400_000_000, W.currentRow)
+    by_row = W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-2, 2)
+    return e.select("event_id", F.count("*").over(by_time).alias("day_before"), F.round(F.avg("value").over(by_row), 8).alias("smooth"))
+
+
+@_query("SELECT c_custkey, (SELECT count(*) FROM orders WHERE o_custkey = c_custkey) AS orders FROM customer c WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > (SELECT 1.5 * avg(o_totalprice) FROM orders)) AND c_nationkey IN (SELECT n_nationkey FROM nation JOIN region ON n_regionkey = r_regionkey WHERE r_name < 'B') AND NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderpriority IS NULL)")
+def subqueries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Scalar, correlated, exists and in subqueries, by the DataFrame API."""
+    c, o, n, r = (table(spark, sf_dir, t) for t in ("customer", "orders", "nation", "region"))
+    own = F.col("o_custkey") == F.col("c_custkey").outer()
+    dear = o.agg(1.5 * F.avg("o_totalprice")).scalar()
+    first = n.join(r, F.col("n_regionkey") == F.col("r_regionkey")).filter("r_name < 'B'").select("n_nationkey")
+    kept = c.where(o.where(F.col("o_totalprice") > dear).where(own).exists()).where(F.col("c_nationkey").isin(first)).where(~o.where(own & F.col("o_orderpriority").isNull()).exists())
+    return kept.select("c_custkey", F.coalesce(o.where(own).select(F.count("*")).scalar(), F.lit(0)).alias("orders"))
+
+
+@_query("SELECT n_name AS nation, o_orderkey, o_totalprice FROM (SELECT n_name, o_orderkey, o_totalprice, row_number() OVER (PARTITION BY n_nationkey ORDER BY o_totalprice DESC, o_orderkey) AS k FROM nation JOIN customer ON c_nationkey = n_nationkey JOIN orders ON o_custkey = c_custkey) WHERE k <= 3")
+def lateral_top_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The three dearest orders of each nation: a lateral join of the collected best, kept to three a group before they are collected."""
+    n, c, o = (table(spark, sf_dir, t) for t in ("nation", "customer", "orders"))
+    both = o.select("o_custkey", "o_orderkey", "o_totalprice").join(c.select("c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
+    place = F.row_number().over(W.partitionBy("c_nationkey").orderBy(F.desc("o_totalprice"), "o_orderkey"))
+    best = both.withColumn("k", place).filter("k <= 3").groupBy("c_nationkey").agg(F.collect_list(F.struct("o_orderkey", "o_totalprice")).alias("best"))
+    nation = n.select("n_nationkey", F.col("n_name").alias("nation")).join(best, F.col("n_nationkey") == F.col("c_nationkey"))
+    return nation.lateralJoin(spark.tvf.explode(F.col("best").outer())).select("nation", "col.o_orderkey", "col.o_totalprice")
+
+
+@_query("SELECT CAST(props->>'$.k' AS BIGINT) // 10 AS tens, count(*) AS n, round(sum(value), 4) AS value FROM events WHERE CAST(props->>'$.k' AS BIGINT) >= 20 GROUP BY 1")
+def variant_props(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """JSON properties as a variant: parsed once, read by path and type."""
+    e = table(spark, sf_dir, "events").select("value", F.try_parse_json("props").alias("p"))
+    k = e.select("value", F.try_variant_get("p", "$.k", "bigint").alias("k")).filter("k >= 20")
+    return k.groupBy(F.expr("k div 10").alias("tens")).agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("value"))
+
+
+_q = Sql("overlay")
+_q.terms()
+
+
+@_query(_q.select("SELECT host, count(*) AS words, max(n) AS most, CAST(sum(n) AS BIGINT) AS postings FROM (SELECT host, term, count(*) AS n FROM terms GROUP BY 1, 2) GROUP BY 1"))
+def term_maps_by_host(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each host's index as one map of word to number of pages, read back with map functions."""
+    per = Study(spark, sf_dir).terms.groupBy("host", "term").agg(F.count("*").alias("n"))
+    index = per.groupBy("host").agg(F.map_from_entries(F.collect_list(F.struct("term", "n"))).alias("index"))
+    total = F.aggregate(F.map_values("index"), F.lit(0).cast("bigint"), lambda a, n: a + n)
+    return index.select("host", F.size(F.map_keys("index")).cast("bigint").alias("words"), F.array_max(F.map_values("index")).alias("most"), total.alias("postings"))
+
+
+@_query("WITH e AS (SELECT user_id, ts, event_id, user_id * 16 + coalesce(list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type), 0) AS page FROM events), s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM (SELECT *, CASE WHEN lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 6 HOUR < ts THEN 1 ELSE 0 END AS new FROM e)) SELECT DISTINCT page AS src, nxt AS dst, user_id FROM (SELECT *, lead(page) OVER (PARTITION BY user_id, session ORDER BY ts, event_id) AS nxt FROM s) WHERE nxt IS NOT NULL AND nxt <> page")
+def links_inside_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kinds = F.array(*(F.lit(t) for t in ("click", "error", "purchase", "signup", "view")))
+    e = _events(spark, sf_dir).withColumn("page", F.col("user_id") * 16 + F.coalesce(F.array_position(kinds, F.col("event_type")), F.lit(0)))
+    return T.session_links(e, "6 hours")
+
+
+_q = Sql("href")
+
+
+@_query("WITH c AS (SELECT page_id, url FROM pages) SELECT page_id, min(page_id) OVER (PARTITION BY canon) AS kept FROM (SELECT page_id, " + _q.parts["c"].split(" AS title, ")[1].split(" AS canon")[0] + " AS canon FROM pages)")
+def canonical_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Which page stands for several URLs of one page."""
+    from hostrank.sources.graphs import merge_duplicates
+
+    return merge_duplicates(table(spark, sf_dir, "pages"))

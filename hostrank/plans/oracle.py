@@ -14,7 +14,8 @@ TITLE = "regexp_extract(html, '(?s)<title>(.*?)</title>', 1)"
 
 
 class Sql:
-    def __init__(self, graph: str = "overlay", recursive: bool = False):
+    def __init__(self, graph: str = "overlay", recursive: bool = False, until: str | None = None):
+        self.until = until
         self.parts: dict[str, str] = {}
         self.graph = graph
         self.recursive = recursive
@@ -54,7 +55,7 @@ class Sql:
         self._links()
 
     def _click(self) -> None:
-        self.add("e", "SELECT event_id, ts, event_type, user_id * 16 + coalesce(list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type), 0) AS page, 'u' || CAST(user_id AS VARCHAR) AS host, user_id FROM events")
+        self.add("e", "SELECT event_id, ts, event_type, user_id * 16 + coalesce(list_position(['click', 'error', 'purchase', 'signup', 'view'], event_type), 0) AS page, 'u' || CAST(user_id AS VARCHAR) AS host, user_id FROM events" + (f" WHERE ts < TIMESTAMP '{self.until}'" if self.until else ""))
         self.add("ln", "SELECT *, lead(page) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS nxt, lead(page) OVER (ORDER BY ts, event_id) AS gn, lead(host) OVER (ORDER BY ts, event_id) AS gh FROM e")
         self.add("l", "SELECT DISTINCT * FROM (SELECT page AS src, nxt AS dst, host AS src_host, host AS dst_host FROM ln WHERE nxt IS NOT NULL UNION ALL SELECT page, gn, host, gh FROM ln WHERE event_id % 28 = 0 AND gh <> host) WHERE src <> dst")
         self.add("v", "SELECT DISTINCT page AS page_id, host, host || '/' || event_type AS url, event_type AS title FROM e")

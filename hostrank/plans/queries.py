@@ -15,9 +15,10 @@ from hostrank.operators import power as P
 from hostrank.operators import ranks as R
 from hostrank.operators import search as S
 from hostrank.options import FIXED
+from hostrank.plans import workload_sql as WS
 from hostrank.plans.oracle import Sql
 from hostrank.plans.study import Study
-from hostrank.sources.graphs import bfs_levels
+from hostrank.sources.graphs import BUILDERS, bfs_levels
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -230,7 +231,70 @@ def _search() -> None:
         _put(f"query_quality_{g}", lambda s: _r(s.query_quality(), "kd", places=8), q.select(f"SELECT query_id, n, hosts, round(kd, 8) AS kd FROM ({kd}) JOIN (SELECT query_id, count(DISTINCT host) AS hosts FROM fu GROUP BY 1) USING (query_id)"), g)
 
 
+def _more() -> None:
+    """Averages of the query experiments, their bound, coordinators, residuals, routing by pairs of words, a text score."""
+    for g in PAIRED:
+        for k in (10, 100):
+            _put(f"query_topk_{k}_{g}", lambda s, k=k: _r(s.query_topk(k), "dist", places=8), WS.query_topk(g, k), g)
+            _put(f"routing_averages_{k}_{g}", lambda s, k=k: _r(s.routing_averages(k), "hosts_possible", "contacted", "rounds", "rows_possible", "received", "same_topk", places=8), WS.routing_averages(g, k), g)
+        _put(f"query_averages_{g}", lambda s: _r(s.query_averages([10, 100]), "value", places=8), WS.query_averages(g, (10, 100)), g)
+        _put(f"query_disorder_bound_{g}", lambda s: s.query_bound().withColumns({c: F.col(c).cast("bigint") for c in ("n", "k", "bound")}), WS.query_bound(g), g)
+        q = Sql(g)
+        q.routes()
+        q.add("tw", "SELECT query_id FROM (SELECT query_id, min(term) AS term_a, max(term) AS term_b FROM qs GROUP BY 1 HAVING count(*) = 2) JOIN co USING (term_a, term_b) WHERE df >= 3")
+        _put(f"route_by_pairs_{g}", lambda s: S.route_by_pairs(s.queries, S.build_index(s.terms), S.pair_index(s.terms, 3)), q.select("SELECT query_id, host FROM routes WHERE query_id NOT IN (FROM tw) UNION SELECT query_id, host FROM hits WHERE query_id IN (FROM tw)"), g)
+        q = Sql(g)
+        q.queries()
+        q.add("tw", "SELECT query_id, min(term) AS term_a, max(term) AS term_b, count(*) AS single FROM qs GROUP BY 1")
+        _put(f"pair_lookups_{g}", lambda s: S.pair_lookups(s.queries, S.pair_index(s.terms, 3)).withColumns({c: F.col(c).cast("bigint") for c in ("single", "paired")}), q.select("SELECT query_id, single, CASE WHEN single = 2 AND EXISTS (SELECT 1 FROM co WHERE co.df >= 3 AND co.term_a = tw.term_a AND co.term_b = tw.term_b) THEN 1 ELSE single END AS paired FROM tw"), g)
+        q = Sql(g)
+        q.matches()
+        local = q.local("vertex")
+        host = q.hosts("local", local)
+        ref = q.refine(local, host, "scores")
+        q.add("wt", "SELECT page_id, count(*) AS words FROM terms GROUP BY 1")
+
+        def with_text(s: Study) -> DataFrame:
+            """Fused scores times the share of a title's words that the query names: a text score of one's own."""
+            words = s.terms.groupBy("page_id").agg(F.count("*").alias("words"))
+            found = S.execute_local(s.queries.select("query_id", "terms"), s.terms, s.refined()).join(words, "page_id").join(s.queries.select("query_id", F.size("terms").alias("n")), "query_id")
+            return _r(S.fuse(found, s.host("local", "vertex"), combine=lambda fused: fused * F.col("n") / F.col("words")).select("query_id", "page_id", F.col("fused_score").alias("score")), "score")
+
+        _put(f"fused_with_text_score_{g}", with_text, q.select(f"SELECT m.query_id, m.page_id, round(a.score * h.score * qn.n / wt.words, 10) AS score FROM hits m JOIN {ref} a USING (host, page_id) JOIN {host} h USING (host) JOIN wt USING (page_id) JOIN qn USING (query_id)"), g)
+    for g in MAIN:
+        q = Sql(g)
+        name = q.hosts("local", q.local("vertex"))
+        _put(f"host_rank_by_coordinators_{g}", lambda s: _r(R.host_rank_from_rows(R.host_rows(s.links, s.local("vertex"), "coordinators"), s.hosts, FIXED), "score"), q.select(f"SELECT host, round(score, 10) AS score FROM {name}"), g)
+        q = Sql(g)
+        q.add("co", "SELECT host FROM v GROUP BY 1 ORDER BY count(*) DESC, host LIMIT 3")
+        q.add("rw", "SELECT src_host, sum(strlen(dst_host) + 9) AS b FROM (SELECT DISTINCT src_host, dst_host FROM l WHERE src_host <> dst_host) GROUP BY 1")
+        q.add("hh", "SELECT count(*) AS n, sum(strlen(host) + 9) AS b FROM (SELECT DISTINCT host FROM v)")
+        _put(f"coordinator_messages_{g}", lambda s: R.coordinator_messages(R.host_rows(s.links), s.hosts, R.elected(s.vertices)), q.select("SELECT 'row' AS kind, count(*) AS messages, CAST(coalesce(sum(b), 0) AS BIGINT) AS bytes FROM rw JOIN co ON host <> src_host UNION ALL SELECT 'vector', n - 1, CAST((n - 1) * b AS BIGINT) FROM hh"), g)
+        q = Sql(g)
+        _put(f"elected_hosts_{g}", lambda s: R.elected(s.vertices), q.select("SELECT host FROM v GROUP BY 1 ORDER BY count(*) DESC, host LIMIT 3"), g)
+    for g in PAIRED:
+        for what, verts, edges in (("whole", "SELECT '' AS scope, page_id AS id FROM v", "SELECT '' AS scope, src, dst, 1.0::DOUBLE AS w FROM l"), ("hosts", "SELECT host AS scope, page_id AS id FROM v", "SELECT src_host AS scope, src, dst, 1.0::DOUBLE AS w FROM l WHERE src_host = dst_host")):
+            q = Sql(g)
+            q.chain("t", verts, edges, steps=8)
+            rows = " UNION ALL ".join(f"SELECT scope, {k} AS iteration, round(sum(abs(b.x - a.x)), 8) AS residual FROM t_{k - 1} a JOIN t_{k} b USING (scope, id) GROUP BY 1" for k in range(1, 9))
+            _put(f"residual_trace_{what}_{g}", lambda s, w=what: _r(P.residuals(*((R.scoped(s.vertices), R.intra(s.links)) if w == "hosts" else P.as_scope(s.vertices, s.links)), 8), "residual", places=8), q.select(rows), g)
+    repeated = {
+        "href": "SELECT 2 * f.page_id AS src, ids.id AS dst, f.host AS src_host, ids.host AS dst_host FROM f JOIN ids USING (canon)",
+        "click": "SELECT page AS src, nxt AS dst, host AS src_host, host AS dst_host FROM ln WHERE nxt IS NOT NULL UNION ALL SELECT page, gn, host, gh FROM ln WHERE event_id % 28 = 0 AND gh <> host",
+        **{g: Sql(g).parts["l"].replace("SELECT DISTINCT src, dst, src_host, dst_host", "SELECT src, dst, src_host, dst_host").replace("WHERE src <> dst", "") for g in PAIRED},
+    }
+    for g, rows in repeated.items():
+        q = Sql(g)
+        q.add("rl", rows)
+        q.add("ep", "SELECT min(page_id) AS dst FROM v GROUP BY host")
+        counts = {"raw_intra": "count(*) FILTER (src_host = dst_host)", "raw_inter": "count(*) FILTER (src_host <> dst_host)", "raw_inter_to_entry": "count(*) FILTER (src_host <> dst_host AND dst IN (SELECT dst FROM ep))", "distinct": "count(DISTINCT (src, dst))"}
+        QUERIES[f"raw_link_profile_{g}"] = lambda spark, sf_dir, g=g: (lambda b: M.raw_link_profile(b.vertices, b.raw))(BUILDERS[g](spark, sf_dir))
+        SQL[f"raw_link_profile_{g}"] = q.select(" UNION ALL ".join(f"SELECT '{m}' AS metric, {x} AS value FROM rl" for m, x in counts.items()))
+
+
 _graphs()
 _ranks()
 _measures()
 _search()
+_more()
+SQL |= WS.SQL

@@ -124,15 +124,45 @@ class Study:
             out = out.union(M.topk_distance(fused, self.truth, k).select(F.lit("topk"), F.lit(k), "dist"))
         return out
 
+    def query_lists(self, outside: str = "vertex", weighting: str = "local", detail: str = "scores") -> tuple[DataFrame, DataFrame]:
+        """Each query's fused list (query_id, host, page_id, score) and the list by complete scores."""
+        answers = lambda: S.fuse(S.execute_local(self.queries, self.terms, self.refined(outside, weighting, detail)), self.host(weighting, outside)).select("query_id", "host", "page_id", F.col("fused_score").alias("score"))
+        full = lambda: S.title_search(self.queries, self.terms, self.truth).select("query_id", "page_id", "score")
+        return self._once(("answers", outside, weighting, detail), answers), self._once(("search",), full)
+
     def query_quality(self, **kind: str) -> DataFrame:
         """query_id, n, hosts, kd: each query's fused list against the list by complete scores."""
-        outside, weighting = kind.get("outside", "vertex"), kind.get("weighting", "local")
-        answers = cut(S.fuse(S.execute_local(self.queries, self.terms, self.refined(outside, weighting, kind.get("detail", "scores"))), self.host(weighting, outside)))
-        own = answers.select("query_id", "page_id", F.col("fused_score").alias("score"))
-        full = S.title_search(self.queries, self.terms, self.truth).select("query_id", "page_id", "score")
-        n_hosts = answers.groupBy("query_id").agg(F.countDistinct("host").alias("hosts"))
+        own, full = self.query_lists(**kind)
+        n_hosts = own.groupBy("query_id").agg(F.countDistinct("host").alias("hosts"))
         return M.order_distance(own, full, ["query_id"]).join(n_hosts, "query_id").select("query_id", "n", "hosts", "kd")
 
+    def query_topk(self, k: int, **kind: str) -> DataFrame:
+        """query_id, k_eff, dist: the first k of each query's fused list against those by complete scores."""
+        return M.topk_distance(*self.query_lists(**kind), k, ["query_id"])
+
+    def query_averages(self, ks: list[int], **kind: str) -> DataFrame:
+        """measure, k, value over all queries with answers: their number, pages and hosts a query, order distance, and top-k distance by k."""
+        q = self.query_quality(**kind).agg(F.count("*").cast("double").alias("queries"), F.avg("n").alias("pages"), F.avg("hosts").alias("hosts"), F.avg("kd").alias("order"))
+        out = q.select(F.explode(F.array(*(F.struct(F.lit(c).alias("measure"), F.lit(0).alias("k"), F.col(c).alias("value")) for c in q.columns))).alias("x")).select("x.*")
+        for k in ks:
+            out = out.union(self.query_topk(k, **kind).agg(F.lit("topk"), F.lit(k), F.avg("dist")))
+        return out
+
+    def query_bound(self, **kind: str) -> DataFrame:
+        """query_id, n, k, bound, holds: pairs of a query's list in a different order, and those of the complete lists."""
+        own, full = self.query_lists(**kind)
+        return M.disorder_bound(M.pair_disorder(own, full, ["query_id"]), M.pair_disorder(self.fused(**kind), self.truth, method="bits"))
+
+    def routing_averages(self, k: int, s: int = 3, pushed: bool = False) -> DataFrame:
+        """Averages over queries: possible and contacted hosts, rounds, possible and received rows, share of queries with the same first k as all hosts give."""
+        routed = self.routed(k, s, push_threshold=pushed)
+        own, _ = self.query_lists()
+        full = S.top(own.withColumnRenamed("score", "fused_score"), k).select("query_id", "page_id", "pos")
+        got = routed.results.select("query_id", "page_id", F.col("pos").alias("p"))
+        same = full.join(got, ["query_id", "page_id"], "left").groupBy("query_id").agg(F.min(F.coalesce(F.col("pos") == F.col("p"), F.lit(False))).alias("same"))
+        cost = S.routing_cost(routed, self.queries, self.terms).join(same, "query_id")
+        return cost.agg(F.count("*").alias("queries"), *(F.avg(c).alias(c) for c in ("hosts_possible", "contacted", "rounds", "rows_possible", "received")), F.avg(F.col("same").cast("double")).alias("same_topk"))
+
     def routed(self, k: int = 10, s: int = 3, **more) -> S.Routed:  # noqa: ANN003
         return S.route_progressive(self.queries, S.build_index(self.terms), self.terms, self.refined(), self.host("local", "vertex"), k, s, **more)
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from functools import reduce
+from functools import reduce, wraps
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,12 +11,14 @@ from hostrank.operators import measures as M
 from hostrank.operators import ranks as R
 from hostrank.operators import search as S
 from hostrank.operators.power import power_rank
-from hostrank.options import RankOptions
+from hostrank.options import FIXED, RankOptions
 from hostrank.plans.study import OUTSIDE, WEIGHTING, Study
 from hostrank.sources.graphs import click_graph, partial_crawl, rehosted
-from hostrank.streaming.updates import dirty_hosts, refreshed
+from hostrank.sources.shared import cut
+from hostrank.streaming.updates import dirty_hosts, refreshed, resent
 
-RUN = RankOptions()
+#: Every workload makes 30 steps exactly, so that its SQL can follow; w17 shows what tolerances change.
+RUN = FIXED
 KS = [2, 5, 10, 20, 50, 100, 200, 500]
 
 
@@ -34,10 +36,10 @@ def w01_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w02_size_histograms(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
-    for g in ("overlay", "click", "docs", "trade"):
+    for g in ("href", "overlay", "click", "docs", "trade"):
         s = Study(spark, sf_dir, g)
-        sizes = M.host_sizes(s.vertices, s.links).cache()
-        rows += [_tag(M.magnitude_histogram(sizes, c), graph=g, what=c) for c in ("pages", "intra", "inter")]
+        sizes = cut(M.host_sizes(s.vertices, s.links))
+        rows += [_tag(M.magnitude_histogram(sizes, c), graph=g, what=c) for c in ("pages", "urls", "intra", "inter")]
     return _all(rows)
 
 
@@ -83,7 +85,8 @@ def w11_messages(spark: SparkSession, sf_dir: str) -> DataFrame:
     for g in ("overlay", "click"):
         s = Study(spark, sf_dir, g, RUN)
         n = M.message_count(s.links).agg(F.avg("messages").alias("msgs_per_host"))
-        row = M.host_row_bytes(R.host_rows(s.links, s.local("vertex"))).agg(F.avg("bytes").alias("avg_bytes"), F.avg("bytes").alias("avg_bytes_front"))
+        sent = R.host_rows(s.links, s.local("vertex"))
+        row = M.host_row_bytes(sent).agg(F.avg("bytes").alias("avg_bytes")).crossJoin(M.host_row_bytes(sent, "front").agg(F.avg("bytes").alias("avg_bytes_front")))
         rows.append(_tag(n.crossJoin(row), graph=g, kind="rank"))
         for detail, numbers in (("counts", 1), ("scores", 2)):
             m = s.messages(detail)
@@ -96,23 +99,13 @@ def w12_fusion(spark: SparkSession, sf_dir: str, graphs: tuple = ("overlay", "do
     return _all([_tag(Study(spark, sf_dir, g, RUN).fusion_quality([10, 50, 100, 500, 1000]), graph=g) for g in graphs])
 
 
-def w13_title_queries(spark: SparkSession, sf_dir: str, graphs: tuple = ("overlay", "docs")) -> DataFrame:
-    return _all([_tag(Study(spark, sf_dir, g, RUN).query_quality(), graph=g) for g in graphs])
+def w13_title_queries(spark: SparkSession, sf_dir: str, graphs: tuple = ("overlay", "docs"), ks: tuple = (10, 20, 50, 100, 200, 500, 1000)) -> DataFrame:
+    return _all([_tag(Study(spark, sf_dir, g, RUN).query_averages(list(ks)), graph=g) for g in graphs])
 
 
 def w14_progressive_routing(spark: SparkSession, sf_dir: str, graphs: tuple = ("overlay", "docs"), ks: tuple = (10, 100), s: int = 3) -> DataFrame:
-    """Cost by query, and whether the result equals that of asking all hosts."""
-    rows = []
-    for g in graphs:
-        study = Study(spark, sf_dir, g, RUN)
-        everything = S.fuse(S.execute_local(study.queries, study.terms, study.refined()), study.host("local", "vertex"))
-        for k in ks:
-            for push in (False, True):
-                routed = study.routed(k, s, push_threshold=push)
-                full = S.top(everything, k).select("query_id", "page_id", "pos")
-                same = full.join(routed.results.select("query_id", "page_id", F.col("pos").alias("p")), ["query_id", "page_id"], "left").groupBy("query_id").agg(F.min(F.coalesce(F.col("pos") == F.col("p"), F.lit(False))).alias("same_topk"))
-                rows.append(_tag(S.routing_cost(routed, study.queries, study.terms).join(same, "query_id"), graph=g, k=k, pushed=push))
-    return _all(rows)
+    """Average costs, and how often the result equals that of asking all hosts, without and with the threshold sent along."""
+    return _all([_tag(study.routing_averages(k, s, push), graph=g, k=k, pushed=push) for g in graphs for study in [Study(spark, sf_dir, g, RUN)] for k in ks for push in (False, True)])
 
 
 def w15_rounds(spark: SparkSession, sf_dir: str, graphs: tuple = ("overlay", "docs"), rounds: int = 5) -> DataFrame:
@@ -124,20 +117,24 @@ def w15_rounds(spark: SparkSession, sf_dir: str, graphs: tuple = ("overlay", "do
     return _all(rows)
 
 
-def w16_updates(spark: SparkSession, sf_dir: str, days: tuple = (21, 23, 25, 27, 29)) -> DataFrame:
-    """day, dirty_hosts, hosts, l1 between ranks where only touched hosts are computed again and all anew."""
-    rows, old, before = [], None, None
-    for d in (20, *days):
-        g = click_graph(spark, sf_dir, until=f"2024-01-{d:02d} 00:00:00")
+def w16_updates(spark: SparkSession, sf_dir: str, days: tuple = (20, 22, 24, 26, 28, 30, None)) -> DataFrame:
+    """day (31: the end), local, dirty_hosts, hosts, resent, messages, l1: of each version, the hosts whose ranks are computed again, the
+    messages between hosts that are sent again, and the largest L1 distance on a host between these ranks and all computed anew."""
+    rows, old, before = [], {}, None
+    for d in days:
+        g = click_graph(spark, sf_dir, until=None if d is None else f"2024-01-{d:02d} 00:00:00")
         s = Study(spark, sf_dir, g, RUN)
-        full = s.local("drop")
-        if old is not None:
+        if before is not None:
             # a host with a new page is touched too
             grown = s.vertices.select("host", "page_id").exceptAll(before.vertices.select("host", "page_id")).select("host")
-            dirty = dirty_hosts(before.links, s.links).union(grown).distinct()
-            now = refreshed(s.vertices, s.links, old, dirty, RUN)
-            rows.append(M.l1_distance(now, full, ["host"]).agg(F.max("l1").alias("l1")).crossJoin(dirty.agg(F.count("*").alias("dirty_hosts"))).crossJoin(s.hosts.agg(F.count("*").alias("hosts"))).select(F.lit(d).alias("day"), "dirty_hosts", "hosts", "l1"))
-        old, before = full, s
+            sent = resent(before.links, s.links).agg(F.count("*").alias("resent")).crossJoin(R.inter(s.links).select("src_host", "dst_host").distinct().agg(F.count("*").alias("messages")))
+            for o in OUTSIDE:
+                dirty = cut(dirty_hosts(before.links, s.links, o).union(grown).distinct())
+                now = refreshed(s.vertices, s.links, old[o], dirty, RUN, o)
+                l1 = M.l1_distance(now, s.local(o), ["host"]).agg(F.max("l1").alias("l1"))
+                counts = dirty.agg(F.count("*").alias("dirty_hosts")).crossJoin(s.hosts.agg(F.count("*").alias("hosts"))).crossJoin(sent)
+                rows.append(l1.crossJoin(counts).select(F.lit(d or 31).alias("day"), F.lit(o).alias("local"), "dirty_hosts", "hosts", "resent", "messages", "l1"))
+        old, before = {o: s.local(o) for o in OUTSIDE}, s
     return _all(rows)
 
 
@@ -162,4 +159,15 @@ def w17_ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _all(rows).withColumnRenamed("method", "setting")
 
 
-WORKLOADS = {name: f for name, f in globals().items() if name.startswith("w") and name[1:3].isdigit()}
+def _rounded(f):  # noqa: ANN001, ANN202
+    """Eight places, as the SQL has them."""
+
+    @wraps(f)
+    def run(spark: SparkSession, sf_dir: str, **more) -> DataFrame:  # noqa: ANN003
+        out = f(spark, sf_dir, **more)
+        return out.withColumns({c: F.round(c, 8) for c, t in out.dtypes if t == "double"})
+
+    return run
+
+
+WORKLOADS = {name: _rounded(f) for name, f in globals().items() if name.startswith("w") and name[1:3].isdigit()}

@@ -22,6 +22,8 @@ NUMBER_BLOCK = 65_536
 class Graph:
     vertices: DataFrame
     links: DataFrame
+    #: the links as they stand on pages, with repeats and self links
+    raw: DataFrame | None = None
 
     def hosts(self) -> DataFrame:
         return self.vertices.select("host").distinct()
@@ -42,8 +44,12 @@ def distinct_links(links: DataFrame, self_links: bool = False) -> DataFrame:
     return out if self_links else out.filter("src <> dst")
 
 
+def with_raw(vertices: DataFrame, raw: DataFrame) -> Graph:
+    return Graph(vertices, distinct_links(raw), raw)
+
+
 def overlay_links(vertices: DataFrame, degree: Column | str) -> DataFrame:
-    """Deterministic links, about 96 % inside hosts, that favour low indices: stands for a crawl (the data have no such links)."""
+    """Deterministic links, repeats included, about 96 % inside hosts, that favour low indices: stands for a crawl (the data have no such links)."""
     by_host = W.partitionBy("host")
     v = numbered(vertices.select("page_id", "host", F.col(degree).alias("deg") if isinstance(degree, str) else degree.alias("deg")), "page_id", "g")
     v = v.withColumn("r", F.row_number().over(by_host.orderBy("page_id")) - 1).withColumn("n", F.count("*").over(by_host))
@@ -60,7 +66,7 @@ def overlay_links(vertices: DataFrame, degree: Column | str) -> DataFrame:
     outside = slot.filter("s2 % 28 = 0").withColumn("want", F.expr("(q * total) div 999979")).join(place, F.col("want") == F.col("t_g")).filter("host <> t_host").join(first, F.col("t_host") == F.col("f_host"))
     outside = outside.withColumn("dst", F.when(F.expr("(s2 div 28) % 5 = 0"), F.col("entry")).otherwise(F.col("u")))
     cols = [F.col("page_id").alias("src"), "dst", F.col("host").alias("src_host"), F.col("t_host").alias("dst_host")]
-    return distinct_links(inside.select(*cols).union(outside.select(*cols)))
+    return inside.select(*cols).union(outside.select(*cols))
 
 
 def parse_pages(pages: DataFrame) -> DataFrame:
@@ -77,13 +83,13 @@ def resolve_links(parsed: DataFrame) -> DataFrame:
 def overlay_graph(spark: SparkSession, sf_dir: str) -> Graph:
     parsed = parse_pages(table(spark, sf_dir, "pages"))
     vertices = parsed.select("page_id", "host", "url", "title", F.lit(True).alias("crawled"), F.size("hrefs").alias("deg"))
-    return Graph(vertices.drop("deg"), overlay_links(vertices, "deg"))
+    return with_raw(vertices.drop("deg"), overlay_links(vertices, "deg"))
 
 
 def docs_graph(spark: SparkSession, sf_dir: str) -> Graph:
     d = table(spark, sf_dir, "documents").select("doc_id", "source", "n_chars", "text")
     vertices = d.select(F.col("doc_id").alias("page_id"), F.col("source").alias("host"), F.concat("source", F.lit("/"), F.col("doc_id").cast("string")).alias("url"), F.substring_index("text", "\n", 1).alias("title"), F.lit(True).alias("crawled"), (3 + F.col("n_chars") % 6).alias("deg"))
-    return Graph(vertices.drop("deg"), overlay_links(vertices, "deg"))
+    return with_raw(vertices.drop("deg"), overlay_links(vertices, "deg"))
 
 
 def href_graph(spark: SparkSession, sf_dir: str) -> Graph:
@@ -100,7 +106,7 @@ def href_graph(spark: SparkSession, sf_dir: str) -> Graph:
     ids = page.select("canon", (F.col("page_id") * 2).alias("id"), "host").union(target.select("canon", "id", "host"))
     links = found.select((F.col("page_id") * 2).alias("src"), "src_host", "canon").join(ids, "canon").select("src", F.col("id").alias("dst"), "src_host", F.col("host").alias("dst_host"))
     vertices = page.select((F.col("page_id") * 2).alias("page_id"), "host", "url", "title", F.lit(True).alias("crawled")).union(target.select("id", "host", F.col("canon"), F.lit(None).cast("string"), F.lit(False)))
-    return Graph(vertices, distinct_links(links))
+    return with_raw(vertices, links)
 
 
 def click_graph(spark: SparkSession, sf_dir: str, until: str | None = None) -> Graph:
@@ -123,7 +129,7 @@ def click_links(e: DataFrame) -> Graph:
     other = line.select((F.col("g") - 1).alias("g"), F.col("page").alias("dst"), F.col("host").alias("dst_host"))
     outside = line.filter("event_id % 28 = 0").join(other, "g").filter("host <> dst_host").select(F.col("page").alias("src"), "dst", F.col("host").alias("src_host"), "dst_host")
     vertices = e.select(F.col("page").alias("page_id"), "host", F.concat("host", F.lit("/"), "event_type").alias("url"), F.col("event_type").alias("title"), F.lit(True).alias("crawled")).distinct()
-    return Graph(vertices, distinct_links(inside.union(outside)))
+    return with_raw(vertices, inside.union(outside))
 
 
 def in_time(e: DataFrame) -> DataFrame:

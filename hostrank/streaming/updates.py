@@ -5,30 +5,44 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hostrank.operators.ranks import local_rank
+from hostrank.operators.ranks import local_rank, outside_edges
 from hostrank.options import RankOptions
 
 
-def apply_changes(links: DataFrame, changes: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(links after, hosts touched): changes are ts, op ('add' or 'del'), src, dst, src_host, dst_host; the last one of a link counts."""
+def apply_changes(links: DataFrame, changes: DataFrame, outside: str = "drop") -> tuple[DataFrame, DataFrame]:
+    """(links after, hosts touched): changes are ts, op ('add' or 'del'), src, dst, src_host, dst_host; the last one of a link counts.
+
+    ``outside='vertex'``: links between hosts touch both of them.
+    """
     link = ["src", "dst", "src_host", "dst_host"]
     last = changes.groupBy(*link).agg(F.max_by("op", "ts").alias("op"))
     kept = links.join(last, link, "left_anti").unionByName(last.filter("op = 'add'").select(*link))
-    # a host's own rank changes with its own links only
-    dirty = last.filter("src_host = dst_host").select(F.col("src_host").alias("host")).distinct()
-    return kept, dirty
-
-
-def dirty_hosts(before: DataFrame, after: DataFrame) -> DataFrame:
-    """host: those whose links inside, or whose pages, differ between two versions (links)."""
-    own = lambda x: x.filter("src_host = dst_host").select("src", "dst", F.col("src_host").alias("host"))
+    # without the outside vertex a host's own rank changes with its own links only
+    own = last.filter("src_host = dst_host") if outside == "drop" else last
+    ends = own.select(F.col("src_host").alias("host")) if outside == "drop" else own.select(F.explode(F.array("src_host", "dst_host")).alias("host"))
+    return kept, ends.distinct()
+
+
+def dirty_hosts(before: DataFrame, after: DataFrame, outside: str = "drop") -> DataFrame:
+    """host: those whose own graph differs between two versions (links): the links inside, or with the outside ``vertex`` also those to and from it."""
+    if outside == "drop":
+        own = lambda x: x.filter("src_host = dst_host").select("src", "dst", F.col("src_host").alias("host"))
+    else:
+        own = lambda x: outside_edges(x).withColumnRenamed("scope", "host")
     a, b = own(before), own(after)
     return a.exceptAll(b).union(b.exceptAll(a)).select("host").distinct()
 
 
-def refreshed(vertices: DataFrame, links: DataFrame, old: DataFrame, dirty: DataFrame, opts: RankOptions = RankOptions()) -> DataFrame:
+def resent(before: DataFrame, after: DataFrame) -> DataFrame:
+    """from_host, to_host of the messages between hosts that must be sent again: what they tell (targets and numbers of links) is not what was told."""
+    told = lambda x: x.filter("src_host <> dst_host").groupBy("src_host", "dst_host", "dst").agg(F.count("*").alias("n"))
+    a, b = told(before), told(after)
+    return a.exceptAll(b).union(b.exceptAll(a)).select(F.col("src_host").alias("from_host"), F.col("dst_host").alias("to_host")).distinct()
+
+
+def refreshed(vertices: DataFrame, links: DataFrame, old: DataFrame, dirty: DataFrame, opts: RankOptions = RankOptions(), outside: str = "drop") -> DataFrame:
     """Local ranks where only the touched hosts are computed again; hosts that are gone are dropped."""
-    new = local_rank(vertices, links, opts=opts, only=dirty)
+    new = local_rank(vertices, links, outside, opts=opts, only=dirty)
     hosts = vertices.select("host").distinct()
     return old.join(dirty, "host", "left_anti").join(hosts, "host", "left_semi").unionByName(new)
 
@@ -48,18 +62,15 @@ def edge_changes(events: DataFrame) -> DataFrame:
     def follow(key, batches, state):  # noqa: ANN001, ANN202
         import pandas as pd
 
-        rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
+        rows = pd.concat(list(batches), ignore_index=True).sort_values(["ts", "event_id"])
         seen, page = state.get if state.exists else (None, None)
-        out = []
-        for ts, to in zip(rows["ts"], rows["page"], strict=True):
-            if seen is not None and ts.value < seen:
-                continue
-            if page is not None and page != to:
-                out.append((ts, key[0], page, int(to), f"u{key[0]}", f"u{key[0]}"))
-            seen, page = ts.value, int(to)
-        if seen is not None:
-            state.update((seen, page))
-        yield pd.DataFrame(out, columns=["ts", "user_id", "src", "dst", "src_host", "dst_host"])
+        at = rows["ts"].astype("datetime64[ns]").astype("int64")
+        rows = rows[at >= seen] if seen is not None else rows
+        if len(rows):
+            state.update((int(at[rows.index[-1]]), int(rows["page"].iloc[-1])))
+        last = rows["page"].shift(1, fill_value=-1 if page is None else page)
+        out = pd.DataFrame({"ts": rows["ts"], "user_id": key[0], "src": last, "dst": rows["page"], "src_host": f"u{key[0]}", "dst_host": f"u{key[0]}"})
+        yield out[(out["src"] != out["dst"]) & (out["src"] != -1)]
 
     from pyspark.sql.streaming.state import GroupStateTimeout
 
@@ -97,6 +108,43 @@ def with_host_scores(changes: DataFrame, host_scores: DataFrame) -> DataFrame:
     return changes.join(host_scores.select(F.col("host").alias("src_host"), F.col("score").alias("host_score")), "src_host", "left")
 
 
+def session_links(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
+    """src, dst, user_id of links from an event to the user's next in the same session (event_id, ts, user_id, page)."""
+    from pyspark.sql import Window as W
+
+    mine = W.partitionBy("user_id").orderBy("ts", "event_id")
+    away = F.lag("ts").over(mine) + F.expr(f"interval {gap}") < F.col("ts")
+    session = F.sum(F.coalesce(away, F.lit(False)).cast("int")).over(mine.rowsBetween(W.unboundedPreceding, W.currentRow))
+    rows = events.select("event_id", "ts", "user_id", "page").withColumn("session", session)
+    after = F.lead("page").over(W.partitionBy("user_id", "session").orderBy("ts", "event_id"))
+    return rows.select(F.col("page").alias("src"), after.alias("dst"), "user_id").filter("dst is not null and dst <> src").distinct()
+
+
+def recomputer(path: str, links_path: str, outside: str = "drop", opts: RankOptions = RankOptions()):  # noqa: ANN201
+    """A foreachBatch function that applies a batch of changes (as ``apply_changes`` takes them) and publishes the ranks of the hosts it touches.
+
+    Version 0 of the links stands in ``links_path/version=0``; batch n reads version n and writes version n + 1 and the touched hosts' scores of
+    that version under ``path/version=n+1``. A batch that is repeated reads and writes the same versions, so it replaces itself.
+    ``current_scores`` reads each host's last version.
+    """
+
+    def recompute(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        after, dirty = apply_changes(spark.read.parquet(f"{links_path}/version={number}"), batch, outside)
+        after.write.mode("overwrite").parquet(f"{links_path}/version={number + 1}")
+        links = spark.read.parquet(f"{links_path}/version={number + 1}")
+        page = links.select(F.col("src").alias("page_id"), F.col("src_host").alias("host")).union(links.select("dst", "dst_host")).distinct()
+        local_rank(page, links, outside, opts=opts, only=dirty).write.mode("overwrite").parquet(f"{path}/version={number + 1}")
+
+    return recompute
+
+
+def current_scores(versions: DataFrame) -> DataFrame:
+    """host, page_id, score of each host's last version (version, host, page_id, score)."""
+    last = versions.groupBy("host").agg(F.max("version").alias("version"))
+    return versions.join(last, ["host", "version"]).select("host", "page_id", "score")
+
+
 def publisher(path: str):  # noqa: ANN201
     """A foreachBatch function that writes a batch's links to a folder of its number: a batch that is repeated replaces itself."""
 

@@ -49,7 +49,7 @@ def test_changes_and_dirty_hosts(spark):
 def test_refreshed_equals_full(spark, sf):
     from hostrank.plans.workloads import w16_updates
 
-    rows = w16_updates(spark, sf, (25,)).collect()
+    rows = w16_updates(spark, sf, (20, 25)).collect()
     assert all(r.l1 < 1e-9 for r in rows)
 
 
