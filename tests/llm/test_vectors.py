@@ -48,6 +48,25 @@ def test_hot_vector_ties_and_bad_rows(spark, monkeypatch):
     assert V.search(d.limit(0), F.col("vec_id") == 1).count() == 0
 
 
+def test_recall_of_the_query(spark):
+    from hostrank.llm.queries import op1_multiprobe
+
+    d = "/root/testdata/sf0.1"
+    all_rows = V.usable(spark.read.parquet(f"{d}/embeddings.parquet"))
+    found = op1_multiprobe(spark, d)
+    assert V.recall(found, V.exact(all_rows, all_rows.filter("vec_id % 100 = 0"))) >= 0.9
+    turns = [r.turn for r in found.collect()]
+    assert min(turns) == 0 and np.median(turns) < V.PROBES / 4  # the likeliest buckets come first
+
+
+def test_candidates_of_all_tables_are_ranked_once():
+    import pyarrow as pa
+
+    rows = pa.table({"vec_id": [3, 1, 2, 2], "v": pa.array([[0.0, 3], [0.0, 1], [0.0, 2], [0.0, 9]], pa.list_(pa.float64()))})
+    asked = pa.table({"query_id": [7], "v": pa.array([[0.0, 0.0]], pa.list_(pa.float64())), "ids": [[3, 2, 3, 2]], "turns": pa.array([[5, 4, 2, 9]], pa.list_(pa.int32()))})
+    assert V.nearest_in(rows, asked, 10).to_pylist() == [{"query_id": 7, "vec_id": 2, "score": 2.0, "turn": 4}, {"query_id": 7, "vec_id": 3, "score": 3.0, "turn": 2}]
+
+
 def test_few_rows_give_all(spark):
     d = spark.createDataFrame([(1, [1.0, 0.0]), (2, [-1.0, 0.0]), (3, [0.0, 50.0])], "vec_id long, embedding array<double>")
     assert [(r.vec_id, r.rank) for r in V.search(d, F.col("vec_id") == 1).orderBy("rank").collect()] == [(2, 1), (3, 2)]
