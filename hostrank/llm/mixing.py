@@ -59,9 +59,11 @@ def mix(docs: DataFrame, weights: list[float] = WEIGHTS, share: float = SHARE, m
 
     docs has doc_id, source and size (words). Rows of size 0 take part in the order and add nothing; an empty table gives an
     empty result; a source without words has target 0 and no copies. Null sources are one source, after all others. Equal rows are
-    separate documents. Columns named like those that are added are replaced.
+    separate documents. Columns named like those that are added are replaced, all others are kept, whatever their names.
     """
-    rows = docs.drop("source_size", "target", "copies")
+    own = [c for c in docs.columns if c not in ("source_size", "target", "copies")]
+    whole = F.struct(*(F.col(f"`{c}`") for c in own)).alias("doc")
+    rows = docs.select(whole, "doc_id", "source", "size", *(["text"] if "text" in own else []))
     name = F.md5(F.concat_ws("|", F.lit(seed), F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))).cast("binary"))
     rows = rows.withColumn("_name", name).withColumn("_block", F.substring("_name", 1, 3)).withColumn("_source", F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n")))
     blocks = cut(rows.groupBy("_source", "size", "_block").agg(F.count("*").alias("n"), F.first("source").alias("source")))
@@ -83,4 +85,4 @@ def mix(docs: DataFrame, weights: list[float] = WEIGHTS, share: float = SHARE, m
     place = F.row_number().over(W.partitionBy("_source", "size", "_block").orderBy("_name", "doc_id", *ties))
     placed = rows.withColumn("_place", place).join(base, ["_source", "size", "_block"])
     copies = upto(F.col("_base") + F.col("_place")) - upto(F.col("_base") + F.col("_place") - 1)
-    return placed.withColumn("copies", copies.cast("bigint")).drop("_source", "_block", "_name", "_place", "_base", "_expected", "_offset")
+    return placed.select("doc.*", "source_size", "target", copies.cast("bigint").alias("copies"))

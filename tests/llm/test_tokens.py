@@ -3,6 +3,7 @@
 import hashlib
 import json
 import random
+import re
 import zlib
 from collections import Counter
 
@@ -177,6 +178,34 @@ def test_a_block_is_read_alone(spark, tmp_path, monkeypatch):
         assert zlib.crc32(ids.astype("<u4").tobytes()) == r.crc32 and sum(r.doc_lengths) == r.n
 
 
+def plain_grams(text):
+    """Runs of three of a text's letters and the edges of its words, around a letter."""
+    c = re.sub("\0+", "\0", "\0" + "".join(x if x.isalpha() else "\0" for x in (text or "").lower()) + "\0")
+    return [c[i : i + 3] for i in range(len(c) - 2) if c[i + 1] != "\0"]
+
+
+def test_decisions_equal_exact_sets(spark, sf):
+    """Without a filter: the language most of whose frequent n-grams a text has, and the same share of them."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang")
+    learn = docs.filter(~languages.held_out())
+    counts = {}
+    for r in learn.collect():
+        counts.setdefault(r.lang, Counter()).update(plain_grams(r.text))
+    sets = {lang: {g for g, n in c.items() if n > languages.MIN_SHARE * sum(c.values())} for lang, c in counts.items() if lang}
+    filters = languages.train(learn)
+    assert filters.names == sorted(sets)
+    extra = ["", None, "12 !!", "x", "a\u0301 \u00e9\u00e0 \U0001d4d0"]
+    for text in [r.text for r in docs.collect()] + extra:
+        own = plain_grams(text)
+        share = {lang: sum(g in s for g in own) / len(own) for lang, s in sets.items()} if own else {}
+        lang, score, _ = filters.judge(text)
+        if not own:
+            assert (lang, score) == (languages.UNKNOWN, 0.0)
+            continue
+        first = max(share.values())
+        assert abs(score - first) < 0.02 and share[lang] >= first - 0.02
+
+
 def test_languages(spark, sf):
     d = spark.read.parquet(f"{sf}/documents.parquet")
     got = languages.identify(d).join(d.select("doc_id", "lang", "text"), "doc_id").collect()
@@ -297,6 +326,9 @@ def test_mix(spark):
     assert all(abs(t - target) <= 0.02 * target for t, target, _ in taken.values())
     assert rows(got) == rows(mixing.mix(d.repartition(7)).select(*got.columns))
     assert mixing.mix(d.limit(0)).count() == 0
+    named = d.withColumns({c: F.lit(c) for c in ("_name", "_block", "_source", "_place", "_base", "_offset", "doc", "n")})
+    kept = mixing.mix(named)
+    assert kept.columns == [*named.columns, "source_size", "target", "copies"] and kept.filter("_name <> '_name' or doc <> 'doc' or n <> 'n'").isEmpty()
     w = odd(spark).select("doc_id", "source", mixing.words(F.col("text")).alias("size"))
     assert mixing.mix(w).count() == odd(spark).count()
     assert [r.n for r in spark.createDataFrame([("a\u00a0b c",), ("",), (None,), (" \x0b\x1c ",)], "t string").select(mixing.words(F.col("t")).alias("n")).collect()] == [2, 0, 0, 1]
