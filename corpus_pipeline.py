@@ -27,7 +27,8 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents that links connect (five words, similarity 0.8), the one of least doc_id stays."""
+    """Of documents that links connect (five words, similarity 0.8), the one of least doc_id stays (null ids last; of equal ids the row that
+    stands first in the files). Texts without words, null and empty ones, are copies of each other; a text of any length is compared as a whole."""
     rows = numbered(docs.select(*COLUMNS), "_row")
     gone = forest.join(docs.select("doc_id", "text")).filter(~F.col("keeper")).select(F.col("row").alias("_row"))
     if gone.limit(forest.SMALL + 1).count() <= forest.SMALL:
@@ -36,20 +37,23 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def linked_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Secrets, and weak parts linked to them, are replaced in the text; n_chars follows."""
+    """Secrets, and weak parts linked to them, are replaced in the text; n_chars follows. All rows stay, equal ones and null ids too; null and
+    empty texts stay as they are (a null text keeps its n_chars), long ones are looked at as a whole."""
     out = secrets.redact(docs.select(*COLUMNS))
     return out.withColumn("n_chars", F.when(F.col("text").isNull(), F.col("n_chars")).otherwise(F.length("text"))).select(*COLUMNS)
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as its source's target asks for: not at all, once or twice."""
+    """Each document as often as its source's target asks for: not at all, once or twice. Null sources are one source; null and empty texts
+    have size 0 and come as often as others of their source; equal rows are counted one by one; a source without words gives nothing."""
     rows = docs.select(*COLUMNS).withColumn("size", mixing.words(F.col("text")))
     mixed = mixing.mix(rows).filter(F.col("copies") > 0)
     return mixed.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("copies")))).select(*COLUMNS)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of sequences of 1024 ids."""
+    """Pieces of sequences of 1024 ids. A null or empty text is its end id alone; a null doc_id stays null; equal rows are separate
+    documents; a text of any length is cut at the windows' edges. No document gives no piece."""
     from hostrank import _tokenizer_assets
 
     return packing.pack(docs.select("doc_id", "text"), _tokenizer_assets.path("byte_bpe_50k.json"))
