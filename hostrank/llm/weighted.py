@@ -15,9 +15,9 @@ from pyspark.sql import functions as F
 
 from hostrank.llm.common import cut
 
-SAMPLES = 48
+SAMPLES = 40
 #: Samples of one pass over the terms: generated code for many more is too long for the compiler, and is interpreted.
-TOGETHER = 24
+TOGETHER = 20
 #: Text without a word has this in place of each sample.
 NONE = "00000000"
 
