@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 import corpus_pipeline as P
 from hostrank.llm import languages, secrets
 
-from .helpers import crowded, odd, rows, stored
+from .helpers import DOCS, crowded, long_text, odd, rows, stored
 
 
 def test_names_and_order():
@@ -28,6 +28,25 @@ def test_stages_take_odd_rows(spark, sf, tmp_path, k):
         assert rows(out) == rows(docs.select(*P.COLUMNS).withColumn("n_chars", F.when(F.col("text").isNull(), F.col("n_chars")).otherwise(F.length("text"))))
 
 
+@pytest.mark.parametrize("k", range(5))
+def test_stages_take_long_texts(spark, sf, tmp_path, k):
+    """A text of 400,000 words beside a short one: looked at as a whole by every stage."""
+    name, stage = P.STAGES[k]
+    long, short = long_text() + " token = deadbeefdeadbeefdeadbeef", "the cat sat on the mat and the dog lay by the door"
+    d = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in ((1, long), (2, short), (5, long + " more"))], DOCS)
+    out = {}
+    for r in stage(spark, stored(d, tmp_path, name), sf).collect():
+        out.setdefault(r.doc_id, []).append(r)
+    if name == "near_duplicates":
+        assert set(out) == {1, 2} and out[1][0].text == long
+    if name == "linked_secrets":
+        assert out[1][0].text == long.replace("token = deadbeefdeadbeefdeadbeef", "[SECRET]") and out[2][0].text == short
+    if name == "mixture":
+        assert sum(map(len, out.values())) <= 6 and all(r.text in (long, short, long + " more") for rows_ in out.values() for r in rows_)
+    if name == "packed":
+        assert all(sum(r.length for r in own) == own[0].doc_tokens for own in out.values()) and out[1][0].doc_tokens > 400_000
+
+
 def test_stages_do_what_they_say(spark, sf, tmp_path):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     kept = stored(P.language(spark, docs, sf), tmp_path, "a")
