@@ -13,7 +13,7 @@ import __spark_entry__ as entry
 from hostrank.plans.queries import QUERIES, SQL
 from hostrank.sources.io import TABLES
 
-SOME = ["links_href", "links_trade", "global_rank_docs", "local_rank_vertex_count_docs", "host_rank_local_link_docs", "refine_scores_vertex_local_docs", "accuracy_table_scores_docs", "topk_distance_vertex_docs", "route_progressive_closed_10_docs", "message_bytes_front_counts_click"]
+SOME = ["links_href", "links_trade", "global_rank_docs", "local_rank_vertex_count_docs", "host_rank_local_link_docs", "refine_scores_vertex_local_docs", "accuracy_table_scores_docs", "topk_distance_vertex_docs", "route_progressive_closed_10_docs", "message_bytes_front_counts_click", "query_averages_overlay", "coordinator_messages_overlay", "raw_link_profile_click"]
 
 
 def norm(v):
