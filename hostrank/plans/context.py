@@ -7,6 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from hostrank.operators import search as S
+from hostrank.operators.joins import nested_by_blocks
 from hostrank.plans.oracle import Sql
 from hostrank.plans.study import Study
 from hostrank.sources.graphs import click_graph
@@ -194,14 +195,17 @@ _q.add("lw", "SELECT l.src_host AS host, sum(w.score) AS s, count(*) AS n FROM l
 
 @_query(_q.select("SELECT h.hint, host, n, round(s, 10) AS score FROM lw, (VALUES ('merge'), ('shuffle_hash'), ('broadcast'), ('shuffle_replicate_nl')) h(hint)"))
 def linking_scores_by_join_hint(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Links joined with their sources' scores in each way that a hint can ask for."""
+    """Links joined with their sources' scores in each way that a hint can ask for; the nested loop meets blocks of pages, with each page's links counted."""
     s = Study(spark, sf_dir)
+    host = F.col("src_host").alias("host")
     out = None
-    for hint in ("merge", "shuffle_hash", "broadcast", "shuffle_replicate_nl"):
+    for hint in ("merge", "shuffle_hash", "broadcast"):
         both = s.links.join(s.truth.hint(hint), F.col("src") == F.col("page_id"))
-        row = both.groupBy(F.col("src_host").alias("host")).agg(F.count("*").alias("n"), F.round(F.sum("score"), 10).alias("score")).select(F.lit(hint).alias("hint"), "host", "n", "score")
+        row = both.groupBy(host).agg(F.count("*").alias("n"), F.sum("score").alias("score")).select(F.lit(hint).alias("hint"), "*")
         out = row if out is None else out.unionByName(row)
-    return out
+    linked = s.links.groupBy("src", "src_host").agg(F.count("*").alias("links"))
+    nested = nested_by_blocks(linked, s.truth, "src", "page_id").groupBy(host).agg(F.sum("links").alias("n"), F.sum(F.col("links") * F.col("score")).alias("score"))
+    return out.unionByName(nested.select(F.lit("shuffle_replicate_nl").alias("hint"), "*")).withColumn("score", F.round("score", 10))
 
 
 @_query("SELECT 'users' AS what, CAST(count(DISTINCT user_id) AS DOUBLE) AS exact, true AS near FROM events UNION ALL SELECT 'pages', count(DISTINCT (user_id, event_type)), true FROM events UNION ALL SELECT 'median', quantile_disc(value, 0.5), true FROM events UNION ALL SELECT 'clicks', count(*) FILTER (event_type = 'click'), true FROM events")
