@@ -242,11 +242,11 @@ def _more() -> None:
         q = Sql(g)
         q.routes()
         q.add("tw", "SELECT query_id FROM (SELECT query_id, min(term) AS term_a, max(term) AS term_b FROM qs GROUP BY 1 HAVING count(*) = 2) JOIN co USING (term_a, term_b) WHERE df >= 3")
-        _put(f"route_by_pairs_{g}", lambda s: S.route_by_pairs(s.queries, S.build_index(s.terms), S.pair_index(s.terms, 3)), q.select("SELECT query_id, host FROM routes WHERE query_id NOT IN (FROM tw) UNION SELECT query_id, host FROM hits WHERE query_id IN (FROM tw)"), g)
+        _put(f"route_by_pairs_{g}", lambda s: S.route_by_pairs(s.queries, S.build_index(s.terms), S.pair_index(s.terms, 3, s.queries)), q.select("SELECT query_id, host FROM routes WHERE query_id NOT IN (FROM tw) UNION SELECT query_id, host FROM hits WHERE query_id IN (FROM tw)"), g)
         q = Sql(g)
         q.queries()
         q.add("tw", "SELECT query_id, min(term) AS term_a, max(term) AS term_b, count(*) AS single FROM qs GROUP BY 1")
-        _put(f"pair_lookups_{g}", lambda s: S.pair_lookups(s.queries, S.pair_index(s.terms, 3)).withColumns({c: F.col(c).cast("bigint") for c in ("single", "paired")}), q.select("SELECT query_id, single, CASE WHEN single = 2 AND EXISTS (SELECT 1 FROM co WHERE co.df >= 3 AND co.term_a = tw.term_a AND co.term_b = tw.term_b) THEN 1 ELSE single END AS paired FROM tw"), g)
+        _put(f"pair_lookups_{g}", lambda s: S.pair_lookups(s.queries, S.pair_index(s.terms, 3, s.queries)).withColumns({c: F.col(c).cast("bigint") for c in ("single", "paired")}), q.select("SELECT query_id, single, CASE WHEN single = 2 AND EXISTS (SELECT 1 FROM co WHERE co.df >= 3 AND co.term_a = tw.term_a AND co.term_b = tw.term_b) THEN 1 ELSE single END AS paired FROM tw"), g)
         q = Sql(g)
         q.matches()
         local = q.local("vertex")

@@ -55,3 +55,27 @@ def test_ring_and_pairs(spark):
     assert all(0 <= r.o < 8 for r in d)
     t = spark.createDataFrame([("x", 1, "h"), ("y", 1, "h"), ("x", 2, "i"), ("y", 2, "i"), ("z", 2, "i")], "term string, page_id long, host string")
     assert [(r.term_a, r.term_b, r.df, r.hosts) for r in S.pair_index(t, 2).collect()] == [("x", "y", 2, ["h", "i"])]
+
+
+def test_pairs_are_made_only_where_asked_or_among_the_best(spark, monkeypatch):
+    """The best pairs are those of the complete index, also where words tie or are too few; an index for queries has their pairs alone; neither makes the pairs of a long title of rare words."""
+    common = [(f"c{i:02d}", p, "h") for i in range(8) for p in range(40) if (p * 7 + i * 3) % 11 < 8]
+    t = spark.createDataFrame(common + [(f"r{i:05d}", 0, "h") for i in range(3000)], "term string, page_id long, host string").cache()
+    small = t.filter("term < 'r00040'")
+    whole = S.pair_index(small, 1).orderBy(F.desc("df"), "term_a", "term_b").select("term_a", "term_b", "df").collect()
+    for k, seed in ((5, 4), (25, 8), (2000, 64)):
+        assert S.best_pairs(small, k, seed).collect() == whole[:k]
+    count, real = spark.sparkContext.accumulator(0), S.together
+
+    def seen(batches):
+        for b in batches:
+            count.add(b.num_rows)
+            yield b
+
+    monkeypatch.setattr(S, "together", lambda w: (lambda d: d.mapInArrow(seen, d.schema))(real(w)))
+    assert S.best_pairs(t, 5).collect() == whole[:5]
+    q = spark.createDataFrame([(0, ["c01", "c00"]), (1, ["c02"]), (2, ["c05", "r00000", "c00"]), (3, ["r00001", "r00002"])], "query_id long, terms array<string>")
+    part = {(r.term_a, r.term_b): r.df for r in S.pair_index(t, 1, q).collect()}
+    of = {(r.term_a, r.term_b): r.df for r in whole}
+    assert part == {k: of[k] for k in (("c00", "c01"), ("r00001", "r00002"))}
+    assert 0 < count.value < 150_000  # the complete index makes more than 4,498,500
