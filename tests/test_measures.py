@@ -80,3 +80,16 @@ def test_costs(spark):
     r = d.select(M.front_coded(F.col("urls")).alias("a"), front_coded_bytes("urls").alias("b")).collect()
     assert [x.a for x in r] == [x.b for x in r]
     assert r[0].a == 1 + 9 + 1 + 1 + 1 + 6
+
+
+def test_many_short_lists_share_calls(spark, monkeypatch):
+    """Lists of one call are counted apart: keys of several columns, nulls among them, and ties, as by comparing all pairs."""
+    rng = random.Random(9)
+    rows = [(h, g, rng.randrange(1, 9), rng.randrange(1, 9)) for h in ("a", "b", "c") for g in range(5) for _ in range(rng.randrange(1, 12))]
+    pos = spark.createDataFrame(rows, "host string, g long, p int, q int")
+    get = lambda d, by: {tuple(r[c] for c in by): (r.n, int(r.k)) for r in d.collect()}
+    monkeypatch.setattr(M, "LIST_GROUPS", 2)
+    assert get(M.inversions(pos, ["host", "g"]), ["host", "g"]) == get(M.inversions(pos, ["host", "g"], "join"), ["host", "g"])
+    got = get(M.inversions(pos.selectExpr("nullif(host, 'b') as host", "p", "q"), ["host"]), ["host"])
+    want = get(M.inversions(pos, ["host"], "join"), ["host"])
+    assert got == {((None,) if k == ("b",) else k): x for k, x in want.items()}

@@ -113,3 +113,51 @@ def test_partitioning_by_host_needs_no_exchange(spark):
     finally:
         for k, x in keep.items():
             spark.conf.set(k, x)
+
+
+@pytest.mark.parametrize("fixed", [3, None])
+def test_many_scopes_share_calls_and_large_ones_go_by_blocks(spark, monkeypatch, fixed):
+    """Small scopes solved together, and scopes cut into many blocks, have the scores of scopes solved one by one; weights, starts and tolerances included."""
+    import random
+
+    from pyspark.sql import functions as F
+
+    rng = random.Random(4)
+    verts = [(s, i) for k, s in enumerate("abcdefg") for i in [-1, *range(3 * k + 2)]]
+    by = {s: [i for t, i in verts if t == s] for s, _ in verts}
+    edges = sorted({(s, rng.choice(x), rng.choice(x)) for s, x in by.items() if s != "a" for _ in range(3 * len(x))})
+    v = spark.createDataFrame(verts, "scope string, id long")
+    e = spark.createDataFrame([(*x, rng.randrange(1, 5) * 1.0) for x in edges], "scope string, src long, dst long, w double")
+    start = v.filter("id % 3 <> 1").select("scope", "id", (F.col("id") + 2.0).alias("value"))
+    opts = RankOptions(fixed_iters=fixed, tol=1e-3)
+
+    def plain(s):
+        """The scope's own loop."""
+        n, out = len(by[s]), {}
+        mine = [(a, b, c) for (t, a, b), c in weighted if t == s]
+        for a, _, c in mine:
+            out[a] = out.get(a, 0) + c
+        x = {i: (i + 2.0 if i % 3 != 1 else 0.0) for i in by[s]}
+        whole = sum(x.values())
+        x = {i: y / whole for i, y in x.items()}
+        for _ in range(fixed or opts.max_iter):
+            y = dict.fromkeys(x, 0.0)
+            for a, b, c in mine:
+                y[b] += opts.damping * x[a] * c / out[a]
+            lost = sum(x.values()) - sum(y.values())
+            new = {i: y[i] + lost / n for i in x}
+            change, x = sum(abs(new[i] - x[i]) for i in x), new
+            if not fixed and change < opts.tol:
+                break
+        return x
+
+    weighted = [((r.scope, r.src, r.dst), r.w) for r in e.collect()]
+    want = {(s, i): y for s in by for i, y in plain(s).items()}
+    monkeypatch.setattr(P, "SCOPE_GROUPS", 2)
+    monkeypatch.setattr(P, "BLOCK_EDGES", 4)
+    monkeypatch.setattr(P, "TOLD_VERTICES", 0 if fixed else 1000)
+    for solve in (P.solve_blocks, P.iterate)[: 2 if fixed else 1]:
+        got = {(r.scope, r.id): r.score for r in solve(v, e, opts, "w", None, start).collect()}
+        assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-12 for k in want)
+    state, links = P.in_blocks(P.with_start(v), e, opts, "w")
+    assert state.count() > len(by) and links.groupBy("scope").count().filter("count > 4").count() > 0
