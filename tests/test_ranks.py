@@ -161,3 +161,42 @@ def test_many_scopes_share_calls_and_large_ones_go_by_blocks(spark, monkeypatch,
         assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-12 for k in want)
     state, links = P.in_blocks(P.with_start(v), e, opts, "w")
     assert state.count() > len(by) and links.groupBy("scope").count().filter("count > 4").count() > 0
+
+
+def jobs_of(spark, make):
+    """What make() gives, and the number of Spark jobs it took."""
+    sc = spark.sparkContext
+    before = sc.parallelize([0], 1)
+    before.count()
+    newest = lambda: sc._jsc.sc().dagScheduler().nextJobId()
+    first = newest()
+    out = make()
+    return out, newest() - first
+
+
+def test_refinement_is_not_made_over_and_over(spark):
+    """A refined rank takes few jobs and a plan of few exchanges: the driver keeps a thread and a plan for each."""
+    from hostrank.plans.study import Study
+    from hostrank.sources.graphs import Graph
+
+    v, e = graph(spark, {"m": [1, 2], "n": [3, 5]}, [(1, 2), (5, 3), (3, 1)])
+    s = Study(spark, "", Graph(v, e))
+    frame = R.refine(s.vertices, s.local("drop"), s.host("none"), s.links, "counts", s.opts)
+    assert frame._jdf.queryExecution().executedPlan().toString().count("Exchange") <= 14
+    rows, jobs = jobs_of(spark, lambda: {(r.local, r.host) for r in s.combinations("counts").collect()})
+    assert rows == {(o, w) for o in ("drop", "vertex") for w in ("none", "local")}
+    assert jobs <= 130
+
+
+@pytest.mark.parametrize("limit", [4, 4_000_000])
+def test_one_step_by_each_way_counts_ids_that_are_not_there(spark, limit):
+    """One step from given values, teleport included, equals the plain one; values of unknown ids count in the sum of their scope and go nowhere."""
+    v = spark.createDataFrame([("a", 1), ("a", 2), ("a", 3), ("b", 1), ("b", 7)], "scope string, id long")
+    e = spark.createDataFrame([("a", 1, 2), ("a", 1, 3), ("a", 2, 3), ("b", 7, 1)], "scope string, src long, dst long")
+    start = spark.createDataFrame([("a", 1, 2.0), ("a", 3, 1.0), ("a", 9, 1.0), ("b", 7, 5.0), ("b", 2, 5.0), ("c", 1, 1.0)], "scope string, id long, value double")
+    teleport = spark.createDataFrame([("a", 2, 1.0), ("b", 1, 1.0), ("b", 7, 3.0)], "scope string, id long, value double")
+    p = P.transitions(e)
+    want = {(r.scope, r.id): r.x for r in P.step(P.with_out(P.with_start(v, teleport, start), p), p, 0.85).collect()}
+    got = {(r.scope, r.id): r.score for r in P.rank_one_step(v, e, start, RankOptions(block_limit=limit), teleport).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-12 for k in want)
+    assert want["a", 1] == 0 and want["a", 2] == pytest.approx(0.85 / 4 + 0.75 - 0.85 / 2)
